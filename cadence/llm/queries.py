@@ -27,6 +27,12 @@ def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "labels"))
 
 
+def op5_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .suffix_dedup import report
+
+    return report(common.table(spark, sf_dir, "documents"))
+
+
 def op6_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .pieces import roundtrip
 
