@@ -1,11 +1,58 @@
-"""The training-data pipeline: stages from cadence.llm in their order."""
+"""The training-data pipeline: quality, near duplicates, repeated passages, benchmark leaks, pieces.
 
+Each stage takes (spark, docs, sf_dir), works on all rows that the stage before it kept and returns a
+DataFrame with the columns of documents (the last one adds `pieces`). An empty table passes through.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from cadence.llm import common, decontaminate, jaccard, pieces, quality, suffix_dedup
+from cadence.llm.queries import tokenizer_path
+
+#: The stages sample segmentations, sort suffixes and fit a model, so they are tested against brute force instead.
 ORACLE_SQL = None
-STAGES = []
 
 
-def run(spark, sf_dir):
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-    return docs
+def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier rejects go."""
+    return quality.keep_good(docs, common.table(spark, sf_dir, "labels"))
+
+
+def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near duplicates the document of the least id stays."""
+    return jaccard.keep_one(docs)
+
+
+def first_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Later copies of passages are cut out of the texts; n_chars follows."""
+    return suffix_dedup.deduplicated(docs).withColumn("n_chars", F.char_length("text").cast("long")).select(*docs.columns)
+
+
+def no_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold a passage of the benchmark go."""
+    return decontaminate.clean(docs, common.table(spark, sf_dir, "benchmark"))
+
+
+def as_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with their sampled pieces."""
+    return pieces.encode(docs, tokenizer_path("piece_bpe_32k.model"))
+
+
+STAGES = [
+    ("quality classifier", good_quality),
+    ("n-gram Jaccard join", one_of_each),
+    ("suffix-array dedup", first_passages),
+    ("benchmark decontamination", no_leaks),
+    ("SentencePiece encoding", as_pieces),
+]
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The last stage's rows; each stage is written as Parquet and read again for the next."""
+    docs = common.table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = common.stored(stage(spark, docs, sf_dir), f"pipeline-{name.split()[0]}")
+    return STAGES[-1][1](spark, docs, sf_dir)
