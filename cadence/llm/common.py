@@ -80,11 +80,20 @@ IS_SPACE = np.zeros(256, bool)
 IS_SPACE[list(SPACES)] = True
 
 
+_POWERS: dict[int, np.ndarray] = {}
+
+
 def powers(n: int, base: np.uint64 = _ODD) -> np.ndarray:
-    out = np.full(n, base, np.uint64)
-    if n:
+    """base ** 0 up to base ** (n - 1); the common sizes are kept."""
+    key = int(base)
+    if n > len(_POWERS.get(key, ())):
+        out = np.full(max(n, 1 << 16), base, np.uint64)
         out[0] = 1
-    return np.multiply.accumulate(out) if n else out
+        out = np.multiply.accumulate(out)
+        if n > 4 << 20:
+            return out[:n]
+        _POWERS[key] = out
+    return _POWERS[key][:n]
 
 
 def inverse(base: int) -> int:
@@ -165,7 +174,7 @@ def distinct_by_doc(hashes: np.ndarray, doc: np.ndarray, n_docs: int) -> tuple[n
     return hashes, np.searchsorted(doc, np.arange(n_docs + 1))
 
 
-def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 4 << 20):
+def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 2 << 20):
     """The batch in pieces of about most_bytes of text; a longer text is a piece of its own."""
     if not batch.num_rows:
         return

@@ -149,7 +149,7 @@ def _send(batches, shards: int, frequent):
     """(shard, packed (signature, uid)) of (uid, text)."""
     table = Frequent(*frequent.value)
     for batch in batches:
-        for part in common.slices(batch, batch.schema.names[1], 8 << 20):
+        for part in common.slices(batch, batch.schema.names[1]):
             uid = part.column(0).to_numpy(zero_copy_only=False)
             sig, doc = signatures(*_sets(part, 1), table)
             shard = (((sig >> _U(32)) * _U(shards)) >> _U(32)).astype(np.int64)

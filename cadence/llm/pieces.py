@@ -34,7 +34,8 @@ from . import common
 SIGN = "▁"
 _UNITS = re.compile(r" *[^ ]+| +")
 _BASE = np.uint64(0x100000001B3)
-REMEMBERED = 3_000_000
+#: Bytes of filtered lattices that a worker keeps.
+REMEMBERED = 64 << 20
 BYTE_WEIGHT = -30.0
 
 
@@ -152,7 +153,7 @@ class Lattice:
 
     def sample(self, texts: list[str], keys: np.ndarray, seed: int) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in order, where each text's begin)."""
-        if len(self.cum) * self.model.longest * 8 > REMEMBERED * 128 // 2:
+        if self.cum.nbytes + self.piece.nbytes > REMEMBERED:
             self.forget()
         cut = [_UNITS.findall(" " + t) if t else [] for t in texts]  # the leading space is the model's own prefix
         new = [u for u in dict.fromkeys(u for units in cut for u in units) if u not in self.known]
@@ -205,7 +206,7 @@ def encode(df: DataFrame, model_path: str, key_col: str = "doc_id", text_col: st
     def run(batches):
         lattice = Lattice(Model(model_path, theta))
         for batch in batches:
-            for part in common.slices(batch, text_col):
+            for part in common.slices(batch, text_col, 1 << 20):
                 texts = part.column(part.schema.get_field_index(text_col)).to_pylist()
                 keys = part.column(part.num_columns - 1).to_numpy(zero_copy_only=False).view(np.uint64)
                 ids, edge = lattice.sample([t or "" for t in texts], keys, seed)
@@ -222,8 +223,8 @@ def decode(df: DataFrame, model_path: str, pieces_col: str = "pieces", out_col:
     def run(batches):
         spelled = Model(model_path).spelled
         for batch in batches:
-            lists = batch.column(batch.schema.get_field_index(pieces_col)).to_pylist()
-            text = [None if x is None else b"".join([spelled[i] for i in x])[1:].decode() for x in lists]
+            lists = batch.column(batch.schema.get_field_index(pieces_col))
+            text = [None if not x.is_valid else b"".join([spelled[i] for i in x.values.to_pylist()])[1:].decode() for x in lists]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(text, pa.string())], names=[*batch.schema.names, out_col])
 
     return df.mapInArrow(run, T.StructType([*df.schema.fields, T.StructField(out_col, T.StringType())]))

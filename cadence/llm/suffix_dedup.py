@@ -38,7 +38,7 @@ SPAN, GRAM = 50, 16
 _U = np.uint64
 LAST = (1 << 63) - 1
 SHARD_BYTES = 16 << 20  # of text, for the anchors of one shard
-SHARD_EDGES = 40_000
+SHARD_EDGES = 20_000
 
 
 # ---- the classical form, for one text or a few ----
@@ -168,28 +168,27 @@ def _unpack(blob: bytes) -> list[np.ndarray]:
 def _send(batches, shards: int, span: int):
     """(shard, packed anchors) of (uid, order, text)."""
     for batch in batches:
-        uids, orders = (batch.column(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in (0, 1))
-        begin = 0
-        kept: list[list[np.ndarray]] = []
-        for part in common.slices(batch, batch.schema.names[2], 2 << 20):
-            raw, off = common.buffer_of(part.column(2))
-            at, doc, gram, reach = anchors(raw, off, span)
-            row = begin + doc
-            kept.append([gram, reach, orders[row], uids[row], at - off[doc]])
-            begin += part.num_rows
-        if not kept:
-            continue
-        gram, reach, order, uid, pos = (np.concatenate(x) for x in zip(*kept, strict=True))
-        shard = ((gram >> _U(32)) * _U(shards)) >> _U(32)
-        by = np.argsort(shard, kind="stable")
-        shard = shard[by].astype(np.int64)
-        edges = np.flatnonzero(np.diff(shard, prepend=-1))
-        ids, blobs = [], []
-        for a, b in zip(edges.tolist(), [*edges[1:].tolist(), len(by)], strict=True):
-            pick = by[a:b]
-            ids.append(int(shard[a]))
-            blobs.append(_pack(gram[pick], reach[pick], order[pick], uid[pick], pos[pick]))
-        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], names=["shard", "blob"])
+        for part in common.slices(batch, batch.schema.names[2], 4 << 20):
+            uids, orders = (part.column(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in (0, 1))
+            kept: list[list[np.ndarray]] = []
+            begin = 0
+            for piece in common.slices(part, part.schema.names[2], 1 << 20):
+                raw, off = common.buffer_of(piece.column(2))
+                at, doc, gram, reach = anchors(raw, off, span)
+                row = begin + doc
+                kept.append([gram, reach, orders[row], uids[row], (at - off[doc]).astype(np.uint32)])
+                begin += piece.num_rows
+            gram, reach, order, uid, pos = (np.concatenate(x) for x in zip(*kept, strict=True))
+            shard = (((gram >> _U(32)) * _U(shards)) >> _U(32)).astype(np.int32)
+            by = np.argsort(shard, kind="stable")
+            shard = shard[by]
+            edges = np.flatnonzero(np.diff(shard, prepend=-1))
+            ids, blobs = [], []
+            for a, b in zip(edges.tolist(), [*edges[1:].tolist(), len(by)], strict=True):
+                pick = by[a:b]
+                ids.append(int(shard[a]))
+                blobs.append(_pack(gram[pick], reach[pick], order[pick], uid[pick], pos[pick]))
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], names=["shard", "blob"])
 
 
 def _runs(*keys: np.ndarray) -> np.ndarray:
@@ -333,34 +332,37 @@ def spans_to_remove(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     sent = keyed.select("__uid", "__order", text_col).mapInArrow(lambda it: _send(it, shards, span), "shard int, blob binary")
     marks = sent.repartitionById(shards, F.col("shard")).mapInArrow(_meet, "uid long, pos int, grp long")
     # positions in one document are bounded by its length
-    per_doc = marks.groupBy("uid").agg(F.collect_list(F.when(F.col("grp").isNull(), F.col("pos"))).alias("__gone"), F.collect_list(F.when(F.col("grp").isNotNull(), F.struct("pos", "grp"))).alias("__edge"))
+    per_doc = marks.groupBy("uid").agg(F.collect_list(F.when(F.col("grp").isNull(), F.col("pos"))).alias("__gone"), F.collect_list(F.when(F.col("grp").isNotNull(), F.col("pos"))).alias("__at"), F.collect_list("grp").alias("__grp"))
     met = keyed.join(per_doc, keyed["__uid"] == per_doc["uid"], "left").drop("uid")
     back = span - GRAM
     schema = T.StructType([*df.schema.fields, T.StructField("__uid", T.LongType()), T.StructField("__spans", T.ArrayType(T.IntegerType())), T.StructField("__open", T.ArrayType(T.StructType([T.StructField("grp", T.LongType()), T.StructField("ord", T.LongType()), T.StructField("pos", T.IntegerType()), T.StructField("lft", T.IntegerType()), T.StructField("ctx", T.BinaryType())])))])
-    at = columns.index(text_col)
-    open_type = pa.list_(pa.struct([("grp", pa.int64()), ("ord", pa.int64()), ("pos", pa.int32()), ("lft", pa.int32()), ("ctx", pa.binary())]))
+    at, wide = columns.index(text_col), len(columns)
 
     def contexts(batches):
         for batch in batches:
-            texts, orders = batch.column(at).to_pylist(), batch.column(len(columns) + 1).to_pylist()
-            spans, opened = [], []
-            for text, order, gone, edge in zip(texts, orders, batch.column(len(columns) + 2).to_pylist(), batch.column(len(columns) + 3).to_pylist(), strict=True):
-                if not gone and not edge:
-                    spans.append([])
-                    opened.append(None)
-                    continue
-                raw = text.encode()
-                n = len(raw)
-                done = _united([(max(0, p - back), min(n, p + span)) for p in gone])
-                spans.append([x for s in done for x in s])
-                found = []
-                for e in edge:
-                    a, b = max(0, e["pos"] - back), min(n, e["pos"] + span)
-                    found.append({"grp": e["grp"], "ord": order, "pos": e["pos"], "lft": e["pos"] - a, "ctx": raw[a:b]})
-                opened.append(found or None)
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(columns) + 1], pa.array(spans, pa.list_(pa.int32())), pa.array(opened, open_type)], names=schema.names)
-
-    first = common.stored(met.select(*columns, "__uid", "__order", "__gone", "__edge").mapInArrow(contexts, schema), "dedup-spans")
+            for part in common.slices(batch, text_col):
+                spans, flat = [], [[], [], [], [], []]
+                edge = [0]
+                rows = zip(part.column(at).to_pylist(), *(part.column(wide + k).to_pylist() for k in range(1, 5)), strict=True)
+                for text, order, gone, places, groups in rows:
+                    if gone or places:
+                        raw = text.encode()
+                        n = len(raw)
+                        spans.append([x for s in _united([(max(0, p - back), min(n, p + span)) for p in gone or ()]) for x in s])
+                        for p, g in zip(places or (), groups or (), strict=True):
+                            a = max(0, p - back)
+                            for column, value in zip(flat, (g, order, p, p - a, raw[a : p + span]), strict=True):
+                                column.append(value)
+                    else:
+                        spans.append([])
+                    edge.append(len(flat[0]))
+                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary())
+                inner = pa.StructArray.from_arrays([pa.array(c, k) for c, k in zip(flat, kinds, strict=True)], names=["grp", "ord", "pos", "lft", "ctx"])
+                none = pa.array(np.diff(edge) == 0)
+                opened = pa.ListArray.from_arrays(pa.array(edge, pa.int32()), inner, mask=none)
+                yield pa.RecordBatch.from_arrays([*part.columns[: wide + 1], pa.array(spans, pa.list_(pa.int32())), opened], names=schema.names)
+
+    first = common.stored(met.select(*columns, "__uid", "__order", "__gone", "__at", "__grp").mapInArrow(contexts, schema), "dedup-spans")
     edges = first.where("__open is not null").select("__uid", F.explode("__open").alias("e")).select("e.grp", F.col("__uid").alias("uid"), "e.ord", "e.pos", "e.lft", "e.ctx")
     parts = common.partitions(spark, edges.count(), SHARD_EDGES)
     more = edges.repartition(parts, "grp").sortWithinPartitions("grp").mapInArrow(lambda it: _edges(it, span), "uid long, a int, b int")
@@ -387,7 +389,7 @@ def report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", span:
     out = T.StructType([T.StructField(id_col, df.schema[id_col].dataType), *(T.StructField(c, T.LongType()) for c in ("n_bytes", "n_removed", "n_spans")), T.StructField("kept_sha256", T.StringType())])
 
     def run(batches):
-        for batch in batches:
+        for batch in (x for b in batches for x in common.slices(b, text_col)):
             rows = [_cut(t, s) for t, s in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(r) for r, _, _ in rows], pa.int64()), pa.array([len(r) - len(k) for r, _, k in rows], pa.int64()), pa.array([len(s) for _, s, _ in rows], pa.int64()), pa.array([hashlib.sha256(k).hexdigest() for _, _, k in rows])], names=out.names)
 
@@ -400,7 +402,7 @@ def deduplicated(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     at, n = df.columns.index(text_col), len(df.columns)
 
     def run(batches):
-        for batch in batches:
+        for batch in (x for b in batches for x in common.slices(b, text_col)):
             texts = []
             for text, flat in zip(batch.column(at).to_pylist(), batch.column(n).to_pylist(), strict=True):
                 if flat:
