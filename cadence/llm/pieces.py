@@ -20,7 +20,6 @@ equal segmentations; extra columns pass through.
 
 from __future__ import annotations
 
-import hashlib
 import re
 
 import numpy as np
@@ -35,7 +34,7 @@ SIGN = "▁"
 _UNITS = re.compile(r" *[^ ]+| +")
 _BASE = np.uint64(0x100000001B3)
 #: Bytes of filtered lattices that a worker keeps.
-REMEMBERED = 64 << 20
+REMEMBERED = 96 << 20
 BYTE_WEIGHT = -30.0
 
 
@@ -74,7 +73,7 @@ class Model:
         if (self.keys[1:] == self.keys[:-1]).any():
             raise ValueError("two pieces share a hash")
         self.bits = np.zeros(1 << 20, bool)
-        self.bits[(common.mix(self.keys) >> np.uint64(44)).astype(np.int64)] = True
+        self.bits[(self.keys * common._ODD >> np.uint64(44)).astype(np.int64)] = True
         self.byte_weight = theta * BYTE_WEIGHT
 
     @staticmethod
@@ -86,7 +85,10 @@ class Model:
 
 
 class Lattice:
-    """Filtered units of one worker: rows of cumulated probabilities for each place, most-recent units kept in a bounded table."""
+    """Filtered units of one worker, kept in a table of bounded size.
+
+    A place of a unit is a row; its pieces, those that end there, are a run of edges with the cumulated
+    probability of each. Rows of one place of all units lie together, so filtering goes place by place."""
 
     def __init__(self, model: Model):
         self.model = model
@@ -94,89 +96,112 @@ class Lattice:
 
     def forget(self) -> None:
         self.known: dict[str, int] = {}
-        self.start, self.size = np.zeros(0, np.int64), np.zeros(0, np.int64)
-        w = self.model.longest
-        self.cum, self.piece = np.zeros((0, w), np.float32), np.zeros((0, w), np.int32)
+        self.start, self.size, self.row = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.first, self.cum, self.piece, self.span = np.zeros(0, np.int64), np.zeros(0), np.zeros(0, np.int32), np.zeros(0, np.int8)
+
+    def held(self) -> int:
+        return sum(x.nbytes for x in (self.start, self.size, self.row, self.first, self.cum, self.piece, self.span))
 
     def add(self, units: list[str]) -> None:
-        m, width = self.model, self.model.longest
+        m = self.model
         size = np.array([len(u) for u in units], np.int64)
         order = np.argsort(-size, kind="stable")
         chars = np.frombuffer("".join([units[k] for k in order.tolist()]).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
         size_o = size[order]
         start = np.cumsum(size_o) - size_o
-        n = len(chars)
+        n, longest = len(chars), int(size_o[0])
         unit = np.repeat(np.arange(len(units)), size_o)
-        place = np.arange(n) - start[unit]  # of a character in its unit
-        # weight and piece of the substring that ends with character e and has L characters: column L - 1 of row e
-        weight, piece = np.full((n, width), -np.inf), np.full((n, width), -1, np.int32)
-        h = np.full(n, 7, np.uint64)
-        for length in range(1, width + 1):
-            begin = np.arange(n - length + 1)
-            h = h[: n - length + 1] * _BASE + chars[length - 1 :] + np.uint64(1)
-            end = begin + length - 1
-            inside = (place[end] >= length - 1) & m.bits[(common.mix(h) >> np.uint64(44)).astype(np.int64)]
-            at = np.flatnonzero(inside)
-            slot = np.minimum(np.searchsorted(m.keys, h[at]), len(m.keys) - 1)
-            hit = m.keys[slot] == h[at]
-            at, slot = at[hit], slot[hit]
-            weight[end[at], length - 1], piece[end[at], length - 1] = m.scores[slot], m.ids[slot]
-        none = piece[:, 0] < 0
-        weight[none, 0] = m.byte_weight * np.where(chars[none] < 0x80, 1, np.where(chars[none] < 0x800, 2, np.where(chars[none] < 0x10000, 3, 4)))
-        piece[none, 0] = -1 - chars[none].astype(np.int64)  # spelled in bytes
-        # forward filtering; units are sorted by length, so those that reach a place come first
-        alpha = np.full(n, -np.inf)
-        longest = int(size_o[0]) if len(units) else 0
+        place = np.arange(n) - start[unit]
+        # units are sorted by length, so those that reach a place come first
         reach = np.searchsorted(-size_o, -np.arange(1, longest + 1), side="right")
+        above = np.concatenate([[0], np.cumsum(reach)])
+        row = above[place] + unit
+        found, h = [], np.full(n, 7, np.uint64)
+        for length in range(1, min(m.longest, longest) + 1):
+            h = h[: n - length + 1] * _BASE + chars[length - 1 :] + np.uint64(1)
+            at = np.flatnonzero(m.bits[(h * common._ODD >> np.uint64(44)).astype(np.int64)] & (place[length - 1 :] >= length - 1))
+            some = h[at]
+            slot = np.minimum(np.searchsorted(m.keys, some), len(m.keys) - 1)
+            hit = m.keys[slot] == some
+            end, slot = at[hit] + (length - 1), slot[hit]
+            if length == 1:  # characters without a piece are spelled in bytes
+                none = np.ones(n, bool)
+                none[end] = False
+                none = np.flatnonzero(none)
+                c = chars[none]
+                width = np.where(c < 0x80, 1, np.where(c < 0x800, 2, np.where(c < 0x10000, 3, 4)))
+                found.append((row[none], 1, m.byte_weight * width, (-1 - c.astype(np.int64)).astype(np.int32)))
+            found.append((row[end], length, m.scores[slot], m.ids[slot].astype(np.int32)))
+        count = np.zeros(n, np.int64)
+        for r, *_ in found:
+            count[r] += 1
+        first = np.concatenate([[0], np.cumsum(count)])
+        weight, piece, span = np.empty(first[-1]), np.empty(first[-1], np.int32), np.empty(first[-1], np.int8)
+        fill = first[:-1].copy()
+        for r, length, w, p in reversed(found):
+            at = fill[r]
+            weight[at], piece[at], span[at] = w, p, length
+            fill[r] += 1
+        # forward filtering
+        alpha, chance = np.zeros(n), weight
         for s in range(longest):
-            e = start[: reach[s]] + s
-            span = min(width, s + 1)
-            before = np.zeros((len(e), span))
-            for length in range(1, span + 1):
-                if length <= s:
-                    before[:, length - 1] = alpha[e - length]
-            weight[e, :span] += before
-            part = weight[e, :span]
-            top = part.max(1)
-            alpha[e] = top + np.log(np.exp(part - top[:, None]).sum(1))
-        p = np.exp(weight - alpha[:, None])
-        cum = np.cumsum(p, 1)
-        cum /= cum[:, -1:]
-        # a length without a piece never is drawn: its step of the cumulated row is empty
-        back = np.empty(len(units), np.int64)
-        back[order] = np.arange(len(units))
-        base = len(self.cum)
-        self.start, self.size = np.concatenate([self.start, base + start[back]]), np.concatenate([self.size, size])
-        self.cum, self.piece = np.concatenate([self.cum, cum.astype(np.float32)]), np.concatenate([self.piece, piece])
+            r0, r1 = above[s], above[s + 1]
+            a, b = first[r0], first[r1]
+            here, back = count[r0:r1], s - span[a:b].astype(np.int64)
+            value = weight[a:b] + np.where(back >= 0, alpha[above[np.maximum(back, 0)] + np.repeat(np.arange(r1 - r0), here)], 0.0)
+            runs = first[r0:r1] - a
+            top = np.maximum.reduceat(value, runs)
+            part = np.exp(value - np.repeat(top, here))
+            total = np.add.reduceat(part, runs)
+            alpha[r0:r1] = top + np.log(total)
+            chance[a:b] = part / np.repeat(total, here)
+        cum = np.cumsum(chance)
+        cum -= np.repeat(cum[first[:-1]] - chance[first[:-1]], count)
+        cum[first[1:] - 1] = 1.0
+        where = np.empty(len(units), np.int64)
+        where[order] = start
+        self.start = np.concatenate([self.start, len(self.row) + where])
+        self.row = np.concatenate([self.row, len(self.first) + row])
+        self.first = np.concatenate([self.first, len(self.cum) + first[:-1]])
+        self.size = np.concatenate([self.size, size])
+        self.cum, self.piece, self.span = np.concatenate([self.cum, cum]), np.concatenate([self.piece, piece]), np.concatenate([self.span, span])
+        known = self.known
         for u in units:
-            self.known[u] = len(self.known)
+            known[u] = len(known)
 
     def sample(self, texts: list[str], keys: np.ndarray, seed: int) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in order, where each text's begin)."""
-        if self.cum.nbytes + self.piece.nbytes > REMEMBERED:
+        if self.held() > REMEMBERED:
             self.forget()
         cut = [_UNITS.findall(" " + t) if t else [] for t in texts]  # the leading space is the model's own prefix
-        new = [u for u in dict.fromkeys(u for units in cut for u in units) if u not in self.known]
-        if new:
-            self.add(new)
         known = self.known
+        new = list({u for units in cut for u in units if u not in known})
+        if new:
+            self.add(sorted(new))
         count = np.array([len(units) for units in cut], np.int64)
-        ids = np.fromiter((known[u] for units in cut for u in units), np.int64, int(count.sum()))
+        ids = np.array([known[u] for units in cut for u in units], np.int64)
         doc = np.repeat(np.arange(len(texts)), count)
         rank = np.arange(len(ids)) - (np.cumsum(count) - count)[doc]
-        salt = common.mix(keys[doc] + np.uint64(seed) * common._MUL) + common.mix(rank.astype(np.uint64) + np.uint64(1))
-        row, left = self.start[ids] - 1, self.size[ids].copy()
-        live = np.flatnonzero(left > 0)
+        salt = common.mix(common.mix(keys + np.uint64(seed) * common._MUL)[doc] + rank.astype(np.uint64))
+        base, left = self.start[ids] - 1, self.size[ids].copy()
+        live = np.arange(len(ids))
         who, drawn = [], []
         while len(live):
-            at = row[live] + left[live]
-            u = (common.mix(salt[live] + left[live].astype(np.uint64) * common._ODD) >> np.uint64(40)).astype(np.float32) / np.float32(1 << 24)
-            step = (self.cum[at] <= u[:, None]).sum(1)
-            chosen = self.piece[at, step]
+            here = left[live]
+            at = self.first[self.row[base[live] + here]]
+            x = (salt[live] + here.astype(np.uint64)) * common._ODD
+            x ^= x >> np.uint64(29)
+            x *= common._MUL
+            u = (x >> np.uint64(11)).astype(np.float64) / (1 << 53)
+            on = np.flatnonzero(self.cum[at] <= u)
+            while len(on):
+                at[on] += 1
+                on = on[self.cum[at[on]] <= u[on]]
             who.append(live)
-            drawn.append(chosen)
-            left[live] -= step + 1
-            live = live[left[live] > 0]
+            drawn.append(self.piece[at])
+            here -= self.span[at]
+            left[live] = here
+            live = live[here > 0]
         per = np.zeros(len(ids), np.int64)
         for w in who:
             per[w] += 1
