@@ -47,17 +47,19 @@ def path_of(url: Column) -> Column:
 
 
 def grams(host: Column, path: Column) -> Column:
-    """Buckets of the n-grams of host and path, each with the marks ^ and $ at its ends; repeated as often as they occur."""
-    def of(text: Column, salt: int) -> Column:
+    """Buckets of the n-grams of host and path, each with the marks ^ and $ at its ends; repeated as often as they occur.
+
+    Host and path share their buckets, so a word that was seen in one is known in the other."""
+    def of(text: Column) -> Column:
         framed = F.concat(F.lit("^"), F.lower(text), F.lit("$"))
         parts = []
         for n in GRAMS:
             last = F.length(framed) - F.lit(n - 1)
-            cut = F.transform(F.sequence(F.lit(1), F.greatest(last, F.lit(1))), lambda i, n=n: F.pmod(F.xxhash64(F.substring(framed, i, F.lit(n)), F.lit(salt)), F.lit(BUCKETS)).cast("int"))
+            cut = F.transform(F.sequence(F.lit(1), F.greatest(last, F.lit(1))), lambda i, n=n: F.pmod(F.xxhash64(F.substring(framed, i, F.lit(n))), F.lit(BUCKETS)).cast("int"))
             parts.append(F.when((last >= 1) & (F.length(text) > 0), cut).otherwise(F.array().cast("array<int>")))
         return F.concat(*parts)
 
-    return F.concat(of(host, 1), of(path, 2))
+    return F.concat(of(host), of(path))
 
 
 def fit(labelled: DataFrame, url_col: str = "url", label_col: str = "label", ridge: float = 0.05, rounds: int = 25) -> tuple[list[float], float]:
