@@ -96,8 +96,8 @@ class Lattice:
 
     def forget(self) -> None:
         self.known: dict[str, int] = {}
-        self.start, self.size, self.row = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-        self.first, self.cum, self.piece, self.span = np.zeros(0, np.int64), np.zeros(0), np.zeros(0, np.int32), np.zeros(0, np.int8)
+        self.start, self.size, self.row, self.first = (np.zeros(0, np.int32) for _ in range(4))
+        self.cum, self.piece, self.span = np.zeros(0, np.float32), np.zeros(0, np.int32), np.zeros(0, np.int8)
 
     def held(self) -> int:
         return sum(x.nbytes for x in (self.start, self.size, self.row, self.first, self.cum, self.piece, self.span))
@@ -160,11 +160,9 @@ class Lattice:
         cum[first[1:] - 1] = 1.0
         where = np.empty(len(units), np.int64)
         where[order] = start
-        self.start = np.concatenate([self.start, len(self.row) + where])
-        self.row = np.concatenate([self.row, len(self.first) + row])
-        self.first = np.concatenate([self.first, len(self.cum) + first[:-1]])
-        self.size = np.concatenate([self.size, size])
-        self.cum, self.piece, self.span = np.concatenate([self.cum, cum]), np.concatenate([self.piece, piece]), np.concatenate([self.span, span])
+        for name, new in (("start", len(self.row) + where), ("row", len(self.first) + row), ("first", len(self.cum) + first[:-1]), ("size", size), ("cum", cum), ("piece", piece), ("span", span)):
+            old = getattr(self, name)
+            setattr(self, name, np.concatenate([old, new.astype(old.dtype)]))
         known = self.known
         for u in units:
             known[u] = len(known)
@@ -175,15 +173,16 @@ class Lattice:
             self.forget()
         cut = [_UNITS.findall(" " + t) if t else [] for t in texts]  # the leading space is the model's own prefix
         known = self.known
-        new = list({u for units in cut for u in units if u not in known})
-        if new:
-            self.add(sorted(new))
-        count = np.array([len(units) for units in cut], np.int64)
-        ids = np.array([known[u] for units in cut for u in units], np.int64)
+        flat = [u for units in cut for u in units]
+        ids = list(map(known.get, flat))
+        if None in ids:
+            self.add(sorted({u for u, i in zip(flat, ids, strict=True) if i is None}))
+            ids = list(map(known.__getitem__, flat))
+        count, ids = np.array([len(units) for units in cut], np.int64), np.array(ids, np.int64)
         doc = np.repeat(np.arange(len(texts)), count)
         rank = np.arange(len(ids)) - (np.cumsum(count) - count)[doc]
         salt = common.mix(common.mix(keys + np.uint64(seed) * common._MUL)[doc] + rank.astype(np.uint64))
-        base, left = self.start[ids] - 1, self.size[ids].copy()
+        base, left = self.start[ids] - 1, self.size[ids]
         live = np.arange(len(ids))
         who, drawn = [], []
         while len(live):
@@ -249,7 +248,7 @@ def decode(df: DataFrame, model_path: str, pieces_col: str = "pieces", out_col:
         spelled = Model(model_path).spelled
         for batch in batches:
             lists = batch.column(batch.schema.get_field_index(pieces_col))
-            text = [None if not x.is_valid else b"".join([spelled[i] for i in x.values.to_pylist()])[1:].decode() for x in lists]
+            text = [None if not x.is_valid else b"".join(map(spelled.__getitem__, x.values.to_pylist()))[1:].decode() for x in lists]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(text, pa.string())], names=[*batch.schema.names, out_col])
 
     return df.mapInArrow(run, T.StructType([*df.schema.fields, T.StructField(out_col, T.StringType())]))
