@@ -179,6 +179,8 @@ def _send(batches, shards: int, span: int):
                 kept.append([gram, reach, orders[row], uids[row], (at - off[doc]).astype(np.uint32)])
                 begin += piece.num_rows
             gram, reach, order, uid, pos = (np.concatenate(x) for x in zip(*kept, strict=True))
+            if not len(gram):
+                continue
             shard = (((gram >> _U(32)) * _U(shards)) >> _U(32)).astype(np.int32)
             by = np.argsort(shard, kind="stable")
             shard = shard[by]
