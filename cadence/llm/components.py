@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from .common import stored
@@ -14,20 +14,25 @@ def _least(pairs: DataFrame) -> DataFrame:
     return pairs.join(least, pairs["u"] == least["w"]).select("u", "v", "m")
 
 
+def _written(edges: DataFrame) -> tuple[DataFrame, tuple]:
+    """The edges in the shared folder, with a sum that tells whether they have changed, taken while they are written."""
+    seen = Observation()
+    out = stored(edges.observe(seen, F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.xxhash64("u", "v").cast("decimal(20,0)")), F.lit(0)).alias("h")), "stars")
+    found = seen.get
+    return out, (found.get("n"), found.get("h"))
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(id, component) for every id in edges (a, b), both long; component is the least id that can be reached.
 
     Rounds grow with the logarithm of the longest path; a round is written to the shared folder, so a lost
     executor costs one round. A hub's edges are split by the join's own skew handling."""
-    now = stored(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "stars")
+    now, seen = _written(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
     before = None
-    while True:
-        seen = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
-        if seen == before:
-            return now.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("id"), F.col("v").alias("component"))).groupBy("id").agg(F.min("component").alias("component"))
+    while seen != before and seen[0]:
         before = seen
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        large = _least(both).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        large = _least(both).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
         small = _least(large)
-        now = small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
-        now = stored(now, "stars")
+        now, seen = _written(small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v"))).where("u <> v").distinct())
+    return now.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("id"), F.col("v").alias("component"))).groupBy("id").agg(F.min("component").alias("component"))

@@ -9,10 +9,13 @@ only shingles that very many documents have; such parts are not sent, and as lon
 most `spare` of them no link of it is lost. A document with more is paired with others of its kind by
 the rarest quarter of its shingles (a prefix in an order by count), which sets that similar share too.
 
-Documents that share a signature are joined to the least of them, links are verified on whole texts,
-and the components of the verified links are found. Then members of a signature that are still in
-different components are verified against each other, so every pair that shares a signature is either
-verified or already connected, and no group is expanded into all its pairs. Equal sets are one node.
+Links are verified on whole texts in three turns: each document against the least that it shares a
+signature with, then (if many are left) one pair for each two components that meet in a signature, then
+all members of a signature that are still in different components. So every pair that shares a signature is either
+verified or already connected, and a group of near copies is not expanded into all its pairs. Equal
+sets are one node. Before texts are moved, pairs go whose sizes or whose counts of shingles in 128 cells
+prove that they differ too much. Sets of documents that share many signatures are told apart by their content and
+kept once, and they move packed.
 
 Which shingles count as frequent only moves work between the two kinds of signatures, never results.
 
@@ -41,7 +44,10 @@ STEP = 1.3
 #: At most so many frequent shingles are told to all executors (16 bytes each), the most frequent first.
 FREQUENT, FREQUENT_FROM, FREQUENT_IN_SLICE = 300_000, 48, 3
 SHARD_BYTES = 12 << 20
+CELL_BITS = 7
+CELLS = 1 << CELL_BITS
 EACH = 400  # members of one verification group
+FEW = 4  # pairs for each document that the last turn may make at once
 
 
 def window_of(j: int) -> tuple[int, int, int, int]:
@@ -142,7 +148,9 @@ def _described(batches):
             value, count = np.unique(h, return_counts=True)
             often = count >= FREQUENT_IN_SLICE
             hot = [{"h": int(a), "c": int(b)} for a, b in zip(value[often].view(np.int64), count[often], strict=True)]
-            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(size), pa.array(key), pa.array([hot] + [None] * (part.num_rows - 1), hot_type)], names=["uid", "id", "n", "key", "hot"])
+            cells = np.bincount(np.repeat(np.arange(len(size)), size) * CELLS + (h >> _U(64 - CELL_BITS)).astype(np.int64), minlength=len(size) * CELLS)
+            cells = np.minimum(cells, 255).astype(np.uint8).reshape(-1, CELLS)
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(size), pa.array(key), pa.array([hot] + [None] * (part.num_rows - 1), hot_type), pa.array([c.tobytes() for c in cells], pa.binary())], names=["uid", "id", "n", "key", "hot", "cells"])
 
 
 def _send(batches, shards: int, frequent):
@@ -152,6 +160,8 @@ def _send(batches, shards: int, frequent):
         for part in common.slices(batch, batch.schema.names[1]):
             uid = part.column(0).to_numpy(zero_copy_only=False)
             sig, doc = signatures(*_sets(part, 1), table)
+            if not len(sig):
+                continue
             shard = (((sig >> _U(32)) * _U(shards)) >> _U(32)).astype(np.int64)
             owner = uid[doc]
             by = np.lexsort((owner, shard))
@@ -173,12 +183,17 @@ def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
     return low | (top << _U(32)), np.cumsum(_unplane(view[4 + 5 * n :], n, np.int64))
 
 
-def _meet(batches):
-    """(bucket, members) of every distinct set of documents that share a signature."""
+def _gathered(batches, unpack) -> dict[int, list]:
     held: dict[int, list] = {}
     for batch in batches:
         for shard, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-            held.setdefault(shard, []).append(_unpack(blob.as_buffer().to_pybytes()))
+            held.setdefault(shard, []).append(unpack(blob.as_buffer().to_pybytes()))
+    return held
+
+
+def _meet(batches, shards: int):
+    """(shard, packed sets) of the sets of documents that share a signature, each once here, dealt by what is in them."""
+    held = _gathered(batches, _unpack)
     for shard in list(held):
         sig, uid = (np.concatenate(x) for x in zip(*held.pop(shard), strict=True))
         order = np.argsort(sig, kind="stable")
@@ -189,22 +204,59 @@ def _meet(batches):
         sig, uid = sig[shared], uid[shared]
         order = np.lexsort((uid, sig))
         sig, uid = sig[order], uid[order]
-        if not len(sig):
-            continue
         keep = np.ones(len(sig), bool)
         keep[1:] = (sig[1:] != sig[:-1]) | (uid[1:] != uid[:-1])
         sig, uid = sig[keep], uid[keep]
+        if not len(sig):
+            continue
         begin = np.flatnonzero(np.append(True, sig[1:] != sig[:-1]))
-        size = np.diff(np.append(begin, len(sig)))
-        # buckets of the same members are one bucket
-        name = np.add.reduceat(common.mix(uid.astype(_U) + _U(99)), begin)
-        _, first = np.unique(name, return_index=True)
-        first = first[size[first] > 1]
-        for a in range(0, len(first), 5_000):
-            k = first[a : a + 5_000]
-            n = size[k]
-            at = np.repeat(begin[k] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(name[k].view(np.int64), n)), pa.array(uid[at]), pa.array(np.repeat(uid[begin[k]], n)), pa.array(np.repeat(n, n))], names=["bucket", "uid", "hub", "size"])
+        name, k, size = _distinct_sets(uid, begin)
+        to = (((name >> _U(32)) * _U(shards)) >> _U(32)).astype(np.int64)
+        by = np.lexsort((uid[k], to))
+        k, size, to = k[by], size[by], to[by]
+        edges = np.flatnonzero(np.diff(to, prepend=-1))
+        blobs = []
+        for a, b in zip(edges.tolist(), [*edges[1:].tolist(), len(to)], strict=True):
+            n = size[a:b]
+            at = np.repeat(k[a:b] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+            member = uid[at]
+            first = np.cumsum(n) - n
+            delta = np.diff(member, prepend=np.int64(0))
+            delta[first] = np.diff(member[first], prepend=np.int64(0))  # members from each other, first ones from the first before
+            blobs.append((b - a).to_bytes(4, "little") + _planes(np.ascontiguousarray(n.astype(np.uint32))) + _planes(np.ascontiguousarray(delta)))
+        yield pa.RecordBatch.from_arrays([pa.array(to[edges].astype(np.int32)), pa.array(blobs, pa.binary())], names=["shard", "blob"])
+
+
+def _distinct_sets(uid: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(name, place, size) of the distinct sets of more than one document."""
+    size = np.diff(np.append(begin, len(uid)))
+    name = common.mix(np.add.reduceat(common.mix(uid.astype(_U) + _U(99)), begin))
+    _, first = np.unique(name, return_index=True)
+    first = first[size[first] > 1]
+    return name[first], begin[first], size[first]
+
+
+def _unpack_sets(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
+    n = int.from_bytes(blob[:4], "little")
+    view = memoryview(blob)
+    size = _unplane(view[4 : 4 + 4 * n], n, np.uint32).astype(np.int64)
+    delta = _unplane(view[4 + 4 * n :], int(size.sum()), np.int64).copy()
+    first = np.cumsum(size) - size
+    delta[first] = np.cumsum(delta[first])
+    run = np.cumsum(delta)
+    return size, run - np.repeat(run[first] - delta[first], size)
+
+
+def _sets_once(batches):
+    """(bucket, uid, hub, size) of every set of documents, each once."""
+    held = _gathered(batches, _unpack_sets)
+    for shard in list(held):
+        size, uid = (np.concatenate(x) for x in zip(*held.pop(shard), strict=True))
+        name, begin, size = _distinct_sets(uid, np.cumsum(size) - size)
+        for a in range(0, len(name), 5_000):
+            k, n = begin[a : a + 5_000], size[a : a + 5_000]
+            at = np.repeat(k - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(name[a : a + 5_000].view(np.int64), n)), pa.array(uid[at]), pa.array(np.repeat(uid[k], n)), pa.array(np.repeat(n, n))], names=["bucket", "uid", "hub", "size"])
 
 
 def _compare(batches):
@@ -228,6 +280,24 @@ def _compare(batches):
             yield pa.RecordBatch.from_arrays([pa.array(a_out, pa.int64()), pa.array(b_out, pa.int64())], names=["a", "b"])
 
 
+def _near(batches):
+    """The pairs (a, b) that their counts by cell do not rule out; rows (a, b, cells of a, cells of b, sizes).
+
+    Counts of one cell differ by at most the shingles in which the sets differ there, and sets that link differ
+    in at most a seventh of their sizes; counts that have been cut at 255 only differ less."""
+    for batch in batches:
+        x, y = (np.frombuffer(b"".join(batch.column(k).to_pylist()), np.uint8).reshape(-1, CELLS).astype(np.int16) for k in (2, 3))
+        n, m = (batch.column(k).to_numpy() for k in (4, 5))
+        keep = (7 * np.abs(x - y).sum(1) <= n + m) & (4 * np.minimum(n, m) >= 3 * np.maximum(n, m))
+        yield pa.RecordBatch.from_arrays([batch.column(k).filter(pa.array(keep)) for k in (0, 1)], names=["a", "b"])
+
+
+def possible(facts: DataFrame, pairs: DataFrame) -> DataFrame:
+    """Pairs that may link, by the counts of their shingles in cells: narrow rows instead of texts. facts: (uid, n, cells)."""
+    x, y = (facts.select(F.col("uid").alias(c), F.col("n").alias(f"n{c}"), F.col("cells").alias(f"c{c}")) for c in "ab")
+    return pairs.join(x, "a").join(y, "b").select("a", "b", "ca", "cb", "na", "nb").mapInArrow(_near, "a long, b long")
+
+
 def verified(docs: DataFrame, pairs: DataFrame) -> DataFrame:
     """The pairs (a, b) whose texts link. docs: (uid, text). Each text travels once for each group of pairs of one hub."""
     spark = docs.sparkSession
@@ -248,16 +318,18 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     unique = rows == ids and df.groupBy(id_col).count().where("count > 1").isEmpty()
     uid = F.col(id_col).cast("long") if unique else F.xxhash64(id_col, text_col)
     docs = df.select(uid.alias("uid"), F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    seen = common.stored(docs.mapInArrow(_described, "uid long, id long, n long, key long, hot array<struct<h:long,c:long>>"), "jaccard-sets")
+    seen = common.stored(docs.mapInArrow(_described, "uid long, id long, n long, key long, hot array<struct<h:long,c:long>>, cells binary"), "jaccard-sets")
     top = seen.where("hot is not null").select(F.explode("hot").alias("e")).groupBy("e.h").agg(F.sum("e.c").alias("c")).where(F.col("c") >= FREQUENT_FROM).orderBy(F.desc("c"), "h").limit(FREQUENT).collect()
     frequent = spark.sparkContext.broadcast((np.array([r["h"] for r in top], np.int64).view(_U), np.array([r["c"] for r in top], np.int64)))
     facts = seen.drop("hot").distinct() if not unique else seen.drop("hot")
+    narrow = facts.select("uid", "n", "cells").where("n > 0")
     same = facts.where("n > 0").groupBy("key").agg(F.min("uid").alias("rep"), F.count("*").alias("copies")).where("copies > 1").select("key", "rep")
     node = common.stored(facts.where("n > 0").join(same, "key").select("uid", "rep").where("uid <> rep"), "jaccard-copies")
 
     shards = common.partitions(spark, size or 0, SHARD_BYTES)
     sent = docs.select("uid", "text").mapInArrow(lambda it: _send(it, shards, frequent), "shard int, blob binary")
-    met = sent.repartitionById(shards, F.col("shard")).mapInArrow(_meet, "bucket long, uid long, hub long, size long")
+    met = sent.repartitionById(shards, F.col("shard")).mapInArrow(lambda it: _meet(it, shards), "shard int, blob binary")
+    met = met.repartitionById(shards, F.col("shard")).mapInArrow(_sets_once, "bucket long, uid long, hub long, size long")
     met = common.stored(met, "jaccard-buckets")
 
     def nodes(x: DataFrame, column: str) -> DataFrame:
@@ -265,23 +337,36 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
         return x.join(named, column, "left").withColumn(column, F.coalesce("__rep", column)).drop("__rep")
 
     texts = docs.select("uid", "text") if unique else docs.select("uid", "text").dropDuplicates(["uid"])
-    stars = met.where("uid <> hub").select(F.col("hub").alias("a"), F.col("uid").alias("b")).distinct()
-    stars = nodes(nodes(stars, "a"), "b").where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    stars = common.stored(stars, "jaccard-stars")
-    links = common.stored(verified(texts, stars), "jaccard-links")
-    found = common.stored(components(links), "jaccard-found")
-    # members of one bucket in different components that have not been held against each other
-    large = nodes(met.where("size > 2").select("bucket", "uid"), "uid").distinct()
-    placed = large.join(found, large["uid"] == found["id"], "left").select("bucket", "uid", F.coalesce("component", "uid").alias("part"))
-    spread = placed.groupBy("bucket").agg(F.min("part").alias("x"), F.max("part").alias("y")).where("x <> y").select("bucket")
-    open_ = common.stored(placed.join(spread, "bucket"), "jaccard-open")
-    left, right = open_.alias("l"), open_.alias("r")
-    more = left.join(right, F.expr("l.bucket = r.bucket AND l.uid < r.uid AND l.part <> r.part")).select(F.col("l.uid").alias("a"), F.col("r.uid").alias("b")).distinct()
-    more = common.stored(more.join(stars, ["a", "b"], "left_anti"), "jaccard-more")
-    if not more.isEmpty():
-        links = links.unionByName(common.stored(verified(texts, more), "jaccard-links"))
-        found = common.stored(components(links), "jaccard-found")
-    whole = seen.drop("hot").join(node.withColumnRenamed("uid", "__u"), F.col("uid") == F.col("__u"), "left").withColumn("node", F.coalesce("rep", "uid"))
+    buckets = common.stored(nodes(met.select("bucket", "uid"), "uid").distinct(), "jaccard-nodes")
+
+    def ordered(pairs: DataFrame) -> DataFrame:
+        return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+    # first, each document against the least that it shares a signature with: as many pairs as documents
+    least = buckets.groupBy("bucket").agg(F.min("uid").alias("hub"))
+    pairs = ordered(buckets.join(least, "bucket").groupBy(F.col("uid").alias("b")).agg(F.min("hub").alias("a")))
+    links, held, found, turn = None, None, None, "least"
+    while True:
+        pairs = common.stored(pairs if held is None else pairs.join(held, ["a", "b"], "left_anti"), "jaccard-pairs")
+        good = common.stored(verified(texts, common.stored(possible(narrow, pairs), "jaccard-possible")), "jaccard-links")
+        held = pairs if held is None else held.unionByName(pairs)
+        if links is None or not good.isEmpty():
+            links = good if links is None else links.unionByName(good)
+            found = common.stored(components(links), "jaccard-found")
+        if turn == "all":
+            break
+        placed = buckets.join(found, buckets["uid"] == found["id"], "left").select("bucket", "uid", F.coalesce("component", "uid").alias("part"))
+        spread = placed.groupBy("bucket").agg(F.min("part").alias("x"), F.max("part").alias("y"), F.count("*").alias("n"), F.min(F.struct("part", "uid")).alias("head")).where("x <> y").select("bucket", "head", "n")
+        open_ = common.stored(placed.join(spread, "bucket"), "jaccard-open")
+        if turn == "least" and (open_.agg(F.sum("n")).first()[0] or 0) > FEW * rows:
+            # many pairs are left: first one for each two components that meet, through the least member of a bucket
+            pairs = open_.where("part <> head.part").groupBy(F.col("head.part").alias("x"), F.col("part").alias("y")).agg(F.min(F.struct(F.col("head.uid").alias("a"), F.col("uid").alias("b"))).alias("p"))
+            pairs, turn = ordered(pairs.select("p.a", "p.b")), "meeting"
+        else:
+            # all members of a bucket that are still apart
+            pairs = open_.alias("l").join(open_.alias("r"), F.expr("l.bucket = r.bucket AND l.uid < r.uid AND l.part <> r.part"))
+            pairs, turn = ordered(pairs.select(F.col("l.uid").alias("a"), F.col("r.uid").alias("b"))), "all"
+    whole = seen.drop("hot", "cells").join(node.withColumnRenamed("uid", "__u"), F.col("uid") == F.col("__u"), "left").withColumn("node", F.coalesce("rep", "uid"))
     return whole.join(found, whole["node"] == found["id"], "left").select("uid", whole["id"], F.col("n").alias("n_shingles"), F.coalesce("component", "node").alias("component")), unique, docs
 
 
