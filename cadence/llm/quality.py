@@ -17,32 +17,44 @@ from __future__ import annotations
 import math
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+
+from . import common
 
 #: Bound on labelled rows that the fit reads, the least by a hash of the id.
 SAMPLE = 20_000
 KEEP_AT = 0.5
 _EDGE = 1e-6
+_KIND = np.zeros(256, np.uint8)
+for _k, _bytes in enumerate((b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"#$%&*|@~^<>{}\\_=+", b"0123456789", b"!?"), 1):
+    _KIND[list(_bytes)] = _k
 FEATURES = ("length", "capitals", "symbols", "digits", "marks", "word_length", "repeats", "lines")
 
 
-def features(text: Column) -> Column:
-    """Array of doubles, one for each of FEATURES; null for a text without words."""
-    t = F.coalesce(text, F.lit(""))
-    n = F.char_length(t).cast("double")
-    words = F.filter(F.split(t, r"\s+"), lambda w: w != "")
-    left = lambda pattern: n - F.char_length(F.regexp_replace(t, pattern, ""))
+def shape_of(column: pa.Array) -> np.ndarray:
+    """A row of FEATURES for each text, in whole-buffer passes; NaN for a text without words."""
+    raw, off = common.buffer_of(column)
 
-    def of(w: Column) -> Column:
-        k = F.size(w).cast("double")
-        row = F.array(
-            F.log1p(n), left(r"\p{Lu}") / n, left(r"[#$%&*|@~^<>{}\\_=+]") / n, left(r"[0-9]") / n, left(r"[!?]") / n,
-            F.log1p(n / k), F.lit(1.0) - F.size(F.array_distinct(w)) / F.sqrt(k) / F.sqrt(k), left(r"\n") / k,
-        )
-        return F.when(k > 0, row)
+    def per_text(mask: np.ndarray) -> np.ndarray:
+        return np.diff(np.searchsorted(np.flatnonzero(mask), off)).astype(float)
 
-    return F.element_at(F.transform(F.array(words), of), 1)
+    n = np.diff(off) - per_text((raw & 0xC0) == 0x80)
+    latin = np.zeros(len(raw), bool)  # capitals of two bytes, A with grave up to Thorn
+    latin[1:] = (raw[:-1] == 0xC3) & (raw[1:] >= 0x80) & (raw[1:] <= 0x9E) & (raw[1:] != 0x97)
+    hashes, first = common.word_hashes(raw, off)
+    k = np.diff(first).astype(float)
+    doc = np.repeat(np.arange(len(k)), np.diff(first))
+    _, edge = common.distinct_by_doc(hashes, doc, len(k))
+    with np.errstate(divide="ignore", invalid="ignore"):
+        out = np.stack([
+            np.log1p(n), per_text(_KIND[raw] == 1) / n + per_text(latin) / n, per_text(_KIND[raw] == 2) / n, per_text(_KIND[raw] == 3) / n, per_text(_KIND[raw] == 4) / n,
+            np.log1p(n / k), 1 - np.diff(edge) / k, per_text(raw == 10) / k,
+        ], axis=1)
+    out[k == 0] = np.nan
+    return out
 
 
 def fit(rows: np.ndarray, good: np.ndarray, ridge: float = 1.0, rounds: int = 30) -> tuple[np.ndarray, float]:
@@ -70,9 +82,16 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     """Fits on at most `sample` labelled documents (a stated bound), the least by hash of the id."""
     chosen = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isNotNull()).groupBy(F.col(id_col).alias("_id")).agg(F.max(label_col).alias("_good"))
     chosen = chosen.orderBy(F.xxhash64("_id"), "_id").limit(sample)
-    found = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(chosen), "_id").select("_id", "_good", features(F.col("_text")).alias("f")).where("f is not null")
-    rows = sorted((r["_id"], r["_good"], r["f"]) for r in found.collect())[:sample]
-    return fit(np.array([r[2] for r in rows], float).reshape(len(rows), -1), np.array([r[1] for r in rows], float))
+    found = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(chosen), "_id").select("_id", F.col("_good").cast("double"), "_text")
+
+    def run(batches):
+        for batch in (x for b in batches for x in common.slices(b, "_text")):
+            f = shape_of(batch.column(2))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(list(f), pa.list_(pa.float64()))], names=["_id", "_good", "f"])
+
+    seen = found.mapInArrow(run, T.StructType([found.schema["_id"], found.schema["_good"], T.StructField("f", T.ArrayType(T.DoubleType()))]))
+    rows = sorted((r["_id"], r["_good"], r["f"]) for r in seen.where("NOT isnan(f[0])").collect())[:sample]
+    return fit(np.array([r[2] for r in rows], float).reshape(len(rows), len(FEATURES)), np.array([r[1] for r in rows], float))
 
 
 def _logit(p: Column) -> Column:
@@ -91,38 +110,53 @@ def _strength(groups: DataFrame, mean: float) -> float:
     return min(max(mean * (1 - mean) / tau2, 1.0), 1e6)
 
 
-def judged(docs: DataFrame, model: tuple[np.ndarray, float], host_col: str = "source", path_col: str = "lang", text_col: str = "text") -> DataFrame:
-    """docs with one struct column `_q`: evidence, p_doc, p_host, p_path, p_quality."""
+def evidence(docs: DataFrame, model: tuple[np.ndarray, float], text_col: str, keep: list[str]) -> DataFrame:
+    """The columns of `keep` with `_z`, the classifier's log odds."""
     weights, rate = model
     base = math.log(max(rate, _EDGE) / max(1 - rate, _EDGE))
-    f = features(F.col(text_col))
-    dot = F.element_at(F.transform(F.array(f), lambda a: sum((a[k] * float(w) for k, w in enumerate(weights[:-1])), F.lit(float(weights[-1])))), 1)
-    z = F.coalesce(dot, F.lit(base)) if len(weights) and np.any(weights) else F.lit(base)
-    scored = docs.withColumn("_z", z)
+    names = [*keep, *([] if text_col in keep else [text_col])]
+    at = names.index(text_col)
+    out = T.StructType([*(docs.schema[c] for c in keep), T.StructField("_z", T.DoubleType())])
+
+    def run(batches):
+        for batch in (x for b in batches for x in common.slices(b, text_col)):
+            f = shape_of(batch.column(at))
+            z = np.where(np.isnan(f[:, 0]), base, np.nan_to_num(f) @ weights[:-1] + weights[-1]) if weights.any() else np.full(len(f), base)
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(z)], names=[*keep, "_z"])
+
+    return docs.select(*names).mapInArrow(run, out)
+
+
+def judged(docs: DataFrame, model: tuple[np.ndarray, float], keep: list[str], host_col: str = "source", path_col: str = "lang", text_col: str = "text") -> DataFrame:
+    """The columns of `keep` with one struct column `_q`: evidence, p_doc, p_host, p_path, p_quality."""
+    rate = model[1]
+    base = math.log(max(rate, _EDGE) / max(1 - rate, _EDGE))
+    host, path = F.col(host_col), F.col(path_col)
+    narrow = [c for c in dict.fromkeys([*keep, host_col, path_col]) if c != text_col]
+    scored = common.stored(evidence(docs, model, text_col, narrow), "quality-evidence")
     p = 1 / (1 + F.exp(-F.col("_z")))
     host, path = F.col(host_col), F.col(path_col)
     sums = scored.groupBy(host.alias("_h"), path.alias("_p")).agg(F.count("*").alias("n"), F.sum(p).alias("s"), F.sum(p * p).alias("s2"))
-    from .common import stored
-
-    paths = stored(sums, "quality-paths").withColumn("v", F.col("s2") - F.col("s") * F.col("s") / F.col("n"))
+    paths = common.stored(sums, "quality-paths").withColumn("v", F.col("s2") - F.col("s") * F.col("s") / F.col("n"))
     hosts = paths.groupBy("_h").agg(F.sum("n").alias("n"), F.sum("s").alias("s"), F.sum("v").alias("v"))
     total = hosts.agg(F.sum("n").alias("n"), F.sum("s").alias("s")).first()
     mean = total["s"] / total["n"] if total["n"] else rate
     k_host, k_path = _strength(hosts, mean), _strength(paths, mean)
     hosts = hosts.select("_h", ((F.lit(k_host * mean) + F.col("s")) / (F.lit(k_host) + F.col("n"))).alias("p_host"))
-    prior = paths.alias("a").join(hosts.alias("b"), F.expr("a._h <=> b._h")).select("a._h", "_p", "p_host", ((F.lit(k_path) * F.col("p_host") + F.col("s")) / (F.lit(k_path) + F.col("n"))).alias("p_path"))
-    joined = scored.join(prior, host.eqNullSafe(prior["_h"]) & path.eqNullSafe(prior["_p"]), "left").drop("_h", "_p")
-    final = F.col("_z") - F.lit(base) + _logit(F.col("p_path"))
-    q = F.struct((F.col("_z") - base).alias("evidence"), p.alias("p_doc"), "p_host", "p_path", (1 / (1 + F.exp(-final))).alias("p_quality"))
-    return joined.withColumn("_q", q).drop("_z", "p_host", "p_path")
+    prior = paths.alias("a").join(hosts.alias("b"), F.expr("a._h <=> b._h")).select(F.col("a._h").alias("__h"), F.col("_p").alias("__p"), F.col("p_host").alias("__host"), ((F.lit(k_path) * F.col("p_host") + F.col("s")) / (F.lit(k_path) + F.col("n"))).alias("__path"))
+    if text_col in keep:  # texts are judged again where they are, instead of being moved to meet their score
+        scored = evidence(docs, model, text_col, list(dict.fromkeys([*keep, host_col, path_col])))
+    joined = scored.join(prior, host.eqNullSafe(prior["__h"]) & path.eqNullSafe(prior["__p"]), "left")
+    final = F.col("_z") - F.lit(base) + _logit(F.col("__path"))
+    q = F.struct((F.col("_z") - base).alias("evidence"), p.alias("p_doc"), F.col("__host").alias("p_host"), F.col("__path").alias("p_path"), (1 / (1 + F.exp(-final))).alias("p_quality"))
+    return joined.select(*keep, q.alias("_q"))
 
 
 def quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", keep_at: float = KEEP_AT) -> DataFrame:
     """(id, evidence, p_doc, p_host, p_path, p_quality, keep) for every document."""
-    narrow = docs.select(id_col, "text", "source", "lang")
-    return judged(narrow, train(docs, labels, id_col)).select(id_col, "_q.*", (F.col("_q.p_quality") >= keep_at).alias("keep"))
+    return judged(docs, train(docs, labels, id_col), [id_col]).select(id_col, "_q.*", (F.col("_q.p_quality") >= keep_at).alias("keep"))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", keep_at: float = KEEP_AT) -> DataFrame:
     """The documents that are not rejected, with their own columns."""
-    return judged(docs, train(docs, labels, id_col)).where(F.col("_q.p_quality") >= keep_at).select(*docs.columns)
+    return judged(docs, train(docs, labels, id_col), docs.columns).where(F.col("_q.p_quality") >= keep_at).select(*docs.columns)
