@@ -54,6 +54,15 @@ def _lam(pct: str) -> str:
     return f"(n * {int(d * scale)} // {100 * scale})"
 
 
+def mine_long_sql(w: str, pct: str, k: int) -> str:
+    """As mine_sql, for transactions of hundreds of items: items that are irregular alone leave first."""
+    head = _occ(w).replace("occ AS (", "occ0 AS (")
+    return f"""WITH RECURSIVE {head},
+      g0 AS (SELECT item, tid, tid - coalesce(lag(tid) OVER (PARTITION BY item ORDER BY tid), base) AS g FROM occ0, win),
+      good AS (SELECT item FROM g0, win GROUP BY item HAVING greatest(max(g), any_value(base + n) - max(tid)) <= any_value({_lam(pct)})),
+      occ AS (SELECT * FROM occ0 WHERE item IN (SELECT item FROM good)), {_levels(k)} SELECT pattern, k, reg, cnt FROM regs, win WHERE reg <= {_lam(pct)}"""
+
+
 def mine_sql(w: str, pct: str, k: int, base: int | str = 0, n: int | None = None, columns: str = "pattern, k, reg, cnt") -> str:
     return f"WITH RECURSIVE {_occ(w, base, n)}, {_levels(k)} SELECT {columns} FROM regs, win WHERE reg <= {_lam(pct)}"
 
@@ -147,10 +156,10 @@ def _(spark, sf):
 
 _FULL = {
     "mine_type_full": ("type", "5", 6), "mine_brand_5pct": ("brand", "5", 3), "mine_user_20pct": ("user", "20", 3), "mine_part_30pct": ("part", "30", 2),
-    "mine_words_1pct_k3": ("word", "0.5", 3), "mine_dates_1pct_k3": ("date", "0.5", 3), "mine_event_20pct": ("event", "20", 5),
+    "mine_words_1pct_k3": ("word", "1", 3), "mine_dates_1pct_k3": ("date", "0.5", 3), "mine_event_20pct": ("event", "20", 5),
 }
 for _name, (_w, _pct, _k) in _FULL.items():
-    add(_name, mine_sql(_w, _pct, _k))(mined(_w, _pct, _k, "projected"))
+    add(_name, (mine_long_sql if _w == "word" else mine_sql)(_w, _pct, _k))(mined(_w, _pct, _k, "projected"))
 for _engine in ("vertical", "stitched", "levelwise", "two_scan", "local", "enumerate"):
     add(f"mine_type_{_engine}", mine_sql("type", "1", 3 if _engine == "enumerate" else 6))(mined("type", "1", 3 if _engine == "enumerate" else 6, _engine))
 for _engine in ("vertical", "levelwise", "two_scan", "local"):
@@ -159,7 +168,7 @@ add("mine_user_stitched", mine_sql("user", "5", 3))(mined("user", "5", 3, "stitc
 add("mine_auto", mine_sql("type", "2", 6))(mined("type", "2", 6, "auto"))
 
 
-@add("mine_turn_words_k3", mine_sql("turn", "5", 3))
+@add("mine_turn_words_k3", mine_long_sql("turn", "5", 3))
 def _(spark, sf):
     return mined("turn", "5", 3, "projected")(spark, sf)
 
@@ -475,7 +484,7 @@ def _(spark, sf):
     # regularity does not depend on the threshold, so one mining at the largest answers all
     widest = mine.projected(tx, Threshold(pct="5").resolve(n), 0, n).select(F.size("pattern").cast("long").alias("k"), "reg")
     each = widest.groupBy("k").agg(*[F.count_if(F.col("reg") <= Threshold(pct=p).resolve(n)).alias(p) for p in ("0.5", "1", "2", "5")])
-    return each.unpivot("k", ["0.5", "1", "2", "5"], "pct", "patterns").where("patterns > 0")
+    return each.unpivot("k", [F.col(f"`{p}`") for p in ("0.5", "1", "2", "5")], "pct", "patterns").where("patterns > 0")
 
 
 for _w, _pct in (("user", "20"), ("brand", "5"), ("date", "0.5")):
