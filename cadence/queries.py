@@ -67,6 +67,25 @@ def mine_sql(w: str, pct: str, k: int, base: int | str = 0, n: int | None = None
     return f"WITH RECURSIVE {_occ(w, base, n)}, {_levels(k)} SELECT {columns} FROM regs, win WHERE reg <= {_lam(pct)}"
 
 
+def _all_levels(lam: str) -> str:
+    """CTEs up to regs as _levels, without a last level: each level keeps its regular patterns only, and the join goes on until one is empty."""
+
+    def kept(rows: str) -> str:
+        return f"""SELECT pattern, last, tid, k FROM (SELECT *, max(g) OVER (PARTITION BY pattern) AS most, max(tid) OVER (PARTITION BY pattern) AS stop
+          FROM (SELECT r.*, n, base, tid - coalesce(lag(tid) OVER (PARTITION BY pattern ORDER BY tid), base) AS g FROM ({rows}) r, win)) WHERE greatest(most, base + n - stop) <= {lam}"""
+
+    one = kept("SELECT CAST(item AS VARCHAR) AS pattern, item AS last, tid, 1 AS k FROM occ")
+    more = kept("SELECT l.pattern || '|' || CAST(o.last AS VARCHAR) AS pattern, o.last, l.tid, l.k + 1 AS k FROM lvl l JOIN solo o ON o.tid = l.tid AND o.last > l.last")
+    return f"""solo AS ({one}), lvl AS (SELECT * FROM solo UNION ALL {more}),
+      gap AS (SELECT pattern, k, tid, tid - coalesce(lag(tid) OVER (PARTITION BY pattern ORDER BY tid), base) AS g FROM lvl, win),
+      regs AS (SELECT pattern, CAST(k AS BIGINT) AS k, CAST(greatest(max(g), any_value(base + n) - max(tid)) AS BIGINT) AS reg, count(*) AS cnt FROM gap, win GROUP BY pattern, k)"""
+
+
+def mine_whole_sql(w: str, pct: str) -> str:
+    """Every regular pattern of the whole stream, of any length."""
+    return f"WITH RECURSIVE {_occ(w)}, {_all_levels(_lam(pct))} SELECT pattern, k, reg, cnt FROM regs"
+
+
 # ---- shared plans ----
 
 
@@ -82,7 +101,7 @@ def shown(found: DataFrame, known: ItemDictionary, *more: str) -> DataFrame:
     return known.decode(found.withColumn("k", F.size("pattern").cast("long"))).select("pattern", "k", "reg", "cnt", *more)
 
 
-def mined(w: str, pct: str, k: int, engine: str, base: int = 0, n: int | None = None, **more):
+def mined(w: str, pct: str, k: int | None, engine: str, base: int = 0, n: int | None = None, **more):
     def run(spark: SparkSession, sf: str) -> DataFrame:
         tx, known, whole = encoded(spark, sf, w)
         size = n or whole
@@ -173,6 +192,11 @@ def _(spark, sf):
     return mined("turn", "5", 3, "projected")(spark, sf)
 
 
+# the two above as their names say; these return patterns of any length
+for _name, _w, _pct in (("mine_words_1pct_all", "word", "1"), ("mine_turn_words_all", "turn", "5")):
+    add(_name, mine_whole_sql(_w, _pct))(mined(_w, _pct, None, "projected"))
+
+
 @add("closure_violations", f"WITH RECURSIVE {_occ('type')}, {_levels(6)} SELECT pattern FROM regs WHERE false")
 def _(spark, sf):
     tx, known, n = encoded(spark, sf, "type")
