@@ -2,9 +2,9 @@
 
 Each mask reads some of the words below it and ignores the others, so a window still hits when the
 words that differ fall on ignored places. Hashes of the benchmark's windows are joined with those of
-all windows of the texts, inside the scan; around each hit the aligned words of item and text are
-extended without gaps, a mismatch costing more than a match gains, and what has enough words of which
-enough agree is an overlap.
+all windows of the texts, inside the scan; the aligned words of item and text on the diagonal of a hit
+are compared from end to end, without gaps, and a stretch of enough words of which enough agree, found
+by sums over prefixes, is an overlap. The best stretch of a text and item is reported.
 
 The benchmark is read in blocks of bounded bytes, so what is broadcast has a proven size; a larger
 benchmark is more blocks, each against all texts. Defined cases: A-Z are lower-cased; null or empty
@@ -14,6 +14,8 @@ whole and exactly; shorter items are not searched; repeated items or rows give r
 
 from __future__ import annotations
 
+from fractions import Fraction
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -28,6 +30,8 @@ SPAN, SHORT = 13, 5
 MIN_WORDS, MIN_AGREE = 13, 0.8
 #: Bound on the bytes of benchmark text in one block.
 BLOCK_BYTES = 32 << 20
+#: Hits, and words on their diagonals, that are held at once.
+MOST_HITS = 1 << 20
 
 
 def masked(hashes: np.ndarray, mask: str, salt: int) -> np.ndarray:
@@ -72,58 +76,76 @@ class Index:
         self.bits[(self.keys >> np.uint64(42)).astype(np.int64)] = True
 
     def hits(self, hashes: np.ndarray, room: np.ndarray):
-        """(text word, item word) of every hash that agrees."""
+        """(text words, item words) of the hashes that agree, in bounded arrays."""
         plans = [(m, s, SPAN) for s, m in enumerate(MASKS)] + [("1" * n, 100 + n, n) for n in self.lengths]
         for mask, salt, span in plans:
             h = masked(hashes, mask, salt)
             at = np.flatnonzero(self.bits[(h >> np.uint64(42)).astype(np.int64)] & (room[: len(h)] >= span))
-            if not len(at):
-                continue
             lo, hi = np.searchsorted(self.keys, h[at], "left"), np.searchsorted(self.keys, h[at], "right")
-            for a, x, y in zip(at[hi > lo].tolist(), lo[hi > lo].tolist(), hi[hi > lo].tolist(), strict=True):
-                for k in range(x, y):
-                    yield a, int(self.where[k])
+            turn = np.cumsum(hi - lo) // MOST_HITS
+            for k in np.unique(turn[hi > lo]).tolist():
+                here = (turn == k) & (hi > lo)
+                many = hi[here] - lo[here]
+                yield np.repeat(at[here], many), self.where[np.repeat(lo[here], many) + _ranks(many)]
+
 
+def _ranks(many: np.ndarray) -> np.ndarray:
+    """0 to m - 1 for every m, one after the other."""
+    return np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
 
-def extend(agree: np.ndarray, seed: int, span: int, loss: int = 2, drop: int = 5) -> tuple[int, int]:
-    """The best stretch [a, b) around the seed: a word that differs costs `loss`, and it ends once `drop` below its best."""
-    def way(steps: np.ndarray) -> int:
-        best = score = length = 0
-        for k, same in enumerate(steps.tolist(), 1):
-            score += 1 if same else -loss
-            if score > best:
-                best, length = score, k
-            elif score <= best - drop:
-                break
-        return length
 
-    return seed - way(agree[:seed][::-1]), seed + span + way(agree[seed + span :])
+def stretch(agree: np.ndarray, need: int, share: Fraction) -> tuple[int, int, int, int] | None:
+    """(score, words that agree, start, words) of the best stretch of at least `need` words of which `share` agree, or None.
+
+    The score is that of the words that agree over those that the share asks for; ties go to the longer, then to the later stretch."""
+    score = np.concatenate([[0], np.cumsum(np.where(agree, share.denominator - share.numerator, -share.numerator))])
+    if need < 1 or len(score) <= need:
+        return None
+    least = np.minimum.accumulate(score)
+    lowest = np.maximum.accumulate(np.where(np.diff(least, prepend=least[0] + 1) < 0, np.arange(len(score)), 0))  # first place of the least so far
+    gain = score[need:] - least[: len(score) - need]
+    if gain.max() < 0:
+        return None
+    x, y = max(((int(lowest[k]), int(k) + need) for k in np.flatnonzero(gain == gain.max())), key=lambda s: (s[1] - s[0], s[0]))
+    return int(gain.max()), int(agree[x:y].sum()), x, y - x
 
 
 def overlaps(batch: pa.RecordBatch, text: str, index: Index, min_words: int, min_agree: float):
-    """(row, item position, first word, words, words that agree) for every verified overlap, best per row and item."""
+    """(row, item position, first word, words, words that agree) for every verified overlap, best per row and item.
+
+    Every diagonal with a hit is judged once and over its whole length."""
     hashes, first = common.word_hashes(*common.buffer_of(batch.column(text)))
     count = np.diff(first)
     doc = np.repeat(np.arange(len(count)), count)
     room = count[doc] - (np.arange(len(doc)) - first[doc])
-    best: dict[tuple[int, int], tuple[int, int, int]] = {}
-    done: dict[tuple[int, int, int], tuple[int, int]] = {}
+    share = Fraction(str(min_agree))
+    best: dict[tuple[int, int], tuple[int, int, int, int]] = {}
     for a, b in index.hits(hashes, room):
-        row, item = int(doc[a]), int(index.item[b])
-        diagonal = (row, item, a - b)
-        if diagonal in done and done[diagonal][0] <= a < done[diagonal][1]:
-            continue
-        i0, i1, d0, d1 = int(index.first[item]), int(index.first[item + 1]), int(first[row]), int(first[row + 1])
-        back, ahead = min(a - d0, b - i0), min(d1 - a, i1 - b)
-        agree = hashes[a - back : a + ahead] == index.words[b - back : b + ahead]
-        span = min(SPAN, ahead)
-        x, y = extend(agree, back, span)
-        done[diagonal] = (a - back + x, a - back + y)
-        same = int(agree[x:y].sum())
-        if y - x >= min(min_words, i1 - i0) and same >= min_agree * (y - x):
-            found = (same, a - back + x - d0, y - x)
-            best[row, item] = max(best.get((row, item), found), found)
-    for (row, item), (same, start, n) in sorted(best.items()):
+        row, item, shift = doc[a], index.item[b], a - b
+        order = np.lexsort((shift, item, row))
+        row, item, shift = row[order], item[order], shift[order]
+        new = np.ones(len(row), bool)
+        new[1:] = (np.diff(row) != 0) | (np.diff(item) != 0) | (np.diff(shift) != 0)
+        row, item, shift = row[new], item[new], shift[new]
+        start = np.maximum(first[row], index.first[item] + shift)
+        n = np.minimum(first[row + 1], index.first[item + 1] + shift) - start
+        need = np.minimum(min_words, index.first[item + 1] - index.first[item])
+        turn = np.cumsum(n) // MOST_HITS
+        edge = [0, *(np.flatnonzero(np.diff(turn)) + 1).tolist(), len(row)]
+        for lo, hi in zip(edge, edge[1:], strict=False):
+            many = n[lo:hi]
+            at = np.repeat(start[lo:hi], many) + _ranks(many)
+            agree = hashes[at] == index.words[at - np.repeat(shift[lo:hi], many)]
+            begin = np.cumsum(many) - many
+            # a stretch needs so many words that agree, wherever they are
+            enough = (np.add.reduceat(agree, begin, dtype=np.int64) * share.denominator >= need[lo:hi] * share.numerator) & (many >= need[lo:hi])
+            for k in np.flatnonzero(enough).tolist():
+                found = stretch(agree[begin[k] : begin[k] + many[k]], int(need[lo + k]), share)
+                if found:
+                    r = int(row[lo + k])
+                    found = (*found[:2], int(start[lo + k] - first[r]) + found[2], found[3])
+                    best[r, int(item[lo + k])] = max(best.get((r, int(item[lo + k])), found), found)
+    for (row, item), (_, same, start, n) in sorted(best.items()):
         yield row, item, start, n, same
 
 
