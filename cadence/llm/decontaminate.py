@@ -1,19 +1,22 @@
 """Benchmark decontamination with spaced seeds.
 
-Each mask reads some of the words below it and ignores the others, so a window still hits when the
-words that differ fall on ignored places. Hashes of the benchmark's windows are joined with those of
+Each mask reads some of the words below it (1) and ignores the others (0), so a window still hits when the
+words that differ fall on ignored places; the masks follow from the rule, so that no stretch that meets it
+is without a hit. Hashes of the benchmark's windows are joined with those of
 all windows of the texts, inside the scan; the aligned words of item and text on the diagonal of a hit
 are compared from end to end, without gaps, and a stretch of enough words of which enough agree, found
 by sums over prefixes, is an overlap. The best stretch of a text and item is reported.
 
 The benchmark is read in blocks of bounded bytes, so what is broadcast has a proven size; a larger
 benchmark is more blocks, each against all texts. Defined cases: A-Z are lower-cased; null or empty
-texts and items match nothing; an item shorter than a mask but of at least SHORT words is searched
-whole and exactly; shorter items are not searched; repeated items or rows give repeated results.
+texts and items match nothing; an item of fewer than min_words but at least SHORT words is searched whole,
+by the same share of words that agree; shorter items are not searched; repeated items or rows give repeated results.
 """
 
 from __future__ import annotations
 
+import itertools
+import math
 from fractions import Fraction
 
 import numpy as np
@@ -24,9 +27,8 @@ from pyspark.sql import types as T
 
 from . import common
 
-#: Fixed values. Masks of one span; 1 reads the word, 0 ignores it.
-MASKS = ("1101100101011", "1110010011101", "1011011100011", "1111111100000")
-SPAN, SHORT = 13, 5
+#: Fixed values. Shorter items are not searched.
+SHORT = 5
 MIN_WORDS, MIN_AGREE = 13, 0.8
 #: Bound on the bytes of benchmark text in one block.
 BLOCK_BYTES = 32 << 20
@@ -47,29 +49,58 @@ def masked(hashes: np.ndarray, mask: str, salt: int) -> np.ndarray:
     return common.mix(out)
 
 
+def seeds(min_words: int, min_agree: float) -> tuple[str, ...]:
+    """Masks of which one fits between the words that differ in every stretch of at least min_words with min_agree equal.
+
+    A stretch of twice min_words has a half that qualifies, so lengths below that suffice. There, d words that differ leave
+    d + 1 runs of equal words, the longest of at least (n - d) / (d + 1). Where that is `run` only if all runs are alike, two
+    such runs with one word between make the mask, and run + 1 words the one for all else."""
+    share = Fraction(str(min_agree))
+    sizes = [(n, n - math.ceil(share * n)) for n in range(max(1, min_words), 2 * max(1, min_words))]
+    run = min(-(-(n - d) // (d + 1)) for n, d in sizes)
+    if run == 0:
+        raise ValueError(f"{min_words} words with {min_agree} equal may have no word in common")
+    tight = [(n, d) for n, d in sizes if -(-(n - d) // (d + 1)) == run]
+    if all(d and n - d == run * (d + 1) for n, d in tight):
+        return "1" * (run + 1), "1" * run + "0" + "1" * run
+    return ("1" * run,)
+
+
+def whole_seeds(n: int, min_agree: float) -> tuple[str, ...]:
+    """Masks of n words for items of that length: of d + 3 blocks, d are ignored, in every choice, where d words may differ."""
+    d = n - math.ceil(Fraction(str(min_agree)) * n)
+    cuts = [k * n // min(n, d + 3) for k in range(min(n, d + 3) + 1)]
+    blocks = list(zip(cuts, cuts[1:], strict=False))
+    return tuple("".join(("0" if k in gone else "1") * (y - x) for k, (x, y) in enumerate(blocks)) for gone in itertools.combinations(range(len(blocks)), d))
+
+
 class Index:
     """Windows of one block of items."""
 
-    def __init__(self, items: list[tuple]):
+    def __init__(self, items: list[tuple], min_words: int = MIN_WORDS, min_agree: float = MIN_AGREE):
         raw = pa.array([t or "" for _, t in items], pa.large_string())
         self.ids = [i for i, _ in items]
         self.words, self.first = common.word_hashes(*common.buffer_of(raw))
         count = np.diff(self.first)
-        keys, where = [], []
         item = np.repeat(np.arange(len(items)), count)
         room = count[item] - (np.arange(len(item)) - self.first[item])
-        for salt, mask in enumerate(MASKS):
-            h = masked(self.words, mask, salt)
-            inside = np.flatnonzero(room[: len(h)] >= SPAN)
-            keys.append(h[inside])
-            where.append(inside)
-        self.lengths = sorted({int(c) for c in count if SHORT <= c < SPAN})
-        for n in self.lengths:
-            h = masked(self.words, "1" * n, 100 + n)
-            whole = self.first[:-1][count == n]
-            keys.append(h[whole])
-            where.append(whole)
-        keys, where = np.concatenate(keys or [np.zeros(0, np.uint64)]), np.concatenate(where or [np.zeros(0, np.int64)])
+        keys, where, self.masks = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], []
+
+        def read(mask: str, allowed: np.ndarray) -> None:
+            h = masked(self.words, mask, len(self.masks))
+            at = np.flatnonzero(allowed[: len(h)] & (room[: len(h)] >= len(mask)))
+            keys.append(h[at])
+            where.append(at)
+            self.masks.append(mask)
+
+        long = count[item] >= min_words
+        if long.any():
+            for mask in seeds(min_words, min_agree):
+                read(mask, long)
+        for n in sorted({int(c) for c in count if SHORT <= c < min_words}):
+            for mask in whole_seeds(n, min_agree):
+                read(mask, (count[item] == n) & (room == n))
+        keys, where = np.concatenate(keys), np.concatenate(where)
         order = np.argsort(keys, kind="stable")
         self.keys, self.where, self.item = keys[order], where[order], item
         self.bits = np.zeros(1 << 22, bool)
@@ -77,10 +108,9 @@ class Index:
 
     def hits(self, hashes: np.ndarray, room: np.ndarray):
         """(text words, item words) of the hashes that agree, in bounded arrays."""
-        plans = [(m, s, SPAN) for s, m in enumerate(MASKS)] + [("1" * n, 100 + n, n) for n in self.lengths]
-        for mask, salt, span in plans:
+        for salt, mask in enumerate(self.masks):
             h = masked(hashes, mask, salt)
-            at = np.flatnonzero(self.bits[(h >> np.uint64(42)).astype(np.int64)] & (room[: len(h)] >= span))
+            at = np.flatnonzero(self.bits[(h >> np.uint64(42)).astype(np.int64)] & (room[: len(h)] >= len(mask)))
             lo, hi = np.searchsorted(self.keys, h[at], "left"), np.searchsorted(self.keys, h[at], "right")
             turn = np.cumsum(hi - lo) // MOST_HITS
             for k in np.unique(turn[hi > lo]).tolist():
@@ -172,7 +202,7 @@ def hits(df: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col:
         shared = spark.sparkContext.broadcast(items)
 
         def run(batches, shared=shared):
-            index = Index(shared.value)
+            index = Index(shared.value, min_words, min_agree)
             for batch in batches:
                 for part in common.slices(batch, text_col):
                     found = list(overlaps(part, text_col, index, min_words, min_agree))
@@ -189,7 +219,7 @@ def clean(df: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col:
         shared = df.sparkSession.sparkContext.broadcast(items)
 
         def run(batches, shared=shared):
-            index = Index(shared.value)
+            index = Index(shared.value, min_words, min_agree)
             for batch in batches:
                 for part in common.slices(batch, text_col):
                     keep = np.ones(part.num_rows, bool)
