@@ -305,6 +305,13 @@ def _(spark, sf):
     return found.groupBy("win_id", F.size("pattern").cast("long").alias("k")).agg(F.count("*").alias("patterns"))
 
 
+@add("slide_every_window_type", _many("type", 1000, 500, "5", 6))
+def _(spark, sf):
+    tx, _, _ = encoded(spark, sf, "type")
+    found = evolve.replay(tx, WindowSpec(1000, 500), Threshold(pct="5"))
+    return found.groupBy("win_id", F.size("pattern").cast("long").alias("k")).agg(F.count("*").alias("patterns"))
+
+
 for _name, _all in (("two_scan_windows_type", baseline.all_windows), ("rebuild_windows_type", baseline.rebuild_all_windows)):
 
     @add(_name, _many("type", 5000, 5000, "1", 6))

@@ -33,3 +33,24 @@ def test_words_of_any_number(spark, tmp_path, name, table, ids, n, lam):
     assert max(map(len, want)) > 3
     assert {tuple(r[0].split("|")): r[2] for r in got} == want and len(got) == len(want)
     assert by_sql(tmp_path, name, columns) == got
+
+
+def baskets(spark, folder, tx, item):
+    """lineitem and part whose baskets are tx."""
+    items = sorted({i for basket in tx.values() for i in basket})
+    spark.createDataFrame([(t, items.index(i)) for t, basket in tx.items() for i in basket], "l_orderkey long, l_partkey long").write.parquet(str(folder / "lineitem.parquet"))
+    spark.createDataFrame(list(enumerate(items)), f"p_partkey long, {item} string").write.parquet(str(folder / "part.parquet"))
+
+
+def test_slide_mines_every_window(spark, tmp_path):
+    rnd = random.Random(23)
+    tx = {t: ["a", *(i for i in "bcd" if rnd.random() < 0.4)] for t in range(1, 3101)}
+    baskets(spark, tmp_path, tx, "p_type")
+    columns, got = rows_of(spark, tmp_path, "slide_every_window_type")
+    want = {}
+    for win in range(1, 6):
+        for pattern in brute(tx, (win - 1) * 500, 1000, 50):
+            want[win, len(pattern)] = want.get((win, len(pattern)), 0) + 1
+    assert {w for w, _ in want} == {1, 2, 3, 4, 5}
+    assert got == sorted((*key, n) for key, n in want.items())
+    assert by_sql(tmp_path, "slide_every_window_type", columns) == got
