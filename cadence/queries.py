@@ -540,6 +540,23 @@ for _w, _pct in (("user", "20"), ("brand", "5"), ("date", "0.5")):
         return out
 
 
+# the sweep above stops at pairs; this one counts patterns of any length
+for _w, _pct in (("user", "20"), ("brand", "5"), ("date", "0.5")):
+
+    @add(f"sweep_window_{_w}_all", " UNION ALL ".join(
+        f"SELECT CAST({z} AS BIGINT) AS size_pct, k, count(*) AS patterns FROM (WITH RECURSIVE {_occ(_w, 0, f'((SELECT max(tid) FROM whole) * {z} // 100)')}, {_all_levels(f'greatest({_lam(_pct)}, 1)')} SELECT k FROM regs) GROUP BY k"
+        for z in workloads.WINDOW_SWEEP[_w]))
+    def _sweep_all(spark, sf, w=_w, pct=_pct, sizes=workloads.WINDOW_SWEEP[_w]):
+        tx, _, whole = encoded(spark, sf, w)
+        out = None
+        for z in sizes:
+            n = whole * z // 100
+            found = mine.projected(paths.window_of(tx, 0, n), max(1, Threshold(pct=pct).resolve(n)), 0, n)
+            rows = found.groupBy(F.size("pattern").cast("long").alias("k")).agg(F.count("*").alias("patterns")).select(F.lit(z).cast("long").alias("size_pct"), "k", "patterns")
+            out = rows if out is None else out.unionByName(rows)
+        return out
+
+
 # ---- the worked example ----
 
 EXAMPLE = {1: "acef", 2: "bcf", 3: "bcf", 4: "cde", 5: "abce", 6: "cde", 7: "acd", 8: "cdef", 9: "de"}

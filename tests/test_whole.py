@@ -54,3 +54,18 @@ def test_slide_mines_every_window(spark, tmp_path):
     assert {w for w, _ in want} == {1, 2, 3, 4, 5}
     assert got == sorted((*key, n) for key, n in want.items())
     assert by_sql(tmp_path, "slide_every_window_type", columns) == got
+
+
+def test_sweep_counts_patterns_of_any_length(spark, tmp_path):
+    rnd = random.Random(31)
+    tx = {t: ["a", *(i for i in "bcde" if rnd.random() < 0.9)] for t in range(1, 201)}
+    baskets(spark, tmp_path, tx, "p_brand")
+    columns, got = rows_of(spark, tmp_path, "sweep_window_brand_all")
+    want = {}
+    for size in (20, 40, 60, 80):
+        n = 200 * size // 100
+        for pattern in brute(tx, 0, n, n * 5 // 100):
+            want[size, len(pattern)] = want.get((size, len(pattern)), 0) + 1
+    assert max(k for _, k in want) > 2
+    assert got == sorted((*key, n) for key, n in want.items())
+    assert by_sql(tmp_path, "sweep_window_brand_all", columns) == got
