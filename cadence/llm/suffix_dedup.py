@@ -1,9 +1,9 @@
 """Suffix-array dedup: removes the later copies of long passages and keeps the first.
 
 A byte goes if it lies in a string of `span` bytes that also starts in a document of smaller id. In
-suffix order such a string stands in a run of suffixes that share their first `span` bytes, and its
-previous or next smaller position in that run (the longest previous factor, cut at `span`) says
-whether a smaller document has it.
+suffix order such a string stands in a run of suffixes that share their first `span` bytes, and the
+least document of that run says whether a smaller document has it. The longest previous factor would
+say no more at `span`, so the query builds none; `suffix_array` and `lpf` are there for tests.
 
 No machine can hold the suffixes of all texts, so the suffix array is cut into shards that no match
 crosses: every string of `span` bytes contains an anchor, the 16 bytes of least hash in it, so two
@@ -13,8 +13,8 @@ equal strings have the same anchor at the same place. Three steps:
    over the anchor can reach. Anchors found once are done. Where the reach equals that of a smaller
    document, all of it goes, without its bytes having moved.
 2. What is left are edges of copies: anchors of several documents in unequal surroundings. Only for
-   these are the bytes in reach sent, and each shard puts their suffixes in order and asks for the
-   previous and next smaller document.
+   these are the bytes in reach sent, and each shard ranks their strings of `span` bytes and asks for the
+   least document of equal ranks.
 3. Both kinds of spans meet the text again by document.
 
 Defined cases: null or short texts lose nothing; ids that are equal do not count as smaller, so
@@ -242,7 +242,7 @@ def earlier_strings(group: np.ndarray, context: np.ndarray, left: np.ndarray, ri
     """For each record, and each start in its context (span - GRAM + 1 of them): does a smaller document have this string?
 
     context: bytes, the anchor at column span - GRAM. Suffixes are ranked by doubling (8, 16, 32, span bytes), and a
-    suffix has an earlier match if the run that shares span bytes holds a previous or next smaller document."""
+    suffix has an earlier match if the least document of the run that shares span bytes is smaller."""
     n, back = len(group), span - GRAM
     starts = back + 1
     flat = np.zeros((n, back + span + 8), _U)
