@@ -2,32 +2,38 @@
 
 Two documents link if their sets of five-word shingles have a Jaccard similarity of at least 3/4. For
 sets whose sizes lie in one window, that bounds the number k of shingles in which they differ. The
-shingle domain is cut by hash into k + 1 + spare parts; the sets then agree on at least 1 + spare
-whole parts, and each part's content, hashed, is a signature (the subsets of parts that are enumerated
-are those of one part, which needs the fewest signatures). A part says little if it is empty or holds
-only shingles that very many documents have; such parts are not sent, and as long as a document has at
-most `spare` of them no link of it is lost. A document with more is paired with others of its kind by
-the rarest quarter of its shingles (a prefix in an order by count), which sets that similar share too.
-
-Links are verified on whole texts in three turns: each document against the least that it shares a
-signature with, then (if many are left) one pair for each two components that meet in a signature, then
-all members of a signature that are still in different components. So every pair that shares a signature is either
-verified or already connected, and a group of near copies is not expanded into all its pairs. Equal
-sets are one node. Before texts are moved, pairs go whose sizes or whose counts of shingles in 128 cells
-prove that they differ too much. Sets of documents that share many signatures are told apart by their content and
-kept once, and they move packed.
-
-Which shingles count as frequent only moves work between the two kinds of signatures, never results.
+shingle domain is cut by hash on two levels: n1 parts, each of INNER smaller ones. With
+n1 = ceil((k + 1) / (WRONG + 1)) + spare, at least 1 + spare parts of two linked sets hold no more than
+WRONG differences, so in each of these INNER - WRONG smaller parts agree: every subset of so many is
+enumerated, and the hash of its content is a signature that the two sets share.
+
+Signatures meet in shards. One that few sets have makes its pairs at once. One that more than FREQUENT_FROM
+different sets have makes none there: it only counts against the spare parts of its sets, as do parts that are
+empty. As long as a set has no more of these than `spare`, each of its links shows in a signature that few
+have. What is left are weak sets, mostly made of passages that many documents share; pairs of two weak sets
+come from the finest partition of all, of single shingles, enumerated from the rarest on as far as the sizes of
+the two sets ask for: two sets with an overlap of o agree on one of the first n - o + 1 shingles of each, and o
+follows from the sizes. Counts are exact and are taken over all weak sets.
+
+Sets are verified on whole texts in turns: the pairs of shared signatures, and each weak set against the one that
+leads most of its shingles; again so, as long as that links sets and many are still apart; then all weak sets
+that meet in a shingle and are not connected yet. So a group of near copies is not expanded into all its pairs. Equal sets are one node. Before texts are moved, pairs go whose sizes or whose counts of
+shingles in 128 cells prove that they differ too much.
+
+No task holds a hot signature: a slice of texts sends at most FREQUENT_IN_SLICE of its sets to the shard of a signature, names
+the others as sets of a frequent signature at once, and a shard keeps no more than that in memory.
 
 Defined cases: A-Z are lower-cased; fewer than five words: the sequence is the one shingle; null,
 empty and blank texts have no shingles, no link and their own id as component; ids that are null or
 repeat are told apart by a hash of id and text, a component of null ids only is null; repeated rows
-give repeated results; extra columns are ignored.
+give repeated results; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
+import itertools
 import math
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -41,222 +47,301 @@ from .suffix_dedup import _planes, _unplane
 _U = np.uint64
 #: Windows of set sizes begin at powers of STEP; a window reaches STEP * 4/3 times its begin.
 STEP = 1.3
-#: At most so many frequent shingles are told to all executors (16 bytes each), the most frequent first.
-FREQUENT, FREQUENT_FROM, FREQUENT_IN_SLICE = 300_000, 48, 3
+#: Smaller parts of a part, and how many of them may differ.
+INNER, WRONG = 3, 1
+#: Spare parts, as a share of those that the differences ask for.
+SPARE = 0.3
+#: A signature of more sets than this is frequent; so many sets of a slice send one signature to its shard.
+FREQUENT_FROM, FREQUENT_IN_SLICE = 12, 13
 SHARD_BYTES = 12 << 20
+HELD = 6 << 20  # signatures that a shard holds before it lets go of frequent ones
 CELL_BITS = 7
 CELLS = 1 << CELL_BITS
 EACH = 400  # members of one verification group
-FEW = 4  # pairs for each document that the last turn may make at once
+FEW = 0.25  # pairs for each row that the last turn may make for certain
+TRIED = 4  # leaders that a weak set is held against in one turn
+CLASS = 1.07  # sizes of weak sets are dealt with by class, each this much larger
+#: Bits of the map of wanted documents that goes to all executors, at most 4 MB as words of 64 bits with their number.
+WANTED_BITS = 1 << 24
 
 
-def window_of(j: int) -> tuple[int, int, int, int]:
-    """(least size, largest size, parts, spare) of window j: pairs whose smaller set begins in it."""
+class Scheme(NamedTuple):
+    """The signatures of one window of sizes."""
+
+    low: int
+    high: int
+    parts: int
+    inner: int
+    wrong: int
+    spare: int
+
+
+def scheme_of(j: int) -> Scheme | None:
+    """Window j: pairs whose smaller set begins in it; None if no size does."""
     lo = STEP**j
     low, high = math.ceil(lo), math.floor(lo * STEP * 4 / 3)
-    smaller = max(low, math.ceil(lo * STEP) - 1)
+    smaller = math.ceil(lo * STEP) - 1
+    if smaller < low:
+        return None
     k = (smaller + high) // 7
-    parts = k + 1
-    while True:
-        p = math.exp(-low / parts)
-        spare = math.ceil(parts * p + 3 * math.sqrt(parts * p * (1 - p)))
-        if parts >= k + 1 + spare or parts > 4 * (k + 2):
-            return low, high, parts, parts - k - 1
-        parts += 1
+    inner, wrong = (INNER, WRONG) if k > 2 * WRONG else (1, 0)
+    need = -(-(k + 1) // (wrong + 1))
+    spare = math.ceil(SPARE * need) if k else 0
+    return Scheme(low, high, need + spare, inner, wrong, spare)
 
 
-def windows(largest: int) -> list[tuple[int, int, int, int]]:
+def schemes(largest: int) -> list[tuple[int, Scheme]]:
     out, j = [], 0
     while STEP**j <= largest:
-        out.append(window_of(j))
+        if found := scheme_of(j):
+            out.append((j, found))
         j += 1
     return out
 
 
-class Frequent:
-    """Counts of frequent shingles."""
-
-    def __init__(self, hashes: np.ndarray, counts: np.ndarray):
-        order = np.argsort(hashes)
-        self.hashes, self.counts = hashes[order], counts[order]
-        self.bits = np.zeros(1 << 22, bool)
-        self.bits[(self.hashes >> _U(42)).astype(np.int64)] = True
+def windows(largest: int) -> list[tuple[int, int, int, int]]:
+    """(least size, largest size, differences that spoil all parts, spare parts) of every window."""
+    return [(s.low, s.high, s.parts * (s.wrong + 1), s.spare) for _, s in schemes(largest)]
 
-    def count(self, h: np.ndarray) -> np.ndarray:
-        out = np.zeros(len(h), np.int64)
-        if len(self.hashes):
-            at = np.flatnonzero(self.bits[(h >> _U(42)).astype(np.int64)])
-            slot = np.minimum(np.searchsorted(self.hashes, h[at]), len(self.hashes) - 1)
-            hit = self.hashes[slot] == h[at]
-            out[at[hit]] = self.counts[slot[hit]]
-        return out
 
+def signatures(h: np.ndarray, edge: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(signature, document, window) and, for each document and window, the spare parts less those without content (99: not in it).
 
-def signatures(h: np.ndarray, edge: np.ndarray, frequent: Frequent) -> tuple[np.ndarray, np.ndarray]:
-    """(signature, document) of all documents; h: sorted distinct shingles of document d in edge[d] : edge[d + 1]."""
+    h: sorted distinct shingles of document d in edge[d] : edge[d + 1]."""
     size = np.diff(edge)
     n_docs = len(size)
     doc = np.repeat(np.arange(n_docs), size)
-    count = frequent.count(h)
-    rare = count == 0
-    mixed = common.mix(h)
-    high = h >> _U(32)
-    sigs, docs = [], []
-    weak = np.zeros(n_docs, bool)
-    for j, (lo, hi, parts, spare) in enumerate(windows(int(size.max()) if n_docs else 0)):
-        member = (size >= lo) & (size <= hi)
+    mixed, high = common.mix(h), h >> _U(32)
+    all_of = schemes(int(size.max()) if n_docs else 0)
+    slack = np.full((n_docs, len(all_of)), 99, np.int64)
+    sigs, docs, wins = [np.zeros(0, _U)], [np.zeros(0, np.int64)], [np.zeros(0, np.uint8)]
+    for at, (j, s) in enumerate(all_of):
+        member = (size >= s.low) & (size <= s.high)
         if not member.any():
             continue
+        mine = np.flatnonzero(member)
         base = np.cumsum(member) - 1
         take = np.flatnonzero(member[doc])
-        slot = base[doc[take]] * parts + ((high[take] * _U(parts)) >> _U(32)).astype(np.int64)
-        cells = int(member.sum()) * parts
-        content = np.zeros(cells, _U)
+        cells = s.parts * s.inner
+        slot = base[doc[take]] * cells + ((high[take] * _U(cells)) >> _U(32)).astype(np.int64)
+        shape = (len(mine), s.parts, s.inner)
+        content = np.zeros(len(mine) * cells, _U)
         np.add.at(content, slot, mixed[take])
-        strong = np.bincount(slot[rare[take]], minlength=cells) > 0
-        weak[np.flatnonzero(member)[(~strong).reshape(-1, parts).sum(1) > spare]] = True
-        at = np.flatnonzero(strong)
-        salt = common.mix((at % parts).astype(_U) + _U((j + 1) << 32))
-        sigs.append(common.mix(content[at] ^ salt))
-        docs.append(np.flatnonzero(member)[at // parts])
-    if weak.any():
-        take = np.flatnonzero(weak[doc])
-        by = take[np.lexsort((h[take], count[take], doc[take]))]
-        rank = np.arange(len(by)) - np.searchsorted(doc[by], doc[by])
-        n = size[doc[by]]
-        prefix = by[rank <= n - (3 * n + 3) // 4]
-        sigs.append(common.mix(mixed[prefix] + _U(0xABCDEF)))
-        docs.append(doc[prefix])
-    if not sigs:
-        return np.zeros(0, _U), np.zeros(0, np.int64)
-    return np.concatenate(sigs), np.concatenate(docs)
+        filled = np.bincount(slot, minlength=len(content)).reshape(shape) > 0
+        content = content.reshape(shape)
+        bare = np.zeros(shape[:2], bool)
+        for name, subset in enumerate(itertools.combinations(range(s.inner), s.inner - s.wrong)):
+            some = filled[:, :, subset].any(2)
+            bare |= ~some
+            row, part = np.nonzero(some)
+            salt = common.mix(((part * 64 + name) | (j + 1) << 40).astype(_U))
+            sigs.append(common.mix(content[:, :, subset].sum(2)[row, part] ^ salt))
+            docs.append(mine[row])
+            wins.append(np.full(len(row), j, np.uint8))
+        slack[mine, at] = s.spare - bare.sum(1)
+    return np.concatenate(sigs), np.concatenate(docs), np.concatenate(wins), slack
 
 
 def _sets(part: pa.RecordBatch, column: int) -> tuple[np.ndarray, np.ndarray]:
     return common.distinct_by_doc(*common.shingle_hashes(*common.word_hashes(*common.buffer_of(part.column(column)))), part.num_rows)
 
 
-def _described(batches):
-    """(uid, id, n, key, frequent) of (uid, id, text): size and hash of each set; shingles of several documents of a slice."""
-    hot_type = pa.list_(pa.struct([("h", pa.int64()), ("c", pa.int64())]))
+# ---- signatures to shards ----
+
+_PAIR, _FREQUENT, _FACT = 1, 2, 0
+_SENT = "shard int, blob binary, uid long, id long, n long, key long, cells binary, slack array<int>"
+_MET = "kind int, a long, b long, win int, uid long, id long, n long, cells binary, slack array<int>"
+
+
+def _blob(kind: int, name: np.ndarray, win: np.ndarray, key: np.ndarray) -> bytes:
+    """Signatures of one shard, or (kind _FREQUENT) of any, by key."""
+    width = np.uint32 if kind == _PAIR else np.int64
+    delta = np.diff(key, prepend=np.int64(0))
+    return bytes([kind]) + len(name).to_bytes(4, "little") + np.ascontiguousarray(name.astype(width)).tobytes() + win.tobytes() + _planes(np.ascontiguousarray(delta))
+
+
+def _unblob(blob: memoryview) -> tuple[int, np.ndarray, np.ndarray, np.ndarray]:
+    kind, n = blob[0], int.from_bytes(blob[1:5], "little")
+    width = 4 if kind == _PAIR else 8
+    name = np.frombuffer(blob[5 : 5 + width * n], np.uint32 if width == 4 else np.int64).astype(np.int64)
+    at = 5 + width * n
+    return kind, name, np.frombuffer(blob[at : at + n], np.uint8), np.cumsum(_unplane(blob[at + n :], n, np.int64))
+
+
+def _batch(names: str, rows: int, /, **columns) -> pa.RecordBatch:
+    """A batch of the schema `names`, nulls in the columns that are not given."""
+    kinds = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary(), "array<int>": pa.list_(pa.int32())}
+    fields = [f.rsplit(" ", 1) for f in names.split(", ")]
+    return pa.RecordBatch.from_arrays([columns[c].cast(kinds[k]) if c in columns else pa.nulls(rows, kinds[k]) for c, k in fields], names=[c for c, _ in fields])
+
+
+def _send(batches, shards: int, most: int):
+    """Facts, and signatures packed by shard, of (uid, id, text)."""
     for batch in batches:
-        for part in common.slices(batch, batch.schema.names[2]):
+        for part in common.slices(batch, batch.schema.names[2], 4 << 20):
             h, edge = _sets(part, 2)
             size = np.diff(edge)
             total = np.concatenate([np.zeros(1, _U), np.cumsum(common.mix(h ^ _U(0x5EED)))])
             key = common.mix(total[edge[1:]] - total[edge[:-1]] + size.astype(_U)).view(np.int64)
-            value, count = np.unique(h, return_counts=True)
-            often = count >= FREQUENT_IN_SLICE
-            hot = [{"h": int(a), "c": int(b)} for a, b in zip(value[often].view(np.int64), count[often], strict=True)]
             cells = np.bincount(np.repeat(np.arange(len(size)), size) * CELLS + (h >> _U(64 - CELL_BITS)).astype(np.int64), minlength=len(size) * CELLS)
             cells = np.minimum(cells, 255).astype(np.uint8).reshape(-1, CELLS)
-            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(size), pa.array(key), pa.array([hot] + [None] * (part.num_rows - 1), hot_type), pa.array([c.tobytes() for c in cells], pa.binary())], names=["uid", "id", "n", "key", "hot", "cells"])
-
-
-def _send(batches, shards: int, frequent):
-    """(shard, packed (signature, uid)) of (uid, text)."""
-    table = Frequent(*frequent.value)
-    for batch in batches:
-        for part in common.slices(batch, batch.schema.names[1]):
+            # sets of the same content in this slice send once
+            _, first = np.unique(key, return_index=True)
+            first = np.sort(first[size[first] > 0])
+            n = size[first]
+            take = np.repeat(edge[first] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+            sig, doc, win, slack = signatures(h[take], np.concatenate([[0], np.cumsum(n)]))
+            left = np.full((part.num_rows, slack.shape[1]), 99, np.int32)
+            left[first] = slack
+            wide = np.arange(part.num_rows + 1, dtype=np.int32) * left.shape[1]
             uid = part.column(0).to_numpy(zero_copy_only=False)
-            sig, doc = signatures(*_sets(part, 1), table)
+            yield _batch(_SENT, part.num_rows, shard=pa.array((common.mix(uid.astype(_U)) % _U(shards)).astype(np.int32)), uid=part.column(0), id=part.column(1), n=pa.array(size), key=pa.array(key),
+                         cells=pa.array([c.tobytes() for c in cells], pa.binary()), slack=pa.ListArray.from_arrays(pa.array(wide), pa.array(left.ravel())))
             if not len(sig):
                 continue
             shard = (((sig >> _U(32)) * _U(shards)) >> _U(32)).astype(np.int64)
-            owner = uid[doc]
-            by = np.lexsort((owner, shard))
-            sig, owner, shard = sig[by], owner[by], shard[by]
-            begin = np.flatnonzero(np.diff(shard, prepend=-1))
-            blobs = []
-            for a, b in zip(begin.tolist(), [*begin[1:].tolist(), len(sig)], strict=True):
-                s = sig[a:b]
-                delta = np.diff(owner[a:b], prepend=np.int64(0))
-                blobs.append((b - a).to_bytes(4, "little") + s.astype(np.uint32).tobytes() + (s >> _U(32)).astype(np.uint8).tobytes() + _planes(np.ascontiguousarray(delta)))
-            yield pa.RecordBatch.from_arrays([pa.array(shard[begin].astype(np.int32)), pa.array(blobs, pa.binary())], names=["shard", "blob"])
-
-
-def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
-    n = int.from_bytes(blob[:4], "little")
-    view = memoryview(blob)
-    low = np.frombuffer(view[4 : 4 + 4 * n], np.uint32).astype(_U)
-    top = np.frombuffer(view[4 + 4 * n : 4 + 5 * n], np.uint8).astype(_U)
-    return low | (top << _U(32)), np.cumsum(_unplane(view[4 + 5 * n :], n, np.int64))
-
-
-def _gathered(batches, unpack) -> dict[int, list]:
+            name = (shard << 32) | (sig & _U(0xFFFFFFFF)).astype(np.int64)
+            owner = key[first][doc]
+            by = np.argsort(name, kind="stable")
+            begin = np.flatnonzero(np.append(True, name[by][1:] != name[by][:-1]))
+            rank = np.arange(len(by)) - np.repeat(begin, np.diff(np.append(begin, len(by))))
+            over = np.zeros(len(name), bool)
+            over[by] = rank >= most
+            if over.any():  # known to be frequent: these need not meet the others
+                at = np.flatnonzero(over)
+                at = at[np.argsort(owner[at], kind="stable")]
+                yield _batch(_SENT, 1, shard=pa.array([int(owner[at[0]] % shards)]), blob=pa.array([_blob(_FREQUENT, name[at], win[at], owner[at])]))
+            at = np.flatnonzero(~over)
+            at = at[np.lexsort((owner[at], shard[at]))]
+            begin = np.flatnonzero(np.diff(shard[at], prepend=-1))
+            blobs = [_blob(_PAIR, sig[at[x:y]] & _U(0xFFFFFFFF), win[at[x:y]], owner[at[x:y]]) for x, y in zip(begin.tolist(), [*begin[1:].tolist(), len(at)], strict=True)]
+            yield _batch(_SENT, len(begin), shard=pa.array(shard[at[begin]].astype(np.int32)), blob=pa.array(blobs, pa.binary()))
+
+
+def _distinct(name: np.ndarray, win: np.ndarray, key: np.ndarray):
+    """Sorted by name and key, each once, with the size of every run of a name."""
+    by = np.lexsort((key, name))
+    name, win, key = name[by], win[by], key[by]
+    keep = np.append(True, (name[1:] != name[:-1]) | (key[1:] != key[:-1])) if len(name) else np.zeros(0, bool)
+    name, win, key = name[keep], win[keep], key[keep]
+    begin = np.flatnonzero(np.append(True, name[1:] != name[:-1])) if len(name) else np.zeros(0, np.int64)
+    return name, win, key, begin, np.diff(np.append(begin, len(name)))
+
+
+def _meet(batches, few: int):
+    """Facts as they came; (a, b) of sets that share a signature which few have; (signature, set) where many have it."""
     held: dict[int, list] = {}
+    many: dict[int, int] = {}
+
+    def frequent(name, key, win):
+        for x in range(0, len(name), 100_000):
+            y = slice(x, x + 100_000)
+            yield _batch(_MET, len(name[y]), kind=pa.array(np.full(len(name[y]), _FREQUENT)), a=pa.array(name[y]), b=pa.array(key[y]), win=pa.array(win[y].astype(np.int32)))
+
+    def let_go(shard):
+        """Of a frequent signature only so many sets stay as show that it is."""
+        name, win, key, begin, n = _distinct(*(np.concatenate(x) for x in zip(*held[shard], strict=True)))
+        stay = np.arange(len(name)) - np.repeat(begin, n) <= few
+        held[shard] = [(name[stay], win[stay], key[stay])]
+        many[shard] = int(stay.sum())
+        yield from frequent((np.int64(shard) << np.int64(32)) | name[~stay], key[~stay], win[~stay])
+
     for batch in batches:
+        is_fact = np.asarray(batch.column(2).is_valid())
+        if is_fact.any():
+            facts = batch.filter(pa.array(is_fact))
+            yield _batch(_MET, facts.num_rows, kind=pa.array(np.full(facts.num_rows, _FACT)), a=facts.column(5), uid=facts.column(2), id=facts.column(3), n=facts.column(4), cells=facts.column(6), slack=facts.column(7))
         for shard, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-            held.setdefault(shard, []).append(unpack(blob.as_buffer().to_pybytes()))
-    return held
+            if not blob.is_valid:
+                continue
+            kind, name, win, key = _unblob(memoryview(blob.as_buffer()))
+            if kind == _FREQUENT:
+                yield from frequent(name, key, win)
+                continue
+            held.setdefault(shard, []).append((name, win, key))
+            many[shard] = many.get(shard, 0) + len(name)
+            if many[shard] > HELD and len(held[shard]) > 1:
+                before = many[shard]
+                yield from let_go(shard)
+                if many[shard] > before // 2:  # mostly signatures that few have: the shard is what it is
+                    many[shard] = many[shard] // 2
+    for shard in list(held):
+        name, win, key, begin, n = _distinct(*(np.concatenate(x) for x in zip(*held.pop(shard), strict=True)))
+        pairs = [np.zeros((0, 2), np.int64)]
+        for size in np.unique(n[(n > 1) & (n <= few)]).tolist():
+            member = key[begin[n == size][:, None] + np.arange(size)]
+            x, y = np.triu_indices(size, 1)
+            pairs.append(np.unique(np.stack([member[:, x].ravel(), member[:, y].ravel()], 1), axis=0))
+        pairs = np.unique(np.concatenate(pairs), axis=0)
+        for x in range(0, len(pairs), 100_000):
+            y = pairs[x : x + 100_000]
+            yield _batch(_MET, len(y), kind=pa.array(np.full(len(y), _PAIR)), a=pa.array(np.ascontiguousarray(y[:, 0])), b=pa.array(np.ascontiguousarray(y[:, 1])))
+        hot = np.repeat(n > few, n)
+        yield from frequent((np.int64(shard) << np.int64(32)) | name[hot], key[hot], win[hot])
 
 
-def _meet(batches, shards: int):
-    """(shard, packed sets) of the sets of documents that share a signature, each once here, dealt by what is in them."""
-    held = _gathered(batches, _unpack)
-    for shard in list(held):
-        sig, uid = (np.concatenate(x) for x in zip(*held.pop(shard), strict=True))
-        order = np.argsort(sig, kind="stable")
-        sig, uid = sig[order], uid[order]
-        same = np.zeros(len(sig) + 1, bool)
-        same[1:-1] = sig[1:] == sig[:-1]
-        shared = np.flatnonzero(same[:-1] | same[1:])
-        sig, uid = sig[shared], uid[shared]
-        order = np.lexsort((uid, sig))
-        sig, uid = sig[order], uid[order]
-        keep = np.ones(len(sig), bool)
-        keep[1:] = (sig[1:] != sig[:-1]) | (uid[1:] != uid[:-1])
-        sig, uid = sig[keep], uid[keep]
-        if not len(sig):
-            continue
-        begin = np.flatnonzero(np.append(True, sig[1:] != sig[:-1]))
-        name, k, size = _distinct_sets(uid, begin)
-        to = (((name >> _U(32)) * _U(shards)) >> _U(32)).astype(np.int64)
-        by = np.lexsort((uid[k], to))
-        k, size, to = k[by], size[by], to[by]
-        edges = np.flatnonzero(np.diff(to, prepend=-1))
-        blobs = []
-        for a, b in zip(edges.tolist(), [*edges[1:].tolist(), len(to)], strict=True):
-            n = size[a:b]
-            at = np.repeat(k[a:b] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-            member = uid[at]
-            first = np.cumsum(n) - n
-            delta = np.diff(member, prepend=np.int64(0))
-            delta[first] = np.diff(member[first], prepend=np.int64(0))  # members from each other, first ones from the first before
-            blobs.append((b - a).to_bytes(4, "little") + _planes(np.ascontiguousarray(n.astype(np.uint32))) + _planes(np.ascontiguousarray(delta)))
-        yield pa.RecordBatch.from_arrays([pa.array(to[edges].astype(np.int32)), pa.array(blobs, pa.binary())], names=["shard", "blob"])
-
-
-def _distinct_sets(uid: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(name, place, size) of the distinct sets of more than one document."""
-    size = np.diff(np.append(begin, len(uid)))
-    name = common.mix(np.add.reduceat(common.mix(uid.astype(_U) + _U(99)), begin))
-    _, first = np.unique(name, return_index=True)
-    first = first[size[first] > 1]
-    return name[first], begin[first], size[first]
-
-
-def _unpack_sets(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
-    n = int.from_bytes(blob[:4], "little")
-    view = memoryview(blob)
-    size = _unplane(view[4 : 4 + 4 * n], n, np.uint32).astype(np.int64)
-    delta = _unplane(view[4 + 4 * n :], int(size.sum()), np.int64).copy()
-    first = np.cumsum(size) - size
-    delta[first] = np.cumsum(delta[first])
-    run = np.cumsum(delta)
-    return size, run - np.repeat(run[first] - delta[first], size)
-
-
-def _sets_once(batches):
-    """(bucket, uid, hub, size) of every set of documents, each once."""
-    held = _gathered(batches, _unpack_sets)
-    for shard in list(held):
-        size, uid = (np.concatenate(x) for x in zip(*held.pop(shard), strict=True))
-        name, begin, size = _distinct_sets(uid, np.cumsum(size) - size)
-        for a in range(0, len(name), 5_000):
-            k, n = begin[a : a + 5_000], size[a : a + 5_000]
-            at = np.repeat(k - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(name[a : a + 5_000].view(np.int64), n)), pa.array(uid[at]), pa.array(np.repeat(uid[k], n)), pa.array(np.repeat(n, n))], names=["bucket", "uid", "hub", "size"])
+# ---- weak sets: single shingles ----
+
+
+def _features(batches):
+    """(key, n, f) for every shingle of (key, text)."""
+    for batch in batches:
+        for part in common.slices(batch, "text"):
+            h, edge = _sets(part, 1)
+            size = np.diff(edge)
+            key = part.column(0).to_numpy()
+            for x in range(0, len(size), 500):
+                y = min(x + 500, len(size))
+                yield _batch("key long, n long, f long", int(edge[y] - edge[x]), key=pa.array(np.repeat(key[x:y], size[x:y])), n=pa.array(np.repeat(size[x:y], size[x:y])), f=pa.array(h[edge[x] : edge[y]].view(np.int64)))
+
+
+def _class(n: int) -> int:
+    return math.floor(math.log(n) / math.log(CLASS) + 1e-9)
+
+
+def _least(i: int) -> int:
+    """The least size of class i."""
+    n = max(1, math.floor(CLASS**i) - 1)
+    while _class(n) < i:
+        n += 1
+    return n
+
+
+def prefixes(n: int) -> list[tuple[int, int, int]]:
+    """(own class, other class, shingles of a set of n that are enumerated for sets of the other class)."""
+    i, out = _class(n), []
+    for j in range(_class(math.ceil(0.75 * n)), _class(4 * n // 3) + 1):
+        smallest = max(_least(j), -(-3 * n // 4))
+        overlap = -(-3 * (n + smallest) // 7)  # of sets of n and smallest that link
+        if overlap <= n:
+            out.append((i, j, n - overlap + 1))
+    return out
+
+
+def _tokens(batches):
+    """(token, key, n) of (key, n, shared): shared are the shingles (count, f) of the set that other weak sets have too.
+
+    The shingles that no other has come first in the order by count; they meet nothing, so they are only counted."""
+    for batch in batches:
+        names = batch.schema.names
+        key, n = (batch.column(names.index(c)).to_numpy() for c in ("key", "n"))
+        lists = batch.column(names.index("shared"))
+        edge = np.asarray(lists.offsets)
+        flat = lists.flatten()
+        c, f = (flat.field(k).to_numpy() for k in (0, 1))
+        edge = edge - edge[0]
+        for row in range(batch.num_rows):
+            x, y = edge[row], edge[row + 1]
+            mine = f[x:y][np.lexsort((f[x:y], c[x:y]))].view(_U)
+            alone, out = int(n[row]) - len(mine), []
+            for i, j, take in prefixes(int(n[row])):
+                some = mine[: max(0, take - alone)]
+                out.append(common.mix(some ^ common.mix(np.array([min(i, j) << 32 | max(i, j)], _U))))
+            out = np.concatenate(out).view(np.int64)
+            yield _batch("token long, key long, n long", len(out), token=pa.array(out), key=pa.array(np.full(len(out), key[row])), n=pa.array(np.full(len(out), n[row])))
+
+
+# ---- verification ----
 
 
 def _compare(batches):
@@ -292,87 +377,126 @@ def _near(batches):
         yield pa.RecordBatch.from_arrays([batch.column(k).filter(pa.array(keep)) for k in (0, 1)], names=["a", "b"])
 
 
-def possible(facts: DataFrame, pairs: DataFrame) -> DataFrame:
-    """Pairs that may link, by the counts of their shingles in cells: narrow rows instead of texts. facts: (uid, n, cells)."""
-    x, y = (facts.select(F.col("uid").alias(c), F.col("n").alias(f"n{c}"), F.col("cells").alias(f"c{c}")) for c in "ab")
+def possible(nodes: DataFrame, pairs: DataFrame) -> DataFrame:
+    """Pairs that may link, by the counts of their shingles in cells: narrow rows instead of texts. nodes: (key, n, cells)."""
+    x, y = (nodes.select(F.col("key").alias(c), F.col("n").alias(f"n{c}"), F.col("cells").alias(f"c{c}")) for c in "ab")
     return pairs.join(x, "a").join(y, "b").select("a", "b", "ca", "cb", "na", "nb").mapInArrow(_near, "a long, b long")
 
 
-def verified(docs: DataFrame, pairs: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose texts link. docs: (uid, text). Each text travels once for each group of pairs of one hub."""
-    spark = docs.sparkSession
+def verified(texts: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose texts link. texts: (key, text). A hub's text travels once for each EACH of its pairs."""
+    spark = texts.sparkSession
     groups = pairs.groupBy("a").agg(F.count("*").alias("n")).withColumn("salts", F.expr(f"1 + n div {EACH}"))
     salted = pairs.join(groups, "a").withColumn("salt", F.expr("pmod(xxhash64(b), salts)"))
     hubs = groups.select(F.col("a"), F.lit(None).cast("long").alias("b"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts") - 1)).alias("salt"))
     wanted = salted.select("a", "b", "salt").unionByName(hubs).withColumn("of", F.coalesce("b", "a"))
-    # one row for each uid, so a text that several rows share is read once
-    carried = docs.join(wanted, docs["uid"] == wanted["of"]).select(F.xxhash64("a", "salt").alias("grp"), "a", "b", "text")
+    carried = texts.join(wanted, texts["key"] == wanted["of"]).select(F.xxhash64("a", "salt").alias("grp"), "a", "b", "text")
     n = common.partitions(spark, pairs.count(), 20_000)
     return carried.repartition(n, "grp").sortWithinPartitions("grp", "a", F.col("b").asc_nulls_first()).mapInArrow(_compare, "a long, b long")
 
 
-def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(uid, id, n_shingles, component) of every row; component is the least uid."""
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def _against(members: DataFrame) -> DataFrame:
+    """For each set some others that share its tokens: leaders of the largest part of a token, in which it is not.
+
+    members: (token, key, part). The TRIED that lead most of its tokens are taken, so pairs grow with the sets alone."""
+    parts = members.groupBy("token", "part").agg(F.count("*").alias("m"), F.min(F.struct(F.xxhash64("key", "token").alias("h"), "key")).alias("head"))
+    large = parts.groupBy("token").agg(F.max(F.struct("m", "part", "head")).alias("s"), F.count("*").alias("parts")).where("parts > 1").select("token", F.col("s.part").alias("of"), F.col("s.head.key").alias("hub"))
+    led = members.join(large, "token").where("part <> of").groupBy("key", "hub").agg(F.count("*").alias("c"))
+    best = led.groupBy("key").agg(F.slice(F.sort_array(F.collect_list(F.struct("c", "hub")), False), 1, TRIED).alias("s"))  # no more than a set has tokens
+    return _ordered(best.select(F.col("key").alias("a"), F.explode("s.hub").alias("b")))
+
+
+def _texts_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(key, weak, text) of wanted (uid, key, weak). A map of bits, of fixed size, keeps most other texts out of the shuffle."""
+    slot = F.pmod(F.xxhash64("uid"), F.lit(WANTED_BITS))
+    words = wanted.select(slot.alias("s")).groupBy(F.expr("s div 64").alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(s % 64 AS int)))").alias("bits"))
+    marked = docs.withColumn("__s", slot).withColumn("__word", F.expr("__s div 64"))
+    some = marked.join(F.broadcast(words), marked["__word"] == words["word"]).where("(shiftrightunsigned(bits, cast(__s % 64 AS int)) & 1L) = 1").select(F.col("uid").alias("__uid"), "text")
+    return some.join(wanted.hint("merge"), some["__uid"] == wanted["uid"]).select("key", "weak", "text")
+
+
+def weak_tokens(texts: DataFrame) -> DataFrame:
+    """(token, key, n) of the weak sets of (key, text); two that link share a token."""
+    features = texts.mapInArrow(_features, "key long, n long, f long")
+    features = common.stored(features, "jaccard-features")
+    counts = features.groupBy("f").agg(F.count("*").alias("c")).where("c > 1")
+    shared = features.join(counts, "f").groupBy("key").agg(F.first("n").alias("n"), F.collect_list(F.struct("c", "f")).alias("shared"))
+    return shared.mapInArrow(_tokens, "token long, key long, n long")
+
+
+def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, bool]:
+    """(uid, id, n_shingles, component) of every row; component is the least uid. And whether ids tell all rows apart."""
     spark = df.sparkSession
     size, rows, ids = df.agg(F.sum(F.octet_length(F.col(text_col))), F.count("*"), F.count(id_col)).first()
     unique = rows == ids and df.groupBy(id_col).count().where("count > 1").isEmpty()
     uid = F.col(id_col).cast("long") if unique else F.xxhash64(id_col, text_col)
     docs = df.select(uid.alias("uid"), F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    seen = common.stored(docs.mapInArrow(_described, "uid long, id long, n long, key long, hot array<struct<h:long,c:long>>, cells binary"), "jaccard-sets")
-    top = seen.where("hot is not null").select(F.explode("hot").alias("e")).groupBy("e.h").agg(F.sum("e.c").alias("c")).where(F.col("c") >= FREQUENT_FROM).orderBy(F.desc("c"), "h").limit(FREQUENT).collect()
-    frequent = spark.sparkContext.broadcast((np.array([r["h"] for r in top], np.int64).view(_U), np.array([r["c"] for r in top], np.int64)))
-    facts = seen.drop("hot").distinct() if not unique else seen.drop("hot")
-    narrow = facts.select("uid", "n", "cells").where("n > 0")
-    same = facts.where("n > 0").groupBy("key").agg(F.min("uid").alias("rep"), F.count("*").alias("copies")).where("copies > 1").select("key", "rep")
-    node = common.stored(facts.where("n > 0").join(same, "key").select("uid", "rep").where("uid <> rep"), "jaccard-copies")
-
     shards = common.partitions(spark, size or 0, SHARD_BYTES)
-    sent = docs.select("uid", "text").mapInArrow(lambda it: _send(it, shards, frequent), "shard int, blob binary")
-    met = sent.repartitionById(shards, F.col("shard")).mapInArrow(lambda it: _meet(it, shards), "shard int, blob binary")
-    met = met.repartitionById(shards, F.col("shard")).mapInArrow(_sets_once, "bucket long, uid long, hub long, size long")
-    met = common.stored(met, "jaccard-buckets")
-
-    def nodes(x: DataFrame, column: str) -> DataFrame:
-        named = node.select(F.col("uid").alias(column), F.col("rep").alias("__rep"))
-        return x.join(named, column, "left").withColumn(column, F.coalesce("__rep", column)).drop("__rep")
-
-    texts = docs.select("uid", "text") if unique else docs.select("uid", "text").dropDuplicates(["uid"])
-    buckets = common.stored(nodes(met.select("bucket", "uid"), "uid").distinct(), "jaccard-nodes")
-
-    def ordered(pairs: DataFrame) -> DataFrame:
-        return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-
-    # first, each document against the least that it shares a signature with: as many pairs as documents
-    least = buckets.groupBy("bucket").agg(F.min("uid").alias("hub"))
-    pairs = ordered(buckets.join(least, "bucket").groupBy(F.col("uid").alias("b")).agg(F.min("hub").alias("a")))
-    links, held, found, turn = None, None, None, "least"
+    few, most = FREQUENT_FROM, max(FREQUENT_IN_SLICE, FREQUENT_FROM + 1)
+    sent = docs.mapInArrow(lambda it: _send(it, shards, most), _SENT)
+    met = common.stored(sent.repartitionById(shards, F.col("shard")).mapInArrow(lambda it: _meet(it, few), _MET), "jaccard-met")
+    facts = met.where(f"kind = {_FACT}").select("uid", "id", "n", F.col("a").alias("key"), "cells", "slack")
+    reps = facts.where("n > 0").groupBy("key").agg(F.min("uid").alias("rep"), F.count("*").alias("copies"))
+    nodes = facts.join(reps.select("rep", "copies"), facts["uid"] == F.col("rep")).select("key", "uid", "n", "cells", "slack", "copies")
+    nodes = common.stored(nodes if unique else nodes.dropDuplicates(["key"]), "jaccard-nodes")
+
+    # weak sets: more parts are empty or of frequent signatures than are spare
+    frequent = met.where(f"kind = {_FREQUENT}").groupBy(F.col("b").alias("key"), "win").agg(F.count("*").alias("bad"))
+    ranks = F.expr("map_from_arrays(array(" + ",".join(str(j) for j, _ in schemes(1 << 40)) + "), array(" + ",".join(str(k) for k, _ in enumerate(schemes(1 << 40))) + "))")
+    spoiled = frequent.join(nodes.select("key", "slack"), "key").where(F.col("bad") > F.get(F.col("slack"), F.element_at(ranks, F.col("win")))).select("key")
+    bare = nodes.where("array_min(slack) < 0").select("key")
+    weak = common.stored(spoiled.unionByName(bare).distinct(), "jaccard-weak")
+    pairs = met.where(f"kind = {_PAIR}").select("a", "b").distinct()
+    pairs = common.stored(possible(nodes, pairs), "jaccard-pairs")
+
+    needed = pairs.select(F.col("a").alias("key"), F.lit(0).alias("w")).unionByName(pairs.select(F.col("b").alias("key"), F.lit(0).alias("w"))).unionByName(weak.select("key", F.lit(1).alias("w")))
+    wanted = needed.groupBy("key").agg((F.max("w") > 0).alias("weak")).join(nodes.select("key", "uid"), "key")
+    texts = common.stored(_texts_of(docs if unique else docs.dropDuplicates(["uid"]), common.stored(wanted, "jaccard-wanted")), "jaccard-texts")
+    tokens = common.stored(weak_tokens(texts.where("weak").select("key", "text")), "jaccard-tokens")
+    held = links = found = None
+    last = False
+    turn = pairs.unionByName(possible(nodes, _against(tokens.select("token", "key", F.col("key").alias("part"))))).distinct()
     while True:
-        pairs = common.stored(pairs if held is None else pairs.join(held, ["a", "b"], "left_anti"), "jaccard-pairs")
-        good = common.stored(verified(texts, common.stored(possible(narrow, pairs), "jaccard-possible")), "jaccard-links")
-        held = pairs if held is None else held.unionByName(pairs)
-        if links is None or not good.isEmpty():
+        turn = common.stored(turn if held is None else turn.join(held, ["a", "b"], "left_anti"), "jaccard-turn")
+        good = common.stored(verified(texts.select("key", "text"), turn), "jaccard-links")
+        held = turn if held is None else held.unionByName(turn)
+        many, right = turn.count(), good.count()
+        if links is None or right:
             links = good if links is None else links.unionByName(good)
-            found = common.stored(components(links), "jaccard-found")
-        if turn == "all":
+            found = components(links)
+        if last:
             break
-        placed = buckets.join(found, buckets["uid"] == found["id"], "left").select("bucket", "uid", F.coalesce("component", "uid").alias("part"))
-        spread = placed.groupBy("bucket").agg(F.min("part").alias("x"), F.max("part").alias("y"), F.count("*").alias("n"), F.min(F.struct("part", "uid")).alias("head")).where("x <> y").select("bucket", "head", "n")
-        open_ = common.stored(placed.join(spread, "bucket"), "jaccard-open")
-        if turn == "least" and (open_.agg(F.sum("n")).first()[0] or 0) > FEW * rows:
-            # many pairs are left: first one for each two components that meet, through the least member of a bucket
-            pairs = open_.where("part <> head.part").groupBy(F.col("head.part").alias("x"), F.col("part").alias("y")).agg(F.min(F.struct(F.col("head.uid").alias("a"), F.col("uid").alias("b"))).alias("p"))
-            pairs, turn = ordered(pairs.select("p.a", "p.b")), "meeting"
+        # weak sets that share a token and are still apart
+        placed = tokens.join(found, tokens["key"] == found["id"], "left").select("token", "key", "n", F.coalesce("component", "key").alias("part"))
+        parts = placed.groupBy("token", "part").agg(F.count("*").alias("m"))
+        apart = parts.groupBy("token").agg(F.sum("m").alias("all"), F.sum(F.col("m") * F.col("m")).alias("same"), F.count("*").alias("parts")).where("parts > 1")
+        open_ = common.stored(placed.join(apart, "token").select("token", "key", "n", "part", F.expr("(all * all - same) / 2 / all").alias("share")), "jaccard-open")
+        last = 20 * right < many or (open_.agg(F.sum("share")).first()[0] or 0) <= FEW * rows
+        if last:
+            rest = open_.alias("l").join(open_.alias("r"), F.expr("l.token = r.token AND l.key < r.key AND l.part <> r.part AND 4 * least(l.n, r.n) >= 3 * greatest(l.n, r.n)"))
+            turn = _ordered(rest.select(F.col("l.key").alias("a"), F.col("r.key").alias("b")))
         else:
-            # all members of a bucket that are still apart
-            pairs = open_.alias("l").join(open_.alias("r"), F.expr("l.bucket = r.bucket AND l.uid < r.uid AND l.part <> r.part"))
-            pairs, turn = ordered(pairs.select(F.col("l.uid").alias("a"), F.col("r.uid").alias("b"))), "all"
-    whole = seen.drop("hot", "cells").join(node.withColumnRenamed("uid", "__u"), F.col("uid") == F.col("__u"), "left").withColumn("node", F.coalesce("rep", "uid"))
-    return whole.join(found, whole["node"] == found["id"], "left").select("uid", whole["id"], F.col("n").alias("n_shingles"), F.coalesce("component", "node").alias("component")), unique, docs
+            turn = _against(open_)
+        turn = possible(nodes, turn)
+
+    # the least uid of each class, for the sets that are linked or repeat; all others are alone
+    known = nodes.where("n > 0").select("key", "uid", "copies")
+    linked = known.join(found, known["key"] == found["id"], "left").withColumn("component", F.coalesce("component", "key")).where("copies > 1 OR id IS NOT NULL")
+    least = linked.groupBy("component").agg(F.min("uid").alias("least"))
+    salts = 16  # a set may be that of a third of all rows
+    named = linked.join(least, "component").select(F.col("key").alias("__key"), "least", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("__salt"))
+    each = facts.select("uid", "id", "n", "key", F.pmod(F.xxhash64("uid"), F.lit(salts)).cast("int").alias("salt"))
+    whole = each.join(named, (each["key"] == named["__key"]) & (each["salt"] == named["__salt"]), "left")
+    return whole.select("uid", "id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.coalesce("least", "uid")).otherwise(F.col("uid")).alias("component")), unique
 
 
 def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n_shingles, component_id) of every row."""
-    found, unique, _ = classes(df, id_col, text_col)
+    found, unique = classes(df, id_col, text_col)
     if unique:
         return found.select(F.col("id").alias(id_col), "n_shingles", F.col("component").alias("component_id"))
     least = found.groupBy("component").agg(F.min("id").alias("component_id"))
@@ -381,7 +505,7 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataF
 
 def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """df with one row of each class, that of the least id; texts without shingles all stay."""
-    found, unique, _ = classes(df, id_col, text_col)
+    found, unique = classes(df, id_col, text_col)
     if unique:
         gone = found.where("uid <> component").select(F.col("id").alias("__gone"))
         return df.join(gone, df[id_col] == gone["__gone"], "left_anti")
