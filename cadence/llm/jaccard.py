@@ -15,10 +15,11 @@ come from the finest partition of all, of single shingles, enumerated from the r
 the two sets ask for: two sets with an overlap of o agree on one of the first n - o + 1 shingles of each, and o
 follows from the sizes. Counts are exact and are taken over all weak sets.
 
-Sets are verified on whole texts in turns: the pairs of shared signatures, and each weak set against the one that
-leads most of its shingles; again so, as long as that links sets and many are still apart; then all weak sets
-that meet in a shingle and are not connected yet. So a group of near copies is not expanded into all its pairs. Equal sets are one node. Before texts are moved, pairs go whose sizes or whose counts of
-shingles in 128 cells prove that they differ too much.
+Sets are verified on whole texts in turns: the pairs of shared signatures, and each weak set against some that lead
+its shingles; again so, as long as that links sets and many are still apart; then each weak set against all members
+of the larger parts that it meets in a shingle. So a group of near copies is not expanded into all its pairs. Equal
+sets are one node. Before texts are moved, pairs go whose sizes, or whose numbers of shingles by cells of the hash
+range, prove that they differ too much.
 
 No task holds a hot signature: a slice of texts sends at most FREQUENT_IN_SLICE of its sets to the shard of a signature, names
 the others as sets of a frequent signature at once, and a shard keeps no more than that in memory.
@@ -31,6 +32,7 @@ give repeated results; extra columns are ignored, whatever their names.
 
 from __future__ import annotations
 
+import functools
 import itertools
 import math
 from typing import NamedTuple
@@ -47,16 +49,15 @@ from .suffix_dedup import _planes, _unplane
 _U = np.uint64
 #: Windows of set sizes begin at powers of STEP; a window reaches STEP * 4/3 times its begin.
 STEP = 1.3
-#: Smaller parts of a part, and how many of them may differ.
-INNER, WRONG = 3, 1
+#: Smaller parts of a part, and how many of them may differ; where that makes more signatures than ENUMERATED, parts are not cut again.
+INNER, WRONG, ENUMERATED = 3, 1, 200
 #: Spare parts, as a share of those that the differences ask for.
 SPARE = 0.3
 #: A signature of more sets than this is frequent; so many sets of a slice send one signature to its shard.
 FREQUENT_FROM, FREQUENT_IN_SLICE = 12, 13
 SHARD_BYTES = 12 << 20
 HELD = 6 << 20  # signatures that a shard holds before it lets go of frequent ones
-CELL_BITS = 7
-CELLS = 1 << CELL_BITS
+CELLS_MOST = 18  # bits of the number of cells of a set, at most
 EACH = 400  # members of one verification group
 FEW = 0.25  # pairs for each row that the last turn may make for certain
 TRIED = 4  # leaders that a weak set is held against in one turn
@@ -76,6 +77,7 @@ class Scheme(NamedTuple):
     spare: int
 
 
+@functools.cache
 def scheme_of(j: int) -> Scheme | None:
     """Window j: pairs whose smaller set begins in it; None if no size does."""
     lo = STEP**j
@@ -84,10 +86,11 @@ def scheme_of(j: int) -> Scheme | None:
     if smaller < low:
         return None
     k = (smaller + high) // 7
-    inner, wrong = (INNER, WRONG) if k > 2 * WRONG else (1, 0)
-    need = -(-(k + 1) // (wrong + 1))
-    spare = math.ceil(SPARE * need) if k else 0
-    return Scheme(low, high, need + spare, inner, wrong, spare)
+    for inner, wrong in ((INNER, WRONG), (1, 0)):
+        need = -(-(k + 1) // (wrong + 1))
+        spare = math.ceil(SPARE * need) if k else 0
+        if k > 2 * wrong and (need + spare) * math.comb(inner, wrong) <= ENUMERATED or inner == 1:
+            return Scheme(low, high, need + spare, inner, wrong, spare)
 
 
 def schemes(largest: int) -> list[tuple[int, Scheme]]:
@@ -104,18 +107,18 @@ def windows(largest: int) -> list[tuple[int, int, int, int]]:
     return [(s.low, s.high, s.parts * (s.wrong + 1), s.spare) for _, s in schemes(largest)]
 
 
-def signatures(h: np.ndarray, edge: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(signature, document, window) and, for each document and window, the spare parts less those without content (99: not in it).
+def signatures(h: np.ndarray, edge: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(signature, document) and, for each document and turn of its windows, the spare parts less those without content (99: none such).
 
-    h: sorted distinct shingles of document d in edge[d] : edge[d + 1]."""
+    A set is in no more than three windows, which follow each other; the turn, a window's number modulo 4, is in the lowest bits. h: sorted distinct shingles of document d in edge[d] : edge[d + 1]."""
     size = np.diff(edge)
     n_docs = len(size)
     doc = np.repeat(np.arange(n_docs), size)
     mixed, high = common.mix(h), h >> _U(32)
     all_of = schemes(int(size.max()) if n_docs else 0)
-    slack = np.full((n_docs, len(all_of)), 99, np.int64)
-    sigs, docs, wins = [np.zeros(0, _U)], [np.zeros(0, np.int64)], [np.zeros(0, np.uint8)]
-    for at, (j, s) in enumerate(all_of):
+    slack = np.full((n_docs, 4), 99, np.int32)
+    sigs, docs = [np.zeros(0, _U)], [np.zeros(0, np.int64)]
+    for j, s in all_of:
         member = (size >= s.low) & (size <= s.high)
         if not member.any():
             continue
@@ -135,11 +138,10 @@ def signatures(h: np.ndarray, edge: np.ndarray) -> tuple[np.ndarray, np.ndarray,
             bare |= ~some
             row, part = np.nonzero(some)
             salt = common.mix(((part * 64 + name) | (j + 1) << 40).astype(_U))
-            sigs.append(common.mix(content[:, :, subset].sum(2)[row, part] ^ salt))
+            sigs.append(common.mix(content[:, :, subset].sum(2)[row, part] ^ salt) & ~_U(3) | _U(j % 4))
             docs.append(mine[row])
-            wins.append(np.full(len(row), j, np.uint8))
-        slack[mine, at] = s.spare - bare.sum(1)
-    return np.concatenate(sigs), np.concatenate(docs), np.concatenate(wins), slack
+        slack[mine, j % 4] = s.spare - bare.sum(1)
+    return np.concatenate(sigs), np.concatenate(docs), slack
 
 
 def _sets(part: pa.RecordBatch, column: int) -> tuple[np.ndarray, np.ndarray]:
@@ -149,23 +151,24 @@ def _sets(part: pa.RecordBatch, column: int) -> tuple[np.ndarray, np.ndarray]:
 # ---- signatures to shards ----
 
 _PAIR, _FREQUENT, _FACT = 1, 2, 0
-_SENT = "shard int, blob binary, uid long, id long, n long, key long, cells binary, slack array<int>"
-_MET = "kind int, a long, b long, win int, uid long, id long, n long, cells binary, slack array<int>"
+_SENT = "shard int, blob binary, uid long, id long, n long, key long, cells binary, slack array<int>, p0 long, p1 long, p2 long, p3 long"
+_MET = "kind int, a long, b long, uid long, id long, n long, cells binary, slack array<int>, p0 long, p1 long, p2 long, p3 long"
 
 
-def _blob(kind: int, name: np.ndarray, win: np.ndarray, key: np.ndarray) -> bytes:
-    """Signatures of one shard, or (kind _FREQUENT) of any, by key."""
-    width = np.uint32 if kind == _PAIR else np.int64
-    delta = np.diff(key, prepend=np.int64(0))
-    return bytes([kind]) + len(name).to_bytes(4, "little") + np.ascontiguousarray(name.astype(width)).tobytes() + win.tobytes() + _planes(np.ascontiguousarray(delta))
+def _blob(kind: int, name: np.ndarray, key: np.ndarray) -> bytes:
+    """Signatures of one shard, or (kind _FREQUENT) of any, by key: the names, and the keys with their counts."""
+    begin = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
+    count = np.diff(np.append(begin, len(key)))
+    head = bytes([kind]) + len(name).to_bytes(4, "little") + len(begin).to_bytes(4, "little")
+    return head + name.astype(np.uint32 if kind == _PAIR else np.int64).tobytes() + key[begin].tobytes() + _planes(np.ascontiguousarray(count.astype(np.uint32)))
 
 
-def _unblob(blob: memoryview) -> tuple[int, np.ndarray, np.ndarray, np.ndarray]:
-    kind, n = blob[0], int.from_bytes(blob[1:5], "little")
+def _unblob(blob: memoryview) -> tuple[int, np.ndarray, np.ndarray]:
+    kind, n, m = blob[0], int.from_bytes(blob[1:5], "little"), int.from_bytes(blob[5:9], "little")
     width = 4 if kind == _PAIR else 8
-    name = np.frombuffer(blob[5 : 5 + width * n], np.uint32 if width == 4 else np.int64).astype(np.int64)
-    at = 5 + width * n
-    return kind, name, np.frombuffer(blob[at : at + n], np.uint8), np.cumsum(_unplane(blob[at + n :], n, np.int64))
+    name = np.frombuffer(blob[9 : 9 + width * n], np.uint32 if width == 4 else np.int64).astype(np.int64)
+    at = 9 + width * n
+    return kind, name, np.repeat(np.frombuffer(blob[at : at + 8 * m], np.int64), _unplane(blob[at + 8 * m :], m, np.uint32))
 
 
 def _batch(names: str, rows: int, /, **columns) -> pa.RecordBatch:
@@ -183,20 +186,19 @@ def _send(batches, shards: int, most: int):
             size = np.diff(edge)
             total = np.concatenate([np.zeros(1, _U), np.cumsum(common.mix(h ^ _U(0x5EED)))])
             key = common.mix(total[edge[1:]] - total[edge[:-1]] + size.astype(_U)).view(np.int64)
-            cells = np.bincount(np.repeat(np.arange(len(size)), size) * CELLS + (h >> _U(64 - CELL_BITS)).astype(np.int64), minlength=len(size) * CELLS)
-            cells = np.minimum(cells, 255).astype(np.uint8).reshape(-1, CELLS)
+            cells, narrow = _cells(h, size)
             # sets of the same content in this slice send once
             _, first = np.unique(key, return_index=True)
             first = np.sort(first[size[first] > 0])
             n = size[first]
             take = np.repeat(edge[first] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-            sig, doc, win, slack = signatures(h[take], np.concatenate([[0], np.cumsum(n)]))
-            left = np.full((part.num_rows, slack.shape[1]), 99, np.int32)
+            sig, doc, slack = signatures(h[take], np.concatenate([[0], np.cumsum(n)]))
+            left = np.full((part.num_rows, 4), 99, np.int32)
             left[first] = slack
-            wide = np.arange(part.num_rows + 1, dtype=np.int32) * left.shape[1]
+            wide = np.arange(part.num_rows + 1, dtype=np.int32) * 4
             uid = part.column(0).to_numpy(zero_copy_only=False)
             yield _batch(_SENT, part.num_rows, shard=pa.array((common.mix(uid.astype(_U)) % _U(shards)).astype(np.int32)), uid=part.column(0), id=part.column(1), n=pa.array(size), key=pa.array(key),
-                         cells=pa.array([c.tobytes() for c in cells], pa.binary()), slack=pa.ListArray.from_arrays(pa.array(wide), pa.array(left.ravel())))
+                         cells=cells, **{f"p{k}": pa.array(np.ascontiguousarray(narrow[:, k])) for k in range(4)}, slack=pa.ListArray.from_arrays(pa.array(wide), pa.array(left.ravel())))
             if not len(sig):
                 continue
             shard = (((sig >> _U(32)) * _U(shards)) >> _U(32)).astype(np.int64)
@@ -210,22 +212,22 @@ def _send(batches, shards: int, most: int):
             if over.any():  # known to be frequent: these need not meet the others
                 at = np.flatnonzero(over)
                 at = at[np.argsort(owner[at], kind="stable")]
-                yield _batch(_SENT, 1, shard=pa.array([int(owner[at[0]] % shards)]), blob=pa.array([_blob(_FREQUENT, name[at], win[at], owner[at])]))
+                yield _batch(_SENT, 1, shard=pa.array([int(owner[at[0]] % shards)]), blob=pa.array([_blob(_FREQUENT, name[at], owner[at])]))
             at = np.flatnonzero(~over)
             at = at[np.lexsort((owner[at], shard[at]))]
             begin = np.flatnonzero(np.diff(shard[at], prepend=-1))
-            blobs = [_blob(_PAIR, sig[at[x:y]] & _U(0xFFFFFFFF), win[at[x:y]], owner[at[x:y]]) for x, y in zip(begin.tolist(), [*begin[1:].tolist(), len(at)], strict=True)]
+            blobs = [_blob(_PAIR, sig[at[x:y]] & _U(0xFFFFFFFF), owner[at[x:y]]) for x, y in zip(begin.tolist(), [*begin[1:].tolist(), len(at)], strict=True)]
             yield _batch(_SENT, len(begin), shard=pa.array(shard[at[begin]].astype(np.int32)), blob=pa.array(blobs, pa.binary()))
 
 
-def _distinct(name: np.ndarray, win: np.ndarray, key: np.ndarray):
-    """Sorted by name and key, each once, with the size of every run of a name."""
+def _distinct(name: np.ndarray, key: np.ndarray):
+    """Sorted by name and key, each once, with the begin and size of every run of a name."""
     by = np.lexsort((key, name))
-    name, win, key = name[by], win[by], key[by]
-    keep = np.append(True, (name[1:] != name[:-1]) | (key[1:] != key[:-1])) if len(name) else np.zeros(0, bool)
-    name, win, key = name[keep], win[keep], key[keep]
-    begin = np.flatnonzero(np.append(True, name[1:] != name[:-1])) if len(name) else np.zeros(0, np.int64)
-    return name, win, key, begin, np.diff(np.append(begin, len(name)))
+    name, key = name[by], key[by]
+    keep = np.append(True, (name[1:] != name[:-1]) | (key[1:] != key[:-1]))
+    name, key = name[keep], key[keep]
+    begin = np.flatnonzero(np.append(True, name[1:] != name[:-1]))
+    return name, key, begin, np.diff(np.append(begin, len(name)))
 
 
 def _meet(batches, few: int):
@@ -233,40 +235,37 @@ def _meet(batches, few: int):
     held: dict[int, list] = {}
     many: dict[int, int] = {}
 
-    def frequent(name, key, win):
+    def frequent(name, key):
         for x in range(0, len(name), 100_000):
             y = slice(x, x + 100_000)
-            yield _batch(_MET, len(name[y]), kind=pa.array(np.full(len(name[y]), _FREQUENT)), a=pa.array(name[y]), b=pa.array(key[y]), win=pa.array(win[y].astype(np.int32)))
+            yield _batch(_MET, len(name[y]), kind=pa.array(np.full(len(name[y]), _FREQUENT)), a=pa.array(name[y]), b=pa.array(key[y]))
 
     def let_go(shard):
         """Of a frequent signature only so many sets stay as show that it is."""
-        name, win, key, begin, n = _distinct(*(np.concatenate(x) for x in zip(*held[shard], strict=True)))
+        name, key, begin, n = _distinct(*(np.concatenate(x) for x in zip(*held[shard], strict=True)))
         stay = np.arange(len(name)) - np.repeat(begin, n) <= few
-        held[shard] = [(name[stay], win[stay], key[stay])]
-        many[shard] = int(stay.sum())
-        yield from frequent((np.int64(shard) << np.int64(32)) | name[~stay], key[~stay], win[~stay])
+        held[shard] = [(name[stay], key[stay])]
+        many[shard] = 0  # what stays is bounded by the shard's texts, so only what comes is counted
+        yield from frequent((np.int64(shard) << np.int64(32)) | name[~stay], key[~stay])
 
     for batch in batches:
         is_fact = np.asarray(batch.column(2).is_valid())
         if is_fact.any():
             facts = batch.filter(pa.array(is_fact))
-            yield _batch(_MET, facts.num_rows, kind=pa.array(np.full(facts.num_rows, _FACT)), a=facts.column(5), uid=facts.column(2), id=facts.column(3), n=facts.column(4), cells=facts.column(6), slack=facts.column(7))
+            yield _batch(_MET, facts.num_rows, kind=pa.array(np.full(facts.num_rows, _FACT)), a=facts.column(5), uid=facts.column(2), id=facts.column(3), n=facts.column(4), cells=facts.column(6), slack=facts.column(7), **{f"p{k}": facts.column(8 + k) for k in range(4)})
         for shard, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
             if not blob.is_valid:
                 continue
-            kind, name, win, key = _unblob(memoryview(blob.as_buffer()))
+            kind, name, key = _unblob(memoryview(blob.as_buffer()))
             if kind == _FREQUENT:
-                yield from frequent(name, key, win)
+                yield from frequent(name, key)
                 continue
-            held.setdefault(shard, []).append((name, win, key))
+            held.setdefault(shard, []).append((name, key))
             many[shard] = many.get(shard, 0) + len(name)
-            if many[shard] > HELD and len(held[shard]) > 1:
-                before = many[shard]
+            if many[shard] > HELD:
                 yield from let_go(shard)
-                if many[shard] > before // 2:  # mostly signatures that few have: the shard is what it is
-                    many[shard] = many[shard] // 2
     for shard in list(held):
-        name, win, key, begin, n = _distinct(*(np.concatenate(x) for x in zip(*held.pop(shard), strict=True)))
+        name, key, begin, n = _distinct(*(np.concatenate(x) for x in zip(*held.pop(shard), strict=True)))
         pairs = [np.zeros((0, 2), np.int64)]
         for size in np.unique(n[(n > 1) & (n <= few)]).tolist():
             member = key[begin[n == size][:, None] + np.arange(size)]
@@ -277,7 +276,7 @@ def _meet(batches, few: int):
             y = pairs[x : x + 100_000]
             yield _batch(_MET, len(y), kind=pa.array(np.full(len(y), _PAIR)), a=pa.array(np.ascontiguousarray(y[:, 0])), b=pa.array(np.ascontiguousarray(y[:, 1])))
         hot = np.repeat(n > few, n)
-        yield from frequent((np.int64(shard) << np.int64(32)) | name[hot], key[hot], win[hot])
+        yield from frequent((np.int64(shard) << np.int64(32)) | name[hot], key[hot])
 
 
 # ---- weak sets: single shingles ----
@@ -365,15 +364,39 @@ def _compare(batches):
             yield pa.RecordBatch.from_arrays([pa.array(a_out, pa.int64()), pa.array(b_out, pa.int64())], names=["a", "b"])
 
 
+def _cells(h: np.ndarray, size: np.ndarray) -> tuple[pa.Array, np.ndarray]:
+    """Bits of each set: is the number of its shingles odd in a cell of the hash range? At least twice as many cells as shingles;
+    and the same in 256 cells, as four numbers."""
+    bits = np.clip(np.ceil(np.log2(np.maximum(2 * size, 1))), 8, CELLS_MOST).astype(np.int64)
+    begin = np.cumsum(1 << bits) - (1 << bits)
+    slot = np.repeat(begin, size) + (h >> np.repeat(64 - bits, size).astype(_U)).astype(np.int64)
+    odd = (np.bincount(slot, minlength=int((1 << bits).sum())) & 1).astype(np.uint8)
+    edge = (np.append(begin, len(odd)) // 8).astype(np.int32)
+    few = np.bincount(np.repeat(np.arange(len(size)) * 256, size) + (h >> _U(56)).astype(np.int64), minlength=256 * len(size))
+    narrow = np.packbits((few & 1).astype(np.uint8)).view(np.int64).reshape(-1, 4)
+    return pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer(edge.tobytes()), pa.py_buffer(np.packbits(odd).tobytes())]), narrow
+
+
+def _far(x: bytes, y: bytes) -> int:
+    """The least number of shingles in which sets of these cells differ; neighbouring cells of the finer are put together."""
+    a, b = np.frombuffer(x, np.uint8), np.frombuffer(y, np.uint8)
+    if len(a) != len(b):
+        n = 8 * min(len(a), len(b))
+        a, b = (np.packbits(np.bitwise_xor.reduce(np.unpackbits(c).reshape(n, -1), axis=1)) for c in (a, b))
+    return int(np.bitwise_count(a ^ b).sum())
+
+
 def _near(batches):
-    """The pairs (a, b) that their counts by cell do not rule out; rows (a, b, cells of a, cells of b, sizes).
+    """The pairs (a, b) that their cells do not rule out; rows (a, b, cells of a, cells of b, sizes).
 
-    Counts of one cell differ by at most the shingles in which the sets differ there, and sets that link differ
-    in at most a seventh of their sizes; counts that have been cut at 255 only differ less."""
+    A shingle that one of two sets has turns one cell, so they differ in at least as many shingles as cells, and sets
+    that link differ in at most a seventh of their sizes."""
     for batch in batches:
-        x, y = (np.frombuffer(b"".join(batch.column(k).to_pylist()), np.uint8).reshape(-1, CELLS).astype(np.int16) for k in (2, 3))
         n, m = (batch.column(k).to_numpy() for k in (4, 5))
-        keep = (7 * np.abs(x - y).sum(1) <= n + m) & (4 * np.minimum(n, m) >= 3 * np.maximum(n, m))
+        keep = 4 * np.minimum(n, m) >= 3 * np.maximum(n, m)
+        cells = [batch.column(k).to_pylist() for k in (2, 3)]
+        for row in np.flatnonzero(keep).tolist():
+            keep[row] = 7 * _far(cells[0][row], cells[1][row]) <= n[row] + m[row]
         yield pa.RecordBatch.from_arrays([batch.column(k).filter(pa.array(keep)) for k in (0, 1)], names=["a", "b"])
 
 
@@ -399,17 +422,34 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def _against(members: DataFrame) -> DataFrame:
+def _against(members: DataFrame, turn: int = 0) -> DataFrame:
     """For each set some others that share its tokens: leaders of the largest part of a token, in which it is not.
 
-    members: (token, key, part). The TRIED that lead most of its tokens are taken, so pairs grow with the sets alone."""
-    parts = members.groupBy("token", "part").agg(F.count("*").alias("m"), F.min(F.struct(F.xxhash64("key", "token").alias("h"), "key")).alias("head"))
+    members: (token, key, part). Those that lead most of its tokens are taken, TRIED of them at first and 16 times as many later, so pairs grow with the sets alone."""
+    parts = members.groupBy("token", "part").agg(F.count("*").alias("m"), F.min(F.struct(F.xxhash64("key", "token", F.lit(turn)).alias("h"), "key")).alias("head"))
     large = parts.groupBy("token").agg(F.max(F.struct("m", "part", "head")).alias("s"), F.count("*").alias("parts")).where("parts > 1").select("token", F.col("s.part").alias("of"), F.col("s.head.key").alias("hub"))
     led = members.join(large, "token").where("part <> of").groupBy("key", "hub").agg(F.count("*").alias("c"))
-    best = led.groupBy("key").agg(F.slice(F.sort_array(F.collect_list(F.struct("c", "hub")), False), 1, TRIED).alias("s"))  # no more than a set has tokens
+    best = led.groupBy("key").agg(F.slice(F.sort_array(F.collect_list(F.struct("c", "hub")), False), 1, TRIED * 16 ** min(turn, 1)).alias("s"))  # no more than a set has tokens
     return _ordered(best.select(F.col("key").alias("a"), F.explode("s.hub").alias("b")))
 
 
+def _all_of_parts(open_: DataFrame, tokens: DataFrame, nodes: DataFrame, found: DataFrame) -> DataFrame:
+    """Every pair of a set and the members of a larger part that it shares a token with, if their cells do not rule it out.
+
+    First (set, part), in which a part is one row however many of its sets have the token; then the members, once each."""
+    narrow = [F.col(f"p{k}") for k in range(4)]
+    sets = nodes.select("key", "n", *narrow).join(tokens.select("key").distinct(), "key")
+    whole = sets.join(found, F.col("key") == F.col("id"), "left").withColumn("part", F.coalesce("component", "key")).drop("id", "component")
+    size = whole.groupBy("part").agg(F.count("*").alias("w"))
+    sized = open_.select("token", "key", "part").join(size, "part")
+    parts = sized.select("token", F.col("part").alias("of"), F.col("w").alias("ow")).distinct()
+    meets = sized.join(parts, "token").where("part <> of AND (w < ow OR (w = ow AND part < of))").select("key", "of").distinct()
+    asking, told = meets.join(sets, "key").alias("l"), whole.alias("r")
+    turned = " + ".join(f"bit_count(l.p{k} ^ r.p{k})" for k in range(4))
+    pairs = asking.join(told, F.expr(f"l.of = r.part AND 4 * least(l.n, r.n) >= 3 * greatest(l.n, r.n) AND 7 * ({turned}) <= l.n + r.n"))
+    return _ordered(pairs.select(F.col("l.key").alias("a"), F.col("r.key").alias("b")))
+
+
 def _texts_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """(key, weak, text) of wanted (uid, key, weak). A map of bits, of fixed size, keeps most other texts out of the shuffle."""
     slot = F.pmod(F.xxhash64("uid"), F.lit(WANTED_BITS))
@@ -425,7 +465,11 @@ def weak_tokens(texts: DataFrame) -> DataFrame:
     features = common.stored(features, "jaccard-features")
     counts = features.groupBy("f").agg(F.count("*").alias("c")).where("c > 1")
     shared = features.join(counts, "f").groupBy("key").agg(F.first("n").alias("n"), F.collect_list(F.struct("c", "f")).alias("shared"))
-    return shared.mapInArrow(_tokens, "token long, key long, n long")
+    tokens = common.stored(shared.mapInArrow(_tokens, "token long, key long, n long"), "jaccard-enumerated")
+    # of tokens that the same sets have, one is enough
+    members = tokens.groupBy("token").agg(F.count("*").alias("m"), *(F.bit_xor(F.xxhash64("key", F.lit(k))).alias(f"x{k}") for k in (1, 2))).where("m > 1")
+    once = members.groupBy("m", "x1", "x2").agg(F.min("token").alias("token")).select("token")
+    return tokens.join(once, "token")
 
 
 def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, bool]:
@@ -439,15 +483,14 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tu
     few, most = FREQUENT_FROM, max(FREQUENT_IN_SLICE, FREQUENT_FROM + 1)
     sent = docs.mapInArrow(lambda it: _send(it, shards, most), _SENT)
     met = common.stored(sent.repartitionById(shards, F.col("shard")).mapInArrow(lambda it: _meet(it, few), _MET), "jaccard-met")
-    facts = met.where(f"kind = {_FACT}").select("uid", "id", "n", F.col("a").alias("key"), "cells", "slack")
+    facts = met.where(f"kind = {_FACT}").select("uid", "id", "n", F.col("a").alias("key"), "cells", "slack", "p0", "p1", "p2", "p3")
     reps = facts.where("n > 0").groupBy("key").agg(F.min("uid").alias("rep"), F.count("*").alias("copies"))
-    nodes = facts.join(reps.select("rep", "copies"), facts["uid"] == F.col("rep")).select("key", "uid", "n", "cells", "slack", "copies")
+    nodes = facts.join(reps.select("rep", "copies"), facts["uid"] == F.col("rep")).select("key", "uid", "n", "cells", "slack", "copies", "p0", "p1", "p2", "p3")
     nodes = common.stored(nodes if unique else nodes.dropDuplicates(["key"]), "jaccard-nodes")
 
     # weak sets: more parts are empty or of frequent signatures than are spare
-    frequent = met.where(f"kind = {_FREQUENT}").groupBy(F.col("b").alias("key"), "win").agg(F.count("*").alias("bad"))
-    ranks = F.expr("map_from_arrays(array(" + ",".join(str(j) for j, _ in schemes(1 << 40)) + "), array(" + ",".join(str(k) for k, _ in enumerate(schemes(1 << 40))) + "))")
-    spoiled = frequent.join(nodes.select("key", "slack"), "key").where(F.col("bad") > F.get(F.col("slack"), F.element_at(ranks, F.col("win")))).select("key")
+    frequent = met.where(f"kind = {_FREQUENT}").select(F.col("b").alias("key"), F.expr("cast(a & 3 AS int)").alias("turn")).groupBy("key", "turn").agg(F.count("*").alias("bad"))
+    spoiled = frequent.join(nodes.select("key", "slack"), "key").where(F.col("bad") > F.get("slack", "turn")).select("key")
     bare = nodes.where("array_min(slack) < 0").select("key")
     weak = common.stored(spoiled.unionByName(bare).distinct(), "jaccard-weak")
     pairs = met.where(f"kind = {_PAIR}").select("a", "b").distinct()
@@ -458,7 +501,7 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tu
     texts = common.stored(_texts_of(docs if unique else docs.dropDuplicates(["uid"]), common.stored(wanted, "jaccard-wanted")), "jaccard-texts")
     tokens = common.stored(weak_tokens(texts.where("weak").select("key", "text")), "jaccard-tokens")
     held = links = found = None
-    last = False
+    last, turns = False, 0
     turn = pairs.unionByName(possible(nodes, _against(tokens.select("token", "key", F.col("key").alias("part"))))).distinct()
     while True:
         turn = common.stored(turn if held is None else turn.join(held, ["a", "b"], "left_anti"), "jaccard-turn")
@@ -477,10 +520,10 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tu
         open_ = common.stored(placed.join(apart, "token").select("token", "key", "n", "part", F.expr("(all * all - same) / 2 / all").alias("share")), "jaccard-open")
         last = 20 * right < many or (open_.agg(F.sum("share")).first()[0] or 0) <= FEW * rows
         if last:
-            rest = open_.alias("l").join(open_.alias("r"), F.expr("l.token = r.token AND l.key < r.key AND l.part <> r.part AND 4 * least(l.n, r.n) >= 3 * greatest(l.n, r.n)"))
-            turn = _ordered(rest.select(F.col("l.key").alias("a"), F.col("r.key").alias("b")))
+            turn = _all_of_parts(open_, tokens, nodes, found)
         else:
-            turn = _against(open_)
+            turns += 1
+            turn = _against(open_, turns)
         turn = possible(nodes, turn)
 
     # the least uid of each class, for the sets that are linked or repeat; all others are alone
