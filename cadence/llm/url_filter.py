@@ -16,7 +16,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-BUCKETS, GRAMS, LABELLED_MOST = 2048, (3, 4), 10_000
+BUCKETS, GRAMS, LABELLED_MOST = 4096, (3, 4), 10_000
 #: Probability from which a URL without a rule is blocked.
 BLOCK_AT = 0.6
 #: Rule and verdict.
@@ -50,12 +50,16 @@ def grams(host: Column, path: Column) -> Column:
     """Buckets of the n-grams of host and path, each with the marks ^ and $ at its ends; repeated as often as they occur.
 
     Host and path share their buckets, so a word that was seen in one is known in the other."""
+    def gram(framed: Column, n: int):
+        # of one parameter: a second one would be the index
+        return lambda i: F.pmod(F.xxhash64(F.substring(framed, i, F.lit(n))), F.lit(BUCKETS)).cast("int")
+
     def of(text: Column) -> Column:
         framed = F.concat(F.lit("^"), F.lower(text), F.lit("$"))
         parts = []
         for n in GRAMS:
             last = F.length(framed) - F.lit(n - 1)
-            cut = F.transform(F.sequence(F.lit(1), F.greatest(last, F.lit(1))), lambda i, n=n: F.pmod(F.xxhash64(F.substring(framed, i, F.lit(n))), F.lit(BUCKETS)).cast("int"))
+            cut = F.transform(F.sequence(F.lit(1), F.greatest(last, F.lit(1))), gram(framed, n))
             parts.append(F.when((last >= 1) & (F.length(text) > 0), cut).otherwise(F.array().cast("array<int>")))
         return F.concat(*parts)
 

@@ -4,8 +4,6 @@ import base64
 import hashlib
 from urllib.parse import urlsplit
 
-import pytest
-
 from cadence.llm import common, url_filter, warc
 
 URLS = [None, "", "nonsense", "http://", "http://Example.NET/en/x", "https://a.example.net/en/", "http://example.net/fr/", "http://example.net", "http://other.net/", "http://x.example.com/de/1", "http://example.com/DE/1", "https://q.org/fr/?x=/en", "https://q.org?fr/", "http://net/", "http://notexample.com/de/", "http://user@casino.example.org/#frag", "x://y\nz/p"]
@@ -43,7 +41,6 @@ def test_urls(spark):
     assert url_filter.judge(df.limit(0), url_filter.labelled_urls(spark)).count() == 0
 
 
-@pytest.mark.xfail(reason="known weakness: an unseen shape of URL is judged badly, 37 of 62 right for one of them")
 def test_regression_on_held_out_urls(spark):
     """Every shape of URL in turn is left out of the fit and judged."""
     from pyspark.sql import functions as F
@@ -59,6 +56,23 @@ def test_regression_on_held_out_urls(spark):
         assert sum(right) >= 0.85 * len(right)  # two thirds are of the larger class
 
 
+def test_log_odds_against_a_plain_version(spark):
+    """n-grams cut and hashed in Python give the buckets and the score of the expressions."""
+    import xxhash
+    from pyspark.sql import functions as F
+
+    weights, intercept = url_filter.fit(url_filter.labelled_urls(spark))
+    g = url_filter.grams(url_filter.host_of(F.col("url")), url_filter.path_of(F.col("url")))
+    df = spark.createDataFrame([(u,) for u in URLS], "url string")
+    for r in df.select("url", g.alias("g"), url_filter.score(g, weights, intercept).alias("z")).collect():
+        want = []
+        for part in cut(r["url"]):
+            framed = f"^{part.lower()}$"
+            want += [xxhash.xxh64(framed[k : k + n].encode(), seed=42).intdigest() % url_filter.BUCKETS for n in url_filter.GRAMS if part for k in range(len(framed) - n + 1)]
+        assert sorted(r["g"]) == sorted(want)
+        assert abs(r["z"] - (intercept + sum(weights[b] for b in want) / max(1, len(want)) ** 0.5)) < 1e-9
+
+
 def test_archives(spark):
     rows = [(1, "http://a/", "same"), (2, None, "same"), (3, "http://c/", None), (4, "x\ny", ""), (5, "u", "über" * 9), (9, "v", "same"), (9, "v", "same"), (9, "v", "differs"), (None, "n", "same")]
     df = spark.createDataFrame([(*r, 1) for r in rows], "page_id long, url string, html string, digest int")
