@@ -42,6 +42,26 @@ def stored(df: DataFrame, tag: str, codec: str = "zstd") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Bits of a map of keys that goes to all executors: at most 4 MB, as words of 64 bits with their number.
+MAP_BITS = 1 << 24
+
+
+def told(df: DataFrame, key: str, wanted: DataFrame, flag: str) -> DataFrame:
+    """df with a boolean column: False only if df's key is not among wanted's column of that name.
+
+    The map of bits is of a fixed size, so it may be broadcast whatever wanted holds; where very much is wanted it says True too
+    often, never False."""
+    slot = F.pmod(F.xxhash64(F.col(key)), F.lit(MAP_BITS))
+    words = wanted.select(slot.alias("__s")).groupBy(F.expr("__s div 64").alias("__word")).agg(F.expr("bit_or(shiftleft(1L, cast(__s % 64 AS int)))").alias("__bits"))
+    asked = df.withColumn("__s", slot).withColumn("__at", F.expr("__s div 64")).join(F.broadcast(words), F.expr("__at = __word"), "left")
+    return asked.withColumn(flag, F.expr("coalesce((shiftrightunsigned(__bits, cast(__s % 64 AS int)) & 1L) = 1, false)")).drop("__s", "__at", "__word", "__bits")
+
+
+def plain_names(df: DataFrame) -> DataFrame:
+    """df with its columns named c0, c1, ..., so that no name of its own clashes with an operator's."""
+    return df.toDF(*[f"c{k}" for k in range(len(df.columns))])
+
+
 def partitions(spark: SparkSession, rows: int, per: int) -> int:
     """As many partitions as the rows need, and at least those that the session asks for."""
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // per))

@@ -62,8 +62,6 @@ EACH = 400  # members of one verification group
 FEW = 0.25  # pairs for each row that the last turn may make for certain
 TRIED = 4  # leaders that a weak set is held against in one turn
 CLASS = 1.07  # sizes of weak sets are dealt with by class, each this much larger
-#: Bits of the map of wanted documents that goes to all executors, at most 4 MB as words of 64 bits with their number.
-WANTED_BITS = 1 << 24
 
 
 class Scheme(NamedTuple):
@@ -452,10 +450,7 @@ def _all_of_parts(open_: DataFrame, tokens: DataFrame, nodes: DataFrame, found:
 
 def _texts_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """(key, weak, text) of wanted (uid, key, weak). A map of bits, of fixed size, keeps most other texts out of the shuffle."""
-    slot = F.pmod(F.xxhash64("uid"), F.lit(WANTED_BITS))
-    words = wanted.select(slot.alias("s")).groupBy(F.expr("s div 64").alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(s % 64 AS int)))").alias("bits"))
-    marked = docs.withColumn("__s", slot).withColumn("__word", F.expr("__s div 64"))
-    some = marked.join(F.broadcast(words), marked["__word"] == words["word"]).where("(shiftrightunsigned(bits, cast(__s % 64 AS int)) & 1L) = 1").select(F.col("uid").alias("__uid"), "text")
+    some = common.told(docs.select("uid", "text"), "uid", wanted, "hit").where("hit").select(F.col("uid").alias("__uid"), "text")
     return some.join(wanted.hint("merge"), some["__uid"] == wanted["uid"]).select("key", "weak", "text")
 
 

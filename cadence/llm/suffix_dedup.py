@@ -1,25 +1,26 @@
 """Suffix-array dedup: removes the later copies of long passages and keeps the first.
 
-A byte goes if it lies in a string of `span` bytes that also starts in a document of smaller id. In
-suffix order such a string stands in a run of suffixes that share their first `span` bytes, and the
-least document of that run says whether a smaller document has it. The longest previous factor would
-say no more at `span`, so the query builds none; `suffix_array` and `lpf` are there for tests.
+A byte goes if it lies in a string of `span` bytes that also starts in a document of smaller id, that is, where the
+longest previous factor, taken over documents and cut off at `span`, is `span`. In suffix order, with equal strings
+in the order of their documents, that factor is shared with the previous suffix of a smaller document, if with any:
+the next one can share no more (`lpf` is the form for one text, with both).
 
 No machine can hold the suffixes of all texts, so the suffix array is cut into shards that no match
 crosses: every string of `span` bytes contains an anchor, the 16 bytes of least hash in it, so two
 equal strings have the same anchor at the same place. Three steps:
 
 1. Anchors (about one byte in 18) go to shards by their hash with a hash of all bytes that any string
-   over the anchor can reach. Anchors found once are done. Where the reach equals that of a smaller
-   document, all of it goes, without its bytes having moved.
+   over the anchor can reach (80 bits of both together). Anchors found once are done. Where the reach equals that of
+   a smaller document, all of it goes, without its bytes having moved; within a slice of texts this is seen before
+   anything is sent, so what every document has is sent once for each slice.
 2. What is left are edges of copies: anchors of several documents in unequal surroundings. Only for
-   these are the bytes in reach sent, and each shard ranks their strings of `span` bytes and asks for the
-   least document of equal ranks.
-3. Both kinds of spans meet the text again by document.
+   these are the bytes in reach sent; each shard sorts their suffixes and looks at the previous smaller document.
+3. Both kinds of spans meet the text again by document. A map of bits, of fixed size, keeps texts without spans
+   out of the shuffle.
 
 Defined cases: null or short texts lose nothing; ids that are equal do not count as smaller, so
 repeated rows keep their text; a null id is larger than all others; ids repeat or are null: rows are
-told apart by a hash of id and text. Extra columns pass through. Empty tables give empty results.
+told apart by a hash of id and text. Extra columns pass through, whatever their names. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -165,8 +166,11 @@ def _unpack(blob: bytes) -> list[np.ndarray]:
     return [gram, lo.astype(_U) | (hi.astype(_U) << _U(32)), order, uid + order, pos]
 
 
+_SENT = "shard int, blob binary, uid long, pos int"
+
+
 def _send(batches, shards: int, span: int):
-    """(shard, packed anchors) of (uid, order, text)."""
+    """Packed anchors by shard, of (uid, order, text); and (uid, pos) of those that a smaller document of the slice has with all in reach."""
     for batch in batches:
         for part in common.slices(batch, batch.schema.names[2], 4 << 20):
             uids, orders = (part.column(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in (0, 1))
@@ -181,8 +185,18 @@ def _send(batches, shards: int, span: int):
             gram, reach, order, uid, pos = (np.concatenate(x) for x in zip(*kept, strict=True))
             if not len(gram):
                 continue
+            by = np.lexsort((order, reach, gram))
+            gram, reach, order, uid, pos = (x[by] for x in (gram, reach, order, uid, pos))
+            run = np.flatnonzero(_runs(gram, reach))
+            gone = order > np.repeat(order[run], np.diff(np.append(run, len(gram))))
+            where = np.flatnonzero(gone)
+            if len(where):
+                none = pa.nulls(len(where), pa.binary())
+                to = (common.mix(uid[where].view(_U)) % _U(shards)).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(to), none, pa.array(uid[where]), pa.array(pos[where].astype(np.int32))], names=["shard", "blob", "uid", "pos"])
             shard = (((gram >> _U(32)) * _U(shards)) >> _U(32)).astype(np.int32)
-            by = np.argsort(shard, kind="stable")
+            by = np.flatnonzero(~gone)
+            by = by[np.lexsort((pos[by], uid[by], order[by], shard[by]))]
             shard = shard[by]
             edges = np.flatnonzero(np.diff(shard, prepend=-1))
             ids, blobs = [], []
@@ -190,7 +204,7 @@ def _send(batches, shards: int, span: int):
                 pick = by[a:b]
                 ids.append(int(shard[a]))
                 blobs.append(_pack(gram[pick], reach[pick], order[pick], uid[pick], pos[pick]))
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], names=["shard", "blob"])
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary()), pa.nulls(len(ids), pa.int64()), pa.nulls(len(ids), pa.int32())], names=["shard", "blob", "uid", "pos"])
 
 
 def _runs(*keys: np.ndarray) -> np.ndarray:
@@ -206,8 +220,12 @@ def _meet(batches):
     """(uid, pos, group): group is null where all in reach goes, else the anchor that several surroundings share."""
     held: dict[int, list] = {}
     for batch in batches:
+        gone = batch.filter(batch.column(2).is_valid())
+        if gone.num_rows:
+            yield pa.RecordBatch.from_arrays([gone.column(2), gone.column(3), pa.nulls(gone.num_rows, pa.int64())], names=["uid", "pos", "grp"])
         for shard, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-            held.setdefault(shard, []).append(_unpack(blob.as_buffer().to_pybytes()))
+            if blob.is_valid:
+                held.setdefault(shard, []).append(_unpack(blob.as_buffer().to_pybytes()))
     for shard in list(held):
         gram, reach, order, uid, pos = (np.concatenate(x) for x in zip(*held.pop(shard), strict=True))
         # only hashes found twice need the full sort
@@ -260,13 +278,16 @@ def earlier_strings(group: np.ndarray, context: np.ndarray, left: np.ndarray, ri
     rank = rank[:, :starts]
     valid = (np.arange(starts)[None, :] >= (back - left)[:, None]) & (np.arange(starts)[None, :] + span <= (back + right)[:, None])
     rec, start = np.nonzero(valid)
+    out = np.zeros((n, starts), bool)
+    if not len(rec):
+        return out
+    # suffix order; the previous smaller document of a suffix stands before all suffixes of its own string and document
     by = np.lexsort((order[rec], rank[rec, start], group[rec]))
     rec, start = rec[by], start[by]
-    run = _runs(group[rec], rank[rec, start]) if len(rec) else np.zeros(0, bool)
-    out = np.zeros((n, starts), bool)
-    if len(rec):
-        smallest = order[rec][np.flatnonzero(run)][np.cumsum(run) - 1]
-        out[rec, start] = order[rec] > smallest
+    string = np.cumsum(_runs(group[rec], rank[rec, start]))
+    own = np.flatnonzero(_runs(string, order[rec]))
+    before = np.repeat(own, np.diff(np.append(own, len(rec)))) - 1
+    out[rec, start] = (before >= 0) & (string[np.maximum(before, 0)] == string)  # the longest previous factor reaches span
     return out
 
 
@@ -323,61 +344,51 @@ def _united(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return [tuple(x) for x in out]
 
 
-def spans_to_remove(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", span: int = SPAN) -> DataFrame:
-    """df with its own columns, `__uid` and `__spans`: the byte spans that go, as a flat sorted list of starts and ends."""
+def spans_to_remove(df: DataFrame, id_col: str, text_col: str, span: int = SPAN) -> DataFrame:
+    """df with a column `__spans`: the byte spans that go, as a flat list of starts and ends, null if none. df has no names with two lines in front."""
     spark, columns = df.sparkSession, df.columns
     size, rows, ids = df.agg(F.sum(F.octet_length(F.col(text_col))), F.count("*"), F.count(id_col)).first()
     unique = rows == ids and df.groupBy(id_col).count().where("count > 1").isEmpty()
     order = F.coalesce(F.col(id_col).cast("long"), F.lit(LAST))
-    keyed = df.withColumn("__uid", order if unique else F.xxhash64(id_col, text_col)).withColumn("__order", order)
+    keyed = df.withColumn("__uid", order if unique else F.xxhash64(id_col, text_col))
     shards = common.partitions(spark, size or 0, SHARD_BYTES)
-    sent = keyed.select("__uid", "__order", text_col).mapInArrow(lambda it: _send(it, shards, span), "shard int, blob binary")
-    marks = sent.repartitionById(shards, F.col("shard")).mapInArrow(_meet, "uid long, pos int, grp long")
-    # positions in one document are bounded by its length
-    per_doc = marks.groupBy("uid").agg(F.collect_list(F.when(F.col("grp").isNull(), F.col("pos"))).alias("__gone"), F.collect_list(F.when(F.col("grp").isNotNull(), F.col("pos"))).alias("__at"), F.collect_list("grp").alias("__grp"))
-    met = keyed.join(per_doc, keyed["__uid"] == per_doc["uid"], "left").drop("uid")
+    sent = keyed.select("__uid", order.alias("__order"), text_col).mapInArrow(lambda it: _send(it, shards, span), _SENT)
+    met = sent.repartitionById(shards, F.col("shard")).mapInArrow(_meet, "uid long, pos int, grp long")
+    marks = common.stored(met.select(F.col("uid").alias("__uid"), "pos", "grp"), "dedup-marks")
     back = span - GRAM
-    schema = T.StructType([*df.schema.fields, T.StructField("__uid", T.LongType()), T.StructField("__spans", T.ArrayType(T.IntegerType())), T.StructField("__open", T.ArrayType(T.StructType([T.StructField("grp", T.LongType()), T.StructField("ord", T.LongType()), T.StructField("pos", T.IntegerType()), T.StructField("lft", T.IntegerType()), T.StructField("ctx", T.BinaryType())])))])
-    at, wide = columns.index(text_col), len(columns)
+
+    # positions in one document are bounded by its length
+    open_ = marks.where("grp IS NOT NULL")
+    places = open_.groupBy("__uid").agg(F.collect_list(F.struct("pos", "grp")).alias("at"))
+    asked = common.told(keyed.select("__uid", order.alias("__order"), text_col), "__uid", open_, "__hit").where("__hit").drop("__hit")
+    asked = asked.join(places.withColumnRenamed("__uid", "__p").hint("merge"), F.expr("__uid = __p")).select("__uid", "__order", text_col, F.col("at.pos").alias("pos"), F.col("at.grp").alias("grp"))
 
     def contexts(batches):
         for batch in batches:
             for part in common.slices(batch, text_col):
-                spans, flat = [], [[], [], [], [], []]
-                edge = [0]
-                rows = zip(part.column(at).to_pylist(), *(part.column(wide + k).to_pylist() for k in range(1, 5)), strict=True)
-                for text, order, gone, places, groups in rows:
-                    if gone or places:
-                        raw = text.encode()
-                        n = len(raw)
-                        spans.append([x for s in _united([(max(0, p - back), min(n, p + span)) for p in gone or ()]) for x in s])
-                        for p, g in zip(places or (), groups or (), strict=True):
-                            a = max(0, p - back)
-                            for column, value in zip(flat, (g, order, p, p - a, raw[a : p + span]), strict=True):
-                                column.append(value)
-                    else:
-                        spans.append([])
-                    edge.append(len(flat[0]))
-                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary())
-                inner = pa.StructArray.from_arrays([pa.array(c, k) for c, k in zip(flat, kinds, strict=True)], names=["grp", "ord", "pos", "lft", "ctx"])
-                none = pa.array(np.diff(edge) == 0)
-                opened = pa.ListArray.from_arrays(pa.array(edge, pa.int32()), inner, mask=none)
-                yield pa.RecordBatch.from_arrays([*part.columns[: wide + 1], pa.array(spans, pa.list_(pa.int32())), opened], names=schema.names)
-
-    first = common.stored(met.select(*columns, "__uid", "__order", "__gone", "__at", "__grp").mapInArrow(contexts, schema), "dedup-spans")
-    edges = first.where("__open is not null").select("__uid", F.explode("__open").alias("e")).select("e.grp", F.col("__uid").alias("uid"), "e.ord", "e.pos", "e.lft", "e.ctx")
-    parts = common.partitions(spark, edges.count(), SHARD_EDGES)
+                flat = [[], [], [], [], [], []]
+                for uid, ord_, text, places, groups in zip(*(part.column(k).to_pylist() for k in range(5)), strict=True):
+                    raw = text.encode()
+                    for p, g in zip(places, groups, strict=True):
+                        a = max(0, p - back)
+                        for column, value in zip(flat, (g, uid, ord_, p, p - a, raw[a : p + span]), strict=True):
+                            column.append(value)
+                kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(flat, kinds, strict=True)], names=["grp", "uid", "ord", "pos", "lft", "ctx"])
+
+    edges = asked.mapInArrow(contexts, "grp long, uid long, ord long, pos int, lft int, ctx binary")
+    parts = common.partitions(spark, open_.count(), SHARD_EDGES)
     more = edges.repartition(parts, "grp").sortWithinPartitions("grp").mapInArrow(lambda it: _edges(it, span), "uid long, a int, b int")
-    more = more.groupBy("uid").agg(F.flatten(F.collect_list(F.array("a", "b"))).alias("__more"))
-    closed = first.where("__open is null").select(*columns, "__uid", "__spans")
-    still = first.where("__open is not null").drop("__open")
-    still = still.join(more, still["__uid"] == more["uid"], "left").select(*columns, "__uid", F.concat("__spans", F.coalesce("__more", F.array().cast("array<int>"))).alias("__spans"))
-    return closed.unionByName(still)
+    gone = marks.where("grp IS NULL").select(F.col("__uid").alias("uid"), F.expr(f"pos - {back}").alias("a"), F.expr(f"pos + {span}").alias("b"))
+    spans = common.stored(gone.unionByName(more).groupBy("uid").agg(F.flatten(F.collect_list(F.array("a", "b"))).alias("__spans")), "dedup-spans")
+    asked = common.told(keyed, "__uid", spans.select(F.col("uid").alias("__uid")), "__hit")
+    some = asked.where("__hit").join(spans.hint("merge"), F.expr("__uid = uid"), "left")
+    return asked.where("NOT __hit").select(*columns, F.lit(None).cast("array<int>").alias("__spans")).unionByName(some.select(*columns, "__spans"))
 
 
 def _cut(text: str | None, flat: list[int]) -> tuple[bytes, list[tuple[int, int]], bytes]:
     raw = (text or "").encode()
-    spans = _united(list(zip(flat[::2], flat[1::2], strict=True)))
+    spans = _united([(max(0, a), min(len(raw), b)) for a, b in zip(flat[::2], flat[1::2], strict=True)])
     kept, at = [], 0
     for a, b in spans:
         kept.append(raw[at:a])
@@ -387,12 +398,12 @@ def _cut(text: str | None, flat: list[int]) -> tuple[bytes, list[tuple[int, int]
 
 def report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", span: int = SPAN) -> DataFrame:
     """(id, n_bytes, n_removed, n_spans, kept_sha256) of every row."""
-    marked = spans_to_remove(df.select(id_col, text_col), id_col, text_col, span).select(id_col, text_col, "__spans")
+    marked = spans_to_remove(df.select(id_col, text_col).toDF("c0", "c1"), "c0", "c1", span)
     out = T.StructType([T.StructField(id_col, df.schema[id_col].dataType), *(T.StructField(c, T.LongType()) for c in ("n_bytes", "n_removed", "n_spans")), T.StructField("kept_sha256", T.StringType())])
 
     def run(batches):
-        for batch in (x for b in batches for x in common.slices(b, text_col)):
-            rows = [_cut(t, s) for t, s in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
+        for batch in (x for b in batches for x in common.slices(b, "c1")):
+            rows = [_cut(t, s or []) for t, s in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(r) for r, _, _ in rows], pa.int64()), pa.array([len(r) - len(k) for r, _, k in rows], pa.int64()), pa.array([len(s) for _, s, _ in rows], pa.int64()), pa.array([hashlib.sha256(k).hexdigest() for _, _, k in rows])], names=out.names)
 
     return marked.mapInArrow(run, out)
@@ -400,11 +411,12 @@ def report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", span:
 
 def deduplicated(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", span: int = SPAN) -> DataFrame:
     """df with the later copies cut out of its text; a character that is cut only in part stays whole."""
-    marked = spans_to_remove(df, id_col, text_col, span).select(*df.columns, "__spans")
     at, n = df.columns.index(text_col), len(df.columns)
+    plain = common.plain_names(df)
+    marked = spans_to_remove(plain, f"c{df.columns.index(id_col)}", f"c{at}", span)
 
     def run(batches):
-        for batch in (x for b in batches for x in common.slices(b, text_col)):
+        for batch in (x for b in batches for x in common.slices(b, f"c{at}")):
             texts = []
             for text, flat in zip(batch.column(at).to_pylist(), batch.column(n).to_pylist(), strict=True):
                 if flat:
@@ -421,4 +433,4 @@ def deduplicated(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 texts.append(text)
             yield pa.RecordBatch.from_arrays([*batch.columns[:at], pa.array(texts, batch.schema.field(at).type), *batch.columns[at + 1 : n]], names=batch.schema.names[:n])
 
-    return marked.mapInArrow(run, df.schema)
+    return marked.mapInArrow(run, plain.schema).toDF(*df.columns)
