@@ -2,12 +2,12 @@
 
 A text is a lattice whose edges are the pieces that spell part of it. Forward filtering sums, for each
 place, the weight of all ways to reach it; backward sampling draws from the end one piece at a time in
-proportion, so a whole segmentation is drawn with its exact probability. Draws are hashes of the row
-key, the place and the seed, so a row gets the same segmentation in every run and on every executor.
+proportion, so a whole segmentation is drawn with its exact probability. Draws are numbers of the row
+key, the unit's place, the step and the seed, so a row gets the same segmentation in every run and on every executor.
 
 Pieces have white space only in front, so the lattice falls apart before every run of spaces; units
 (spaces and the letters after them) are filtered once for each distinct unit, and all occurrences are
-sampled together, one step backward at a time, in numpy.
+sampled together, one step backward at a time, in numpy. Units that occur again are remembered, within a bound.
 
 Weights: a unigram model's log probabilities; for a merge model, whose scores are ranks, Zipf's law,
 -log(1 + rank); both times `theta` (0: all segmentations alike, large: the best one).
@@ -15,7 +15,8 @@ Weights: a unigram model's log probabilities; for a merge model, whose scores ar
 Defined cases: a null text gives a null list and decodes to null; an empty text gives an empty list;
 characters without a piece (the space sign of the model itself included) are spelled in bytes, so
 decoding is lossless for every text; a null key is a key of its own; equal keys with equal texts get
-equal segmentations; extra columns pass through.
+equal segmentations; a run of more than LONG_UNIT letters (or spaces) without a break is cut there, and no piece
+crosses the cut; extra columns pass through, but one of the name of the result is replaced.
 """
 
 from __future__ import annotations
@@ -24,6 +25,7 @@ import re
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -31,10 +33,12 @@ from pyspark.sql import types as T
 from . import common
 
 SIGN = "▁"
-_UNITS = re.compile(r" *[^ ]+| +")
+#: A longer run of letters or of spaces is cut, so the lattice of one unit is bounded.
+LONG_UNIT = 4096
+_UNITS = re.compile(r" {0,%d}[^ ]{1,%d}| {1,%d}" % (LONG_UNIT, LONG_UNIT, LONG_UNIT))
 _BASE = np.uint64(0x100000001B3)
 #: Bytes of filtered lattices that a worker keeps.
-REMEMBERED = 96 << 20
+REMEMBERED = 64 << 20
 BYTE_WEIGHT = -30.0
 
 
@@ -75,6 +79,8 @@ class Model:
         self.bits = np.zeros(1 << 20, bool)
         self.bits[(self.keys * common._ODD >> np.uint64(44)).astype(np.int64)] = True
         self.byte_weight = theta * BYTE_WEIGHT
+        self.letters = np.ones(len(self.spelled) + 1, np.int32)  # of every piece; the last one is for characters in bytes
+        self.letters[ids] = [len(t) for t in texts]
 
     @staticmethod
     def key(text: str) -> int:
@@ -87,8 +93,8 @@ class Model:
 class Lattice:
     """Filtered units of one worker, kept in a table of bounded size.
 
-    A place of a unit is a row; its pieces, those that end there, are a run of edges with the cumulated
-    probability of each. Rows of one place of all units lie together, so filtering goes place by place."""
+    A place of a unit points to its pieces, those that end there: a run of edges with the cumulated
+    probability of each, in parts of 2 ** 31. Rows of one place of all units lie together, so filtering goes place by place."""
 
     def __init__(self, model: Model):
         self.model = model
@@ -96,11 +102,11 @@ class Lattice:
 
     def forget(self) -> None:
         self.known: dict[str, int] = {}
-        self.start, self.size, self.row, self.first = (np.zeros(0, np.int32) for _ in range(4))
-        self.cum, self.piece, self.span = np.zeros(0, np.float32), np.zeros(0, np.int32), np.zeros(0, np.int8)
+        self.start, self.size, self.place = (np.zeros(0, np.int32) for _ in range(3))
+        self.cum, self.piece = np.zeros(0, np.uint32), np.zeros(0, np.int32)
 
     def held(self) -> int:
-        return sum(x.nbytes for x in (self.start, self.size, self.row, self.first, self.cum, self.piece, self.span))
+        return sum(x.nbytes for x in (self.start, self.size, self.place, self.cum, self.piece))
 
     def add(self, units: list[str]) -> None:
         m = self.model
@@ -157,10 +163,11 @@ class Lattice:
             chance[a:b] = part / np.repeat(total, here)
         cum = np.cumsum(chance)
         cum -= np.repeat(cum[first[:-1]] - chance[first[:-1]], count)
-        cum[first[1:] - 1] = 1.0
+        cum = (np.clip(cum, 0.0, 1.0) * (1 << 31)).astype(np.uint32)
+        cum[first[1:] - 1] = 1 << 31
         where = np.empty(len(units), np.int64)
         where[order] = start
-        for name, new in (("start", len(self.row) + where), ("row", len(self.first) + row), ("first", len(self.cum) + first[:-1]), ("size", size), ("cum", cum), ("piece", piece), ("span", span)):
+        for name, new in (("start", len(self.place) + where), ("place", len(self.cum) + first[row]), ("size", size), ("cum", cum), ("piece", piece)):
             old = getattr(self, name)
             setattr(self, name, np.concatenate([old, new.astype(old.dtype)]))
         known = self.known
@@ -176,31 +183,30 @@ class Lattice:
         flat = [u for units in cut for u in units]
         ids = list(map(known.get, flat))
         if None in ids:
-            self.add(sorted({u for u, i in zip(flat, ids, strict=True) if i is None}))
+            self.add(list(dict.fromkeys([u for u, i in zip(flat, ids, strict=True) if i is None])))
             ids = list(map(known.__getitem__, flat))
         count, ids = np.array([len(units) for units in cut], np.int64), np.array(ids, np.int64)
         doc = np.repeat(np.arange(len(texts)), count)
         rank = np.arange(len(ids)) - (np.cumsum(count) - count)[doc]
         salt = common.mix(common.mix(keys + np.uint64(seed) * common._MUL)[doc] + rank.astype(np.uint64))
         base, left = self.start[ids] - 1, self.size[ids]
+        letters, place, cum, piece = self.model.letters, self.place, self.cum, self.piece
         live = np.arange(len(ids))
         who, drawn = [], []
         while len(live):
-            here = left[live]
-            at = self.first[self.row[base[live] + here]]
-            x = (salt[live] + here.astype(np.uint64)) * common._ODD
-            x ^= x >> np.uint64(29)
-            x *= common._MUL
-            u = (x >> np.uint64(11)).astype(np.float64) / (1 << 53)
-            on = np.flatnonzero(self.cum[at] <= u)
+            at = place[base + left]
+            salt = salt * common._ODD + common._MUL  # a number for each unit and step
+            u = (salt >> np.uint64(33)).astype(np.uint32)
+            on = np.flatnonzero(cum[at] <= u)
             while len(on):
                 at[on] += 1
-                on = on[self.cum[at[on]] <= u[on]]
+                on = on[cum[at[on]] <= u[on]]
             who.append(live)
-            drawn.append(self.piece[at])
-            here -= self.span[at]
-            left[live] = here
-            live = live[here > 0]
+            found = piece[at]
+            drawn.append(found)
+            left = left - letters[np.maximum(found, -1)]
+            on = np.flatnonzero(left > 0)
+            live, base, left, salt = live[on], base[on], left[on], salt[on]
         per = np.zeros(len(ids), np.int64)
         for w in who:
             per[w] += 1
@@ -226,6 +232,9 @@ class Lattice:
 def encode(df: DataFrame, model_path: str, key_col: str = "doc_id", text_col: str = "text", theta: float = 1.0, seed: int = 1, out_col: str = "pieces") -> DataFrame:
     """df with a list of piece ids, one sampled segmentation for each row."""
     keyed = df.withColumn("__key", F.xxhash64(F.col(key_col)))
+    if out_col in df.columns:
+        keyed = keyed.drop(out_col)
+    fields = [f for f in df.schema.fields if f.name != out_col]
 
     def run(batches):
         lattice = Lattice(Model(model_path, theta))
@@ -238,18 +247,42 @@ def encode(df: DataFrame, model_path: str, key_col: str = "doc_id", text_col: st
                 lists = pa.ListArray.from_arrays(pa.array(edge, pa.int32()), pa.array(ids, pa.int32()), mask=gone)
                 yield pa.RecordBatch.from_arrays([*part.columns[:-1], lists], names=[*part.schema.names[:-1], out_col])
 
-    return keyed.mapInArrow(run, T.StructType([*df.schema.fields, T.StructField(out_col, T.ArrayType(T.IntegerType()))]))
+    return keyed.mapInArrow(run, T.StructType([*fields, T.StructField(out_col, T.ArrayType(T.IntegerType()))]))
 
 
 def decode(df: DataFrame, model_path: str, pieces_col: str = "pieces", out_col: str = "decoded") -> DataFrame:
     """df with the text that the piece ids spell, without the model's leading space."""
+    df = df.drop(out_col)
 
     def run(batches):
         spelled = Model(model_path).spelled
+        table = np.frombuffer(b"".join(spelled), np.uint8)
+        size = np.array([len(x) for x in spelled], np.int64)
+        start = np.cumsum(size) - size
+
+        def text_of(lists) -> pa.Array:
+            """All at once: the bytes of every piece are gathered from one table."""
+            ids, count = lists.flatten().to_numpy(zero_copy_only=False), np.asarray(lists.value_lengths().fill_null(0)).astype(np.int64)
+            edge = np.concatenate([[0], np.cumsum(count)])
+            begin, wide = start[ids], size[ids]
+            first = edge[:-1][count > 0]  # the model's leading space
+            begin[first] += 1
+            wide[first] -= 1
+            stop = np.cumsum(wide)
+            raw = table[np.repeat(begin - (stop - wide), wide) + np.arange(int(stop[-1]) if len(stop) else 0)]
+            off = np.concatenate([[0], stop])[edge].astype(np.int32)
+            null = lists.is_null()
+            whole = pa.Array.from_buffers(pa.binary(), len(lists), [None, pa.py_buffer(off.tobytes()), pa.py_buffer(raw.tobytes())]).cast(pa.string())
+            return pa.compute.if_else(null, pa.scalar(None, pa.string()), whole)
+
         for batch in batches:
             lists = batch.column(batch.schema.get_field_index(pieces_col))
-            text = [None if not x.is_valid else b"".join(map(spelled.__getitem__, x.values.to_pylist()))[1:].decode() for x in lists]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(text, pa.string())], names=[*batch.schema.names, out_col])
+            upto = np.cumsum(np.asarray(lists.value_lengths().fill_null(0)).astype(np.int64))
+            at = 0
+            while at < batch.num_rows:  # about a million pieces at a time
+                stop = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + (1 << 20), side="right")))
+                yield pa.RecordBatch.from_arrays([*(c.slice(at, stop - at) for c in batch.columns), text_of(lists.slice(at, stop - at))], names=[*batch.schema.names, out_col])
+                at = stop
 
     return df.mapInArrow(run, T.StructType([*df.schema.fields, T.StructField(out_col, T.StringType())]))
 
