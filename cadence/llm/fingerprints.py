@@ -77,7 +77,8 @@ def _buckets(df: DataFrame, id_col: str, rows_each: int) -> Column:
         return F.lit(0).cast("long")
     most = max(1, -(-n // rows_each))
     width = max(1, -(-(hi - lo + 1) // most))
-    return F.coalesce(F.expr(f"(`{id_col}` - {lo}) div {width}"), F.lit(-1).cast("long"))
+    # ids may lie further apart than a long can tell
+    return F.coalesce(F.expr(f"(cast(`{id_col}` AS decimal(20,0)) - cast('{lo}' AS decimal(20,0))) div cast('{width}' AS decimal(20,0))"), F.lit(-1).cast("long"))
 
 
 def edited_likeness(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", fraction: float = FRACTION, rows_each: int = 2000) -> DataFrame:

@@ -100,8 +100,8 @@ def _logit(p: Column) -> Column:
 
 
 def _strength(groups: DataFrame, mean: float) -> float:
-    """Prior weight in documents, from the spread of group means beyond what chance gives (moments)."""
-    r = groups.agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.pow(F.col("s") / F.col("n") - mean, 2)).alias("between"), F.sum(F.col("v")).alias("within"), F.count("*").alias("g")).first()
+    """Prior weight in documents, from the spread of group means around that of the level above, `up`, beyond what chance gives (moments)."""
+    r = groups.agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.pow(F.col("s") / F.col("n") - F.col("up"), 2)).alias("between"), F.sum(F.col("v")).alias("within"), F.count("*").alias("g")).first()
     if not r["n"] or r["g"] < 2:
         return 1e6
     within = r["within"] / r["n"]
@@ -141,7 +141,8 @@ def judged(docs: DataFrame, model: tuple[np.ndarray, float], keep: list[str], ho
     hosts = paths.groupBy("_h").agg(F.sum("n").alias("n"), F.sum("s").alias("s"), F.sum("v").alias("v"))
     total = hosts.agg(F.sum("n").alias("n"), F.sum("s").alias("s")).first()
     mean = total["s"] / total["n"] if total["n"] else rate
-    k_host, k_path = _strength(hosts, mean), _strength(paths, mean)
+    of_host = paths.alias("a").join(hosts.select(F.col("_h").alias("_o"), (F.col("s") / F.col("n")).alias("up")).alias("b"), F.expr("a._h <=> b._o")).select("n", "s", "v", "up")
+    k_host, k_path = _strength(hosts.withColumn("up", F.lit(mean)), mean), _strength(of_host, mean)
     hosts = hosts.select("_h", ((F.lit(k_host * mean) + F.col("s")) / (F.lit(k_host) + F.col("n"))).alias("p_host"))
     prior = paths.alias("a").join(hosts.alias("b"), F.expr("a._h <=> b._h")).select(F.col("a._h").alias("__h"), F.col("_p").alias("__p"), F.col("p_host").alias("__host"), ((F.lit(k_path) * F.col("p_host") + F.col("s")) / (F.lit(k_path) + F.col("n"))).alias("__path"))
     if text_col in keep:  # texts are judged again where they are, instead of being moved to meet their score
@@ -157,6 +158,9 @@ def quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", keep_at:
     return judged(docs, train(docs, labels, id_col), [id_col]).select(id_col, "_q.*", (F.col("_q.p_quality") >= keep_at).alias("keep"))
 
 
-def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", keep_at: float = KEEP_AT) -> DataFrame:
-    """The documents that are not rejected, with their own columns."""
-    return judged(docs, train(docs, labels, id_col), docs.columns).where(F.col("_q.p_quality") >= keep_at).select(*docs.columns)
+def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", keep_at: float = KEEP_AT, host_col: str = "source", path_col: str = "lang", text_col: str = "text") -> DataFrame:
+    """The documents that are not rejected, with their own columns, whatever their names."""
+    plain = common.plain_names(docs)
+    host, path, text = (f"c{docs.columns.index(c)}" for c in (host_col, path_col, text_col))
+    kept = judged(plain, train(docs, labels, id_col), plain.columns, host, path, text).where(F.col("_q.p_quality") >= keep_at)
+    return kept.select(*plain.columns).toDF(*docs.columns)

@@ -47,10 +47,9 @@ def directory(sized: DataFrame, limit_bytes: int) -> tuple[DataFrame, int]:
     return chosen.select("cell", F.col("s.depth").alias("depth"), bits.alias("shard"), F.col("s.shard_bytes").alias("shard_bytes")), depth
 
 
-def shards(df: DataFrame, limit_bytes: int, key_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(key, n_bytes, shard, page, depth, shard_bytes, oversize) for every row; shard is the hash prefix in bits."""
-    n_bytes = F.coalesce(F.octet_length(F.col(text_col)), F.lit(0)).cast("long")
-    sized = df.select(F.col(key_col), key_hash(F.col(key_col)).alias("h"), n_bytes.alias("n_bytes"))
+def _dealt(df: DataFrame, limit_bytes: int) -> DataFrame:
+    """Rows (key, n_bytes, and others) with h, shard, page, depth and shard_bytes; key and n_bytes are named so."""
+    sized = df.withColumn("h", key_hash(F.col("key")))
     entries, depth = directory(sized.select("h", "n_bytes"), limit_bytes)
     dealt = sized.withColumn("part", F.spark_partition_id()).withColumn("cell", F.expr(f"shiftright(h, {BITS - depth})")).join(entries, "cell")
     fine = dealt.where(F.col("shard_bytes") <= limit_bytes).withColumn("page", F.lit(0).cast("long"))
@@ -64,12 +63,24 @@ def shards(df: DataFrame, limit_bytes: int, key_col: str = "doc_id", text_col: s
         .withColumn("slot", F.when(2 * F.col("widest") > limit_bytes, F.col("nth")).otherwise(F.expr(f"before div greatest(1, {limit_bytes} - widest)")))
         .withColumn("page", (F.col("part").cast("long") * F.lit(1 << 32) + F.col("slot") + 1).cast("long"))
     )
-    columns = [F.col(key_col), "n_bytes", "shard", "page", "depth", "shard_bytes", (F.col("n_bytes") > limit_bytes).alias("oversize")]
+    columns = [*df.columns, "shard", "page", "depth", "shard_bytes"]
     return fine.select(*columns).unionByName(over.select(*columns))
 
 
+def _bytes_of(text_col: str) -> Column:
+    return F.coalesce(F.octet_length(F.col(text_col)), F.lit(0)).cast("long").alias("n_bytes")
+
+
+def shards(df: DataFrame, limit_bytes: int, key_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(key, n_bytes, shard, page, depth, shard_bytes, oversize) for every row; shard is the hash prefix in bits."""
+    dealt = _dealt(df.select(F.col(key_col).alias("key"), _bytes_of(text_col)), limit_bytes)
+    return dealt.select(F.col("key").alias(key_col), "n_bytes", "shard", "page", "depth", "shard_bytes", (F.col("n_bytes") > limit_bytes).alias("oversize"))
+
+
 def write_shards(df: DataFrame, limit_bytes: int, path: str, key_col: str = "doc_id", text_col: str = "text") -> None:
-    """The rows of df under path, a folder for each shard and page."""
-    where = shards(df, limit_bytes, key_col, text_col).groupBy(key_col).agg(F.first("shard").alias("shard"), F.first("page").alias("page"))
-    named = where.withColumn("shard", F.concat(F.lit("s"), F.col("shard")))
-    df.join(named, df[key_col].eqNullSafe(named[key_col])).drop(named[key_col]).repartition("shard", "page").write.partitionBy("shard", "page").parquet(path)
+    """The rows of df under path, a folder for each shard and page; columns of the names of these two are replaced by them.
+
+    Rows keep the page that they are dealt to, so no page is above the limit (but for a single row that is)."""
+    rows = df.select(F.col(key_col).alias("key"), _bytes_of(text_col), F.struct(*df.columns).alias("row"))
+    dealt = _dealt(rows, limit_bytes).select(*[F.col("row")[c].alias(c) for c in df.columns if c not in ("shard", "page")], F.concat(F.lit("s"), F.col("shard")).alias("shard"), "page")
+    dealt.repartition("shard", "page").write.partitionBy("shard", "page").parquet(path)

@@ -17,8 +17,11 @@ import json
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from . import common
+
 #: Fixed values. Pre-token pattern of the byte-level vocabulary, in the order in which it is tried.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Fixed values. Code points whose class both engines agree on (tests go through all of them).
@@ -102,7 +105,7 @@ def token_counts(df: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col
 
     def run(batches):
         counter = Counter(tokenizer, whole.value)
-        for batch in batches:
+        for batch in (x for b in batches for x in common.slices(b, "text", 4 << 20)):
             texts = batch.column(1).to_pylist()
             n = [counter.count(t) for t in texts]
             size = [len(t.encode()) if t else 0 for t in texts]
@@ -110,4 +113,4 @@ def token_counts(df: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col
 
     kind = df.schema[id_col].dataType
     out = T.StructType([T.StructField(id_col, kind), T.StructField("n_bytes", T.LongType()), T.StructField("n_tokens", T.LongType()), T.StructField("over_limit", T.BooleanType())])
-    return df.select(id_col, text_col).mapInArrow(run, out)
+    return df.select(id_col, F.col(text_col).alias("text")).mapInArrow(run, out)

@@ -112,11 +112,11 @@ def elected(pages: DataFrame, id_col: str, html_col: str, least: int) -> DataFra
     """(id, url, html, refers_to): digests alone are grouped, and payloads move only where ids meet."""
 
     def digests(batches):
-        for batch in batches:
+        for batch in (x for b in batches for x in common.slices(b, "html", 4 << 20)):
             data = [(x or "").encode() for x in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([digest(d) for d in data]), pa.array([len(d) for d in data], pa.int64())], names=["id", "digest", "size"])
 
-    seen = common.stored(pages.select(F.col(id_col).cast("long").alias("id"), html_col).mapInArrow(digests, "id long, digest string, size long"), "warc-digests")
+    seen = common.stored(pages.select(F.col(id_col).cast("long").alias("id"), F.col(html_col).alias("html")).mapInArrow(digests, "id long, digest string, size long"), "warc-digests")
     many = seen.where(F.col("size") >= least).groupBy("digest").agg(F.max("id").alias("refers_to"), F.min("id").alias("first"), F.count("id").alias("n"), F.count("*").alias("all")).where((F.col("first") < F.col("refers_to")) | (F.col("n") < F.col("all"))).select("digest", "refers_to")
     # a row for each page that revisits; the join's own skew handling splits a payload that very many pages have
     return seen.join(many, "digest").where("NOT (id <=> refers_to) AND refers_to IS NOT NULL").select("id", "digest", "refers_to").distinct()
@@ -139,7 +139,7 @@ def write(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "
             index = pa.array([[{"id": i, "frame": f, "offset": o} for i, f, o in zip(ids, frames, offsets, strict=True)]], pa.list_(pa.struct([("id", pa.int64()), ("frame", pa.int32()), ("offset", pa.int32())])))
             return pa.RecordBatch.from_arrays([pa.array([name]), pa.array([bundle.finish()], pa.binary()), index], names=["bundle", "data", "records"])
 
-        for batch in batches:
+        for batch in (x for b in batches for x in common.slices(b, "html", 4 << 20)):
             for page_id, url, html, d, refers in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 payload = (html or "").encode()
                 own = digest(payload)
