@@ -5,18 +5,21 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.gaps import regularity
 from ..model import Threshold, WindowSpec
-from .mine import MAX_PATTERNS, projected
+from ..sources.shared import stored
+from .mine import MAX_PATTERNS, _singletons, mine_paths, projected
+from .paths import build_paths
 from .paths import window_of
 
 
 def two_scan(tx: DataFrame, lam: int, base: int, n: int, max_len: int | None = None, max_patterns: int = MAX_PATTERNS) -> DataFrame:
-    """Scan one finds the regular items, which must be known before the tree is built; scan two keeps only these and mines."""
-    items = tx.select(F.explode("items").alias("item"), "tid").groupBy("item").agg(F.array_sort(F.collect_list("tid")).alias("tids"))
-    regular = [r["item"] for r in items.where(regularity("tids", base, n) <= lam).select("item").collect()]
-    kept = tx.withColumn("items", F.array_intersect("items", F.array(*[F.lit(i) for i in sorted(regular)]).cast("array<int>")))
-    return projected(kept, lam, base, n, max_len, max_patterns)
+    """Scan one finds the regular items, which must be known before the tree is built; scan two builds it of these only, and it is mined.
+
+    So a tree serves one threshold and one window. The two scans are all that reads the transactions."""
+    regular = stored(_singletons(tx, lam, base, n), "two-scan")
+    codes = [r["item"] for r in regular.select("item").collect()]
+    kept = tx.withColumn("items", F.array_intersect("items", F.array(*[F.lit(i) for i in sorted(codes)]).cast("array<int>")))
+    return mine_paths(build_paths(kept), lam, base, n, max_len, max_patterns, single=regular)
 
 
 def all_windows(tx: DataFrame, ws: WindowSpec, th: Threshold, n_transactions: int, engine=two_scan, every: int = 1, max_len: int | None = None) -> DataFrame:

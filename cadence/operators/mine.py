@@ -1,6 +1,6 @@
 """Engines for all regular patterns of one window. All return (pattern, reg, cnt, sum_sq) with patterns of codes.
 
-projected   conditional bases of every item at once, each mined in a worker; hot bases are split by a second item
+projected   end rows built in one pass, then mined as `mine_paths` does
 vertical    level by level in SQL operators, lists of positions joined on a shared prefix
 stitched    ranges of positions mined apart, patterns that every range reports, stitched at the seams
 levelwise   ranges again, but each level's candidates come from the patterns that are regular in the whole window
@@ -16,11 +16,12 @@ from pyspark.sql import functions as F
 
 from ..functions.gaps import regularity, sum_sq_gap, support_floor
 from ..model import PATTERNS, TooManyPatterns
-from .gauges import refresh_merge, stitch
+from .gauges import occ_rows, refresh_merge, stitch
 from .paths import build_paths, conditional_base, window_of
 from .trie import grow
 
 MAX_PATTERNS = 5_000_000
+HOT_POSITIONS = 4_000_000  # items on paths times positions of a base, beyond which it is split by a second item
 CANDIDATES = 2_000_000  # of one level that are told to all executors; beyond it the level is refused, not cut
 _ARROW = pa.schema([("pattern", pa.list_(pa.int32())), ("reg", pa.int64()), ("cnt", pa.int64()), ("sum_sq", pa.decimal128(38, 0))])
 
@@ -46,23 +47,46 @@ def _singletons(tx: DataFrame, lam: int, base: int, n: int) -> DataFrame:
     return refresh_merge(occ, base, n, max(1, n // 256)).where(F.col("reg") <= lam)
 
 
-def projected(tx: DataFrame, lam: int, base: int, n: int, max_len: int | None = None, max_patterns: int = MAX_PATTERNS) -> DataFrame:
-    """Shuffles prefixes once; an item's base is mined where it lands."""
-    single = _singletons(tx, lam, base, n)
+def projected(tx: DataFrame, lam: int, base: int, n: int, max_len: int | None = None, max_patterns: int = MAX_PATTERNS, hot: int = HOT_POSITIONS) -> DataFrame:
+    """One pass over the transactions builds the end rows; all else is done on these."""
+    return mine_paths(build_paths(tx), lam, base, n, max_len, max_patterns, hot)
+
+
+def mine_paths(paths: DataFrame, lam: int, base: int, n: int, max_len: int | None = None, max_patterns: int = MAX_PATTERNS, hot: int = HOT_POSITIONS, single: DataFrame | None = None) -> DataFrame:
+    """All regular patterns from the maintained end rows: no transaction is restored or read again, and any threshold will do.
+
+    Conditional bases of every item at once, each mined in a worker; a base of more than `hot` places is split by a second
+    item, whose regularity is taken from summaries, so no worker gets the whole of it. single: regular items, if they are known."""
+    if single is None:
+        single = refresh_merge(occ_rows(paths), base, n, max(1, n // 256)).where(F.col("reg") <= lam)
     ones = single.select(F.array("item").alias("pattern"), "reg", "cnt", "sum_sq")
     if max_len == 1:
         return ones
-    bases = conditional_base(build_paths(tx), single).where(F.size("path") > 0)
-
-    def run(table: pa.Table) -> pa.Table:
-        item = table.column("item")[0].as_py()
-        rows = [(tuple(p), t) for p, t in zip(table.column("path").to_pylist(), table.column("tids").to_pylist(), strict=True)]
-        room, out = [max_patterns], []
-        for pattern, tids in grow(rows, (item,), lam, base, base + n, max_len, room):
-            out.append((pattern, *_measures(sorted(tids), base, base + n)))
-        return pa.Table.from_batches([_batch(out)])
-
-    return ones.unionByName(bases.groupBy("item").applyInArrow(run, PATTERNS))
+    bases = conditional_base(paths, single).where(F.size("path") > 0)
+
+    def miner(depth: int):
+        def run(table: pa.Table) -> pa.Table:
+            suffix = tuple(table.column(k)[0].as_py() for k in range(depth))[::-1]
+            rows = [(tuple(p), t) for p, t in zip(table.column("path").to_pylist(), table.column("tids").to_pylist(), strict=True)]
+            room, out = [max_patterns], []
+            for pattern, tids in grow(rows, suffix, lam, base, base + n, max_len, room):
+                out.append((pattern, *_measures(sorted(tids), base, base + n)))
+            return pa.Table.from_batches([_batch(out)])
+
+        return run
+
+    load = bases.groupBy(F.col("item").alias("__item")).agg(F.sum(F.size("path").cast("long") * F.size("tids")).alias("__load"))
+    sized = bases.join(load, F.col("item") == F.col("__item")).select("item", "path", "tids", "__load")
+    cool = sized.where(F.col("__load") <= hot).select("item", "path", "tids").groupBy("item").applyInArrow(miner(1), PATTERNS)
+    heated = sized.where(F.col("__load") > hot).select("item", "path", "tids")
+    places = heated.select("item", F.explode("path").alias("other"), "tids").select("item", "other", F.explode("tids").alias("tid"))
+    pairs = refresh_merge(places, base, n, max(1, n // 256), ("item", "other")).where(F.col("reg") <= lam)
+    out = ones.unionByName(cool).unionByName(pairs.select(F.array("other", "item").alias("pattern"), "reg", "cnt", "sum_sq"))
+    if max_len == 2:
+        return out
+    cut = heated.select("item", "tids", "path", F.posexplode("path").alias("__pos", "other")).select("item", "other", F.expr("slice(path, 1, __pos)").alias("path"), "tids")
+    second = cut.where(F.size("path") > 0).join(pairs.select("item", "other"), ["item", "other"], "left_semi").select("item", "other", "path", "tids")
+    return out.unionByName(second.groupBy("item", "other").applyInArrow(miner(2), PATTERNS))
 
 
 def vertical(tx: DataFrame, lam: int, base: int, n: int, max_len: int | None = None, max_patterns: int = MAX_PATTERNS) -> DataFrame:
@@ -254,6 +278,3 @@ def mine_window(tx: DataFrame, base: int, n: int, lam: int, engine: str = "auto"
     if must_contain:
         found = found.where(F.size(F.array_except(F.array(*[F.lit(x) for x in must_contain]), "pattern")) == 0)
     return found
-
-
-

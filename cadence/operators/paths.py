@@ -47,9 +47,9 @@ def conditional_base(paths: DataFrame, regular_items: DataFrame) -> DataFrame:
     """(item, path, tids): for every regular item, its prefixes of regular items with their positions, all at once.
 
     regular_items: (item). Irregular items leave before anything is multiplied."""
-    rows = paths.withColumn("__id", F.xxhash64("path")).select("__id", "tids", F.posexplode("path").alias("__pos", "item"))
+    rows = paths.select("path", "tids", F.posexplode("path").alias("__pos", "item"))  # end rows have distinct paths
     kept = rows.join(regular_items.select("item"), "item", "left_semi")
-    lists = kept.groupBy("__id").agg(F.transform(F.array_sort(F.collect_list(F.struct("__pos", "item"))), lambda x: x["item"]).alias("path"), F.first("tids").alias("tids"))
+    lists = kept.groupBy(F.col("path").alias("__whole")).agg(F.transform(F.array_sort(F.collect_list(F.struct("__pos", "item"))), lambda x: x["item"]).alias("path"), F.first("tids").alias("tids"))
     lists = lists.groupBy("path").agg(F.array_sort(F.flatten(F.collect_list("tids"))).alias("tids"))
     cut = lists.select(F.posexplode("path").alias("pos", "item"), "path", "tids").select("item", F.expr("slice(path, 1, pos)").alias("path"), "tids")
     return cut.groupBy("item", "path").agg(F.array_sort(F.flatten(F.collect_list("tids"))).alias("tids"))

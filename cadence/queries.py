@@ -11,6 +11,7 @@ from .operators import baseline, condensed, evolve, gauges, mine, paths
 from .operators.encode import ItemDictionary
 from .plans import costs, workloads
 from .sources import adapters as A
+from .sources.shared import stored
 
 W = workloads.WORKLOADS
 Q: dict = {}
@@ -179,7 +180,7 @@ _FULL = {
 }
 for _name, (_w, _pct, _k) in _FULL.items():
     add(_name, (mine_long_sql if _w == "word" else mine_sql)(_w, _pct, _k))(mined(_w, _pct, _k, "projected"))
-for _engine in ("vertical", "stitched", "levelwise", "two_scan", "local", "enumerate"):
+for _engine in ("projected", "vertical", "stitched", "levelwise", "two_scan", "local", "enumerate"):
     add(f"mine_type_{_engine}", mine_sql("type", "1", 3 if _engine == "enumerate" else 6))(mined("type", "1", 3 if _engine == "enumerate" else 6, _engine))
 for _engine in ("vertical", "levelwise", "two_scan", "local"):
     add(f"mine_brand_{_engine}", mine_sql("brand", "2", 3))(mined("brand", "2", 3, _engine))
@@ -197,7 +198,8 @@ for _name, _w, _pct in (("mine_words_1pct_all", "word", "1"), ("mine_turn_words_
     add(_name, mine_whole_sql(_w, _pct))(mined(_w, _pct, None, "projected"))
 
 
-@add("closure_violations", f"WITH RECURSIVE {_occ('type')}, {_levels(6)} SELECT pattern FROM regs WHERE false")
+@add("closure_violations", f"""WITH RECURSIVE {_occ('type')}, {_levels(6)}, good AS (SELECT pattern, k FROM regs, win WHERE reg <= {_lam('5')})
+      SELECT DISTINCT pattern FROM good, generate_series(1, 6) g(i) WHERE k > 1 AND i <= k AND array_to_string(list_concat(list_slice(string_split(pattern, '|'), 1, i - 1), list_slice(string_split(pattern, '|'), i + 1, k)), '|') NOT IN (SELECT pattern FROM good)""")
 def _(spark, sf):
     tx, known, n = encoded(spark, sf, "type")
     return condensed.check_closure(mine.projected(tx, n // 20, 0, n)).select(G.pattern_str("pattern").alias("pattern"))
@@ -267,6 +269,67 @@ def _(spark, sf):
     return paths.conditional_gauges(b, 0, n).where("item <> other")
 
 
+# ---- one stored structure, any threshold; what mining leaves behind ----
+
+
+def _stored_paths(spark, sf: str, w: str):
+    """(end rows of the whole stream, written once and read again; dictionary; n)."""
+    tx, known, n = encoded(spark, sf, w)
+    return stored(paths.build_paths(tx), "end-rows"), known, n
+
+
+for _pct in ("1", "2", "5"):
+
+    @add(f"mine_paths_{_pct}pct", mine_sql("type", _pct, 6))
+    def _from_paths(spark, sf, pct=_pct):
+        p, known, n = _stored_paths(spark, sf, "type")
+        return shown(mine.mine_paths(p, Threshold(pct=pct).resolve(n), 0, n), known)
+
+
+@add("mine_paths_split", mine_sql("brand", "2", 6))
+def _(spark, sf):
+    """Every base split by a second item, as hot ones are."""
+    p, known, n = _stored_paths(spark, sf, "brand")
+    return shown(mine.mine_paths(p, Threshold(pct="2").resolve(n), 0, n, hot=0), known)
+
+
+_LAST = "(SELECT max(item) FROM occ)"
+
+
+@add("lifted_paths", f"WITH {_occ('type')}, {_ROWS.replace('FROM occ GROUP BY tid', f'FROM occ WHERE item <> {_LAST} GROUP BY tid')} SELECT path, count(*) AS n_tids, min(tid) AS first, max(tid) AS last FROM t GROUP BY path")
+def _(spark, sf):
+    """The last item of the order is lifted off: its positions are found one step up."""
+    p = paths.build_paths(W["type"].tx(spark, sf))
+    last = p.select(F.explode("path").alias("i")).agg(F.max("i")).first()[0]
+    up = paths.lift_level(p, last)
+    return up.select(F.array_join("path", "|").alias("path"), F.size("tids").cast("long").alias("n_tids"), F.element_at("tids", 1).alias("first"), F.element_at("tids", -1).alias("last"))
+
+
+@add("pruned_bases", f"""{_BASE}, lvl2 AS (SELECT b.item, o.item AS other, b.tid FROM b JOIN occ o ON o.tid = b.tid AND o.item < b.item),
+      g2 AS (SELECT item, other, tid, tid - coalesce(lag(tid) OVER (PARTITION BY item, other ORDER BY tid), base) AS g FROM lvl2, win),
+      ok AS (SELECT item, other FROM g2, win GROUP BY item, other HAVING greatest(max(g), any_value(base + n) - max(tid)) <= any_value({_lam('1')})),
+      c AS (SELECT l.item, l.tid, string_agg(l.other, '|' ORDER BY l.other) AS path FROM lvl2 l JOIN ok USING (item, other) GROUP BY l.item, l.tid)
+      SELECT item, path, count(*) AS cnt, min(tid) AS first FROM c GROUP BY item, path""")
+def _(spark, sf):
+    """Conditional trees at a lower threshold than their items'."""
+    tx = W["type"].tx(spark, sf)
+    n = tx.agg(F.max("tid")).first()[0]
+    p = paths.build_paths(tx)
+    b = paths.conditional_base(p, gauges.refresh(p, 0, n).where(F.col("reg") <= n // 20)).where(F.size("path") > 0)
+    kept = paths.prune(b, paths.conditional_gauges(b, 0, n), n // 100)
+    return kept.select("item", F.array_join("path", "|").alias("path"), F.size("tids").cast("long").alias("cnt"), F.array_min("tids").alias("first"))
+
+
+@add("paths_after_mining", f"WITH {_occ('type')}, {_ROWS} SELECT path, count(*) AS n_tids, min(tid) AS first, max(tid) AS last FROM t GROUP BY path")
+def _(spark, sf):
+    """The stored end rows after two minings of them: as before."""
+    p, known, n = _stored_paths(spark, sf, "type")
+    for pct in ("1", "5"):
+        mine.mine_paths(p, Threshold(pct=pct).resolve(n), 0, n).count()
+    named = known.decode(p.withColumnRenamed("path", "pattern"))
+    return named.select(F.col("pattern").alias("path"), F.size("tids").cast("long").alias("n_tids"), F.element_at("tids", 1).alias("first"), F.element_at("tids", -1).alias("last"))
+
+
 # ---- windows ----
 
 _N, _S = 2000, 500
@@ -279,7 +342,7 @@ add("window_mine_w2", _W2)(mined("type", "2", 6, "projected", _S, _N))
 def _(spark, sf):
     tx, known, _ = encoded(spark, sf, "type")
     p = paths.slide(paths.build_paths(paths.window_of(tx, 0, _N)), paths.window_of(tx, _N, _S), _S)
-    return shown(mine.projected(paths.restore(p), _N // 50, _S, _N), known)
+    return shown(mine.mine_paths(p, _N // 50, _S, _N), known)
 
 
 @add("window_diff_w1_w2", f"SELECT coalesce(a.pattern, b.pattern) AS pattern, a.reg AS reg_a, b.reg AS reg_b, CASE WHEN a.reg IS NULL THEN 'gained' WHEN b.reg IS NULL THEN 'lost' WHEN a.reg <> b.reg THEN 'changed' ELSE 'same' END AS change FROM ({_W1}) a FULL OUTER JOIN ({_W2}) b ON a.pattern = b.pattern")

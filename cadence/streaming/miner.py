@@ -58,13 +58,17 @@ class SlidingMiner:
         self.spark.createDataFrame([(line,)], "value string").coalesce(1).write.mode("append").text(f"{self.folder}/state")
 
     def patterns(self, th: Threshold, max_len: int | None = None, engine: str = "projected") -> DataFrame | None:
-        """(pattern, k, reg, cnt) of the last whole window; None before one has filled."""
+        """(pattern, k, reg, cnt) of the last whole window, from its end rows; None before one has filled."""
         state = self._state()
         if state is None or state["last"] < self.ws.size:
             return None
         now = f"{self.folder}/b={state['batch']}"
-        tx = paths.window_of(paths.restore(self.spark.read.parquet(f"{now}/paths")), state["base"], self.ws.size)
-        found = mine.mine_window(tx, state["base"], self.ws.size, th.resolve(self.ws.size), engine, max_len)
+        held, base, n = self.spark.read.parquet(f"{now}/paths"), state["base"], self.ws.size
+        whole = held.withColumn("tids", F.filter("tids", lambda t: t <= base + n)).where(F.size("tids") > 0)  # what came after the last slide waits
+        if engine == "projected":
+            found = mine.mine_paths(whole, th.resolve(n), base, n, max_len)
+        else:
+            found = mine.mine_window(paths.restore(whole), base, n, th.resolve(n), engine, max_len)
         return ItemDictionary(self.spark.read.parquet(f"{now}/items")).decode(found.withColumn("k", F.size("pattern").cast("long")))
 
     def start(self, stream: DataFrame, checkpoint: str):
