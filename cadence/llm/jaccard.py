@@ -16,8 +16,8 @@ the two sets ask for: two sets with an overlap of o agree on one of the first n
 follows from the sizes. Counts are exact and are taken over all weak sets.
 
 Sets are verified on whole texts in turns: the pairs of shared signatures, and each weak set against some that lead
-its shingles; again so, as long as that links sets and many are still apart; then each weak set against all members
-of the larger parts that it meets in a shingle. So a group of near copies is not expanded into all its pairs. Equal
+its shingles; once more so, if many are still apart; then each weak set against all members of the larger parts that
+it meets in a shingle. So a group of near copies is not expanded into all its pairs. Equal
 sets are one node. Before texts are moved, pairs go whose sizes, or whose numbers of shingles by cells of the hash
 range, prove that they differ too much.
 
@@ -513,7 +513,7 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tu
         parts = placed.groupBy("token", "part").agg(F.count("*").alias("m"))
         apart = parts.groupBy("token").agg(F.sum("m").alias("all"), F.sum(F.col("m") * F.col("m")).alias("same"), F.count("*").alias("parts")).where("parts > 1")
         open_ = common.stored(placed.join(apart, "token").select("token", "key", "n", "part", F.expr("(all * all - same) / 2 / all").alias("share")), "jaccard-open")
-        last = 20 * right < many or (open_.agg(F.sum("share")).first()[0] or 0) <= FEW * rows
+        last = turns == 1 or 20 * right < many or (open_.agg(F.sum("share")).first()[0] or 0) <= FEW * rows
         if last:
             turn = _all_of_parts(open_, tokens, nodes, found)
         else:
