@@ -432,20 +432,22 @@ def _against(members: DataFrame, turn: int = 0) -> DataFrame:
 
 
 def _all_of_parts(open_: DataFrame, tokens: DataFrame, nodes: DataFrame, found: DataFrame) -> DataFrame:
-    """Every pair of a set and the members of a larger part that it shares a token with, if their cells do not rule it out.
-
-    First (set, part), in which a part is one row however many of its sets have the token; then the members, once each."""
-    narrow = [F.col(f"p{k}") for k in range(4)]
-    sets = nodes.select("key", "n", *narrow).join(tokens.select("key").distinct(), "key")
-    whole = sets.join(found, F.col("key") == F.col("id"), "left").withColumn("part", F.coalesce("component", "key")).drop("id", "component")
-    size = whole.groupBy("part").agg(F.count("*").alias("w"))
-    sized = open_.select("token", "key", "part").join(size, "part")
-    parts = sized.select("token", F.col("part").alias("of"), F.col("w").alias("ow")).distinct()
-    meets = sized.join(parts, "token").where("part <> of AND (w < ow OR (w = ow AND part < of))").select("key", "of").distinct()
-    asking, told = meets.join(sets, "key").alias("l"), whole.alias("r")
-    turned = " + ".join(f"bit_count(l.p{k} ^ r.p{k})" for k in range(4))
-    pairs = asking.join(told, F.expr(f"l.of = r.part AND 4 * least(l.n, r.n) >= 3 * greatest(l.n, r.n) AND 7 * ({turned}) <= l.n + r.n"))
-    return _ordered(pairs.select(F.col("l.key").alias("a"), F.col("r.key").alias("b")))
+    """Every pair of sets of different parts that share a token, if their cells do not rule it out.
+
+    At a token, each set meets the parts with more sets there (of equal ones, the later), and a part is one row however many
+    of its sets have the token. If it is one set, the cells tell at once; else all members of the part are asked, once each.
+    open_: (token, key, part, m), m the sets of the part at the token."""
+    cells = [f"p{k}" for k in range(4)]
+    sets = nodes.select("key", "n", *cells).join(tokens.select("key").distinct(), "key")
+    rows = open_.select("token", "key", "part", "m").join(sets, "key")
+    parts = rows.groupBy("token", F.col("part").alias("of")).agg(F.count("*").alias("om"), F.min("key").alias("only"), F.min("n").alias("on"), *[F.min(c).alias(f"o{c}") for c in cells])
+    able = lambda y: f"4 * least(n, {y}n) >= 3 * greatest(n, {y}n) AND 7 * ({' + '.join(f'bit_count({c} ^ {y}{c})' for c in cells)}) <= n + {y}n"
+    meets = rows.alias("l").join(parts.alias("r"), F.expr(f"l.token = r.token AND part <> of AND (m < om OR (m = om AND part < of)) AND (om > 1 OR ({able('o')}))"))
+    meets = common.stored(meets.select("key", "of", F.expr("if(om = 1, only, null)").alias("only")).distinct(), "jaccard-meets")
+    whole = sets.join(found, F.col("key") == F.col("id"), "left").select(F.col("key").alias("other"), F.col("n").alias("on"), *[F.col(c).alias(f"o{c}") for c in cells], F.coalesce("component", "key").alias("opart"))
+    asking = meets.where("only IS NULL").select("key", "of").distinct().join(sets, "key")
+    told = asking.join(whole, F.expr(f"of = opart AND {able('o')}")).select(F.col("key").alias("a"), F.col("other").alias("b"))
+    return _ordered(meets.where("only IS NOT NULL").select(F.col("key").alias("a"), F.col("only").alias("b")).unionByName(told))
 
 
 def _texts_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -512,7 +514,8 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tu
         placed = tokens.join(found, tokens["key"] == found["id"], "left").select("token", "key", "n", F.coalesce("component", "key").alias("part"))
         parts = placed.groupBy("token", "part").agg(F.count("*").alias("m"))
         apart = parts.groupBy("token").agg(F.sum("m").alias("all"), F.sum(F.col("m") * F.col("m")).alias("same"), F.count("*").alias("parts")).where("parts > 1")
-        open_ = common.stored(placed.join(apart, "token").select("token", "key", "n", "part", F.expr("(all * all - same) / 2 / all").alias("share")), "jaccard-open")
+        open_ = placed.join(apart, "token").join(parts, ["token", "part"]).select("token", "key", "part", "m", F.expr("(all * all - same) / 2 / all").alias("share"))
+        open_ = common.stored(open_, "jaccard-open")
         last = turns == 1 or 20 * right < many or (open_.agg(F.sum("share")).first()[0] or 0) <= FEW * rows
         if last:
             turn = _all_of_parts(open_, tokens, nodes, found)
