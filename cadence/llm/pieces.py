@@ -38,7 +38,7 @@ LONG_UNIT = 4096
 _UNITS = re.compile(r" {0,%d}[^ ]{1,%d}| {1,%d}" % (LONG_UNIT, LONG_UNIT, LONG_UNIT))
 _BASE = np.uint64(0x100000001B3)
 #: Bytes of filtered lattices that a worker keeps.
-REMEMBERED = 64 << 20
+REMEMBERED = 48 << 20
 BYTE_WEIGHT = -30.0
 
 
@@ -229,15 +229,15 @@ class Lattice:
         return out, edge
 
 
-def encode(df: DataFrame, model_path: str, key_col: str = "doc_id", text_col: str = "text", theta: float = 1.0, seed: int = 1, out_col: str = "pieces") -> DataFrame:
-    """df with a list of piece ids, one sampled segmentation for each row."""
+def encode(df: DataFrame, model_path: str, key_col: str = "doc_id", text_col: str = "text", theta: float = 1.0, seed: int = 1, out_col: str = "pieces", decoded_col: str | None = None) -> DataFrame:
+    """df with a list of piece ids, one sampled segmentation for each row; with decoded_col, also what the ids decode to, in the same pass."""
+    df = df.drop(out_col, *([decoded_col] if decoded_col else []))
     keyed = df.withColumn("__key", F.xxhash64(F.col(key_col)))
-    if out_col in df.columns:
-        keyed = keyed.drop(out_col)
-    fields = [f for f in df.schema.fields if f.name != out_col]
+    more = [T.StructField(out_col, T.ArrayType(T.IntegerType())), *([T.StructField(decoded_col, T.StringType())] if decoded_col else [])]
 
     def run(batches):
         lattice = Lattice(Model(model_path, theta))
+        text_of = Speller(lattice.model.spelled) if decoded_col else None
         for batch in batches:
             for part in common.slices(batch, text_col, 1 << 20):
                 texts = part.column(part.schema.get_field_index(text_col)).to_pylist()
@@ -245,9 +245,48 @@ def encode(df: DataFrame, model_path: str, key_col: str = "doc_id", text_col: st
                 ids, edge = lattice.sample([t or "" for t in texts], keys, seed)
                 gone = pa.array([t is None for t in texts])
                 lists = pa.ListArray.from_arrays(pa.array(edge, pa.int32()), pa.array(ids, pa.int32()), mask=gone)
-                yield pa.RecordBatch.from_arrays([*part.columns[:-1], lists], names=[*part.schema.names[:-1], out_col])
-
-    return keyed.mapInArrow(run, T.StructType([*fields, T.StructField(out_col, T.ArrayType(T.IntegerType()))]))
+                yield pa.RecordBatch.from_arrays([*part.columns[:-1], lists, *([text_of(lists)] if text_of else [])], names=[*part.schema.names[:-1], *(f.name for f in more)])
+
+    return keyed.mapInArrow(run, T.StructType([*df.schema.fields, *more]))
+
+
+def spelled_by(path: str) -> list[bytes]:
+    """The bytes of every piece, by id, without what sampling needs."""
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_file=path)
+    out = []
+    for i in range(sp.get_piece_size()):
+        if sp.is_byte(i):
+            out.append(bytes([int(sp.id_to_piece(i)[1:-1], 16)]))
+        elif sp.is_unknown(i) or sp.is_control(i) or sp.is_unused(i):
+            out.append(b"")
+        else:
+            out.append(sp.id_to_piece(i).replace(SIGN, " ").encode())
+    return out
+
+
+class Speller:
+    """The texts of lists of piece ids, without the model's leading space."""
+
+    def __init__(self, spelled: list[bytes]):
+        self.table = np.frombuffer(b"".join(spelled), np.uint8)
+        self.size = np.array([len(x) for x in spelled], np.int64)
+        self.start = np.cumsum(self.size) - self.size
+
+    def __call__(self, lists: pa.ListArray) -> pa.Array:
+        """All at once: the bytes of every piece are gathered from one table."""
+        ids, count = lists.flatten().to_numpy(zero_copy_only=False), np.asarray(lists.value_lengths().fill_null(0)).astype(np.int64)
+        edge = np.concatenate([[0], np.cumsum(count)])
+        begin, wide = self.start[ids], self.size[ids]
+        first = edge[:-1][count > 0]  # the model's leading space
+        begin[first] += 1
+        wide[first] -= 1
+        stop = np.cumsum(wide)
+        raw = self.table[np.repeat(begin - (stop - wide), wide) + np.arange(int(stop[-1]) if len(stop) else 0)]
+        off = np.concatenate([[0], stop])[edge].astype(np.int32)
+        whole = pa.Array.from_buffers(pa.binary(), len(lists), [None, pa.py_buffer(off.tobytes()), pa.py_buffer(raw.tobytes())]).cast(pa.string())
+        return pa.compute.if_else(lists.is_null(), pa.scalar(None, pa.string()), whole)
 
 
 def decode(df: DataFrame, model_path: str, pieces_col: str = "pieces", out_col: str = "decoded") -> DataFrame:
@@ -255,32 +294,13 @@ def decode(df: DataFrame, model_path: str, pieces_col: str = "pieces", out_col:
     df = df.drop(out_col)
 
     def run(batches):
-        spelled = Model(model_path).spelled
-        table = np.frombuffer(b"".join(spelled), np.uint8)
-        size = np.array([len(x) for x in spelled], np.int64)
-        start = np.cumsum(size) - size
-
-        def text_of(lists) -> pa.Array:
-            """All at once: the bytes of every piece are gathered from one table."""
-            ids, count = lists.flatten().to_numpy(zero_copy_only=False), np.asarray(lists.value_lengths().fill_null(0)).astype(np.int64)
-            edge = np.concatenate([[0], np.cumsum(count)])
-            begin, wide = start[ids], size[ids]
-            first = edge[:-1][count > 0]  # the model's leading space
-            begin[first] += 1
-            wide[first] -= 1
-            stop = np.cumsum(wide)
-            raw = table[np.repeat(begin - (stop - wide), wide) + np.arange(int(stop[-1]) if len(stop) else 0)]
-            off = np.concatenate([[0], stop])[edge].astype(np.int32)
-            null = lists.is_null()
-            whole = pa.Array.from_buffers(pa.binary(), len(lists), [None, pa.py_buffer(off.tobytes()), pa.py_buffer(raw.tobytes())]).cast(pa.string())
-            return pa.compute.if_else(null, pa.scalar(None, pa.string()), whole)
-
+        text_of = Speller(spelled_by(model_path))
         for batch in batches:
             lists = batch.column(batch.schema.get_field_index(pieces_col))
             upto = np.cumsum(np.asarray(lists.value_lengths().fill_null(0)).astype(np.int64))
             at = 0
-            while at < batch.num_rows:  # about a million pieces at a time
-                stop = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + (1 << 20), side="right")))
+            while at < batch.num_rows:  # some pieces at a time
+                stop = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + (1 << 18), side="right")))
                 yield pa.RecordBatch.from_arrays([*(c.slice(at, stop - at) for c in batch.columns), text_of(lists.slice(at, stop - at))], names=[*batch.schema.names, out_col])
                 at = stop
 
@@ -289,7 +309,7 @@ def decode(df: DataFrame, model_path: str, pieces_col: str = "pieces", out_col:
 
 def roundtrip(df: DataFrame, model_path: str, key_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(key, n_bytes, n_pieces, pieces, decoded_sha256, lossless) of every row, encoded and decoded again."""
-    both = decode(encode(df.select(key_col, text_col), model_path, key_col, text_col), model_path)
+    both = encode(df.select(key_col, text_col), model_path, key_col, text_col, decoded_col="decoded")
     return both.select(
         key_col, F.octet_length(text_col).cast("long").alias("n_bytes"), F.size("pieces").cast("long").alias("n_pieces"), "pieces",
         F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"), F.col("decoded").eqNullSafe(F.col(text_col)).alias("lossless"),
