@@ -3,8 +3,8 @@
 A logistic regression on the shape of a text (capitals, symbols, repetition, lengths), fitted on a
 bounded sample of labelled rows, gives each document its evidence. Grouped sums of the document
 probabilities give every host, and every path below it, a posterior mean; the weight of the parent
-level is estimated from the spread of the group means (moments), so a site with few documents falls
-back on its host and that on the whole corpus. The document's likelihood ratio times the prior odds of
+level is estimated from the spread of the group means around it (moments), so a site with few documents falls
+back on its host and that on the whole corpus; each document is left out of its own prior. The document's likelihood ratio times the prior odds of
 its path is the verdict. `documents` has no URL, so there the host is `source` and the path `lang`.
 
 Defined cases: a text that is null or has no words has no evidence (ratio 1), so its path decides;
@@ -90,7 +90,9 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(list(f), pa.list_(pa.float64()))], names=["_id", "_good", "f"])
 
     seen = found.mapInArrow(run, T.StructType([found.schema["_id"], found.schema["_good"], T.StructField("f", T.ArrayType(T.DoubleType()))]))
-    rows = sorted((r["_id"], r["_good"], r["f"]) for r in seen.where("NOT isnan(f[0])").collect())[:sample]
+    # ids may repeat in docs, so what comes back is bounded as well, whichever rows those are told by their hash
+    rows = seen.where("NOT isnan(f[0])").orderBy(F.xxhash64("_id"), "_id", "f").limit(sample).collect()
+    rows = sorted((r["_id"], r["_good"], r["f"]) for r in rows)
     return fit(np.array([r[2] for r in rows], float).reshape(len(rows), len(FEATURES)), np.array([r[1] for r in rows], float))
 
 
@@ -141,13 +143,17 @@ def judged(docs: DataFrame, model: tuple[np.ndarray, float], keep: list[str], ho
     hosts = paths.groupBy("_h").agg(F.sum("n").alias("n"), F.sum("s").alias("s"), F.sum("v").alias("v"))
     total = hosts.agg(F.sum("n").alias("n"), F.sum("s").alias("s")).first()
     mean = total["s"] / total["n"] if total["n"] else rate
-    of_host = paths.alias("a").join(hosts.select(F.col("_h").alias("_o"), (F.col("s") / F.col("n")).alias("up")).alias("b"), F.expr("a._h <=> b._o")).select("n", "s", "v", "up")
-    k_host, k_path = _strength(hosts.withColumn("up", F.lit(mean)), mean), _strength(of_host, mean)
-    hosts = hosts.select("_h", ((F.lit(k_host * mean) + F.col("s")) / (F.lit(k_host) + F.col("n"))).alias("p_host"))
-    prior = paths.alias("a").join(hosts.alias("b"), F.expr("a._h <=> b._h")).select(F.col("a._h").alias("__h"), F.col("_p").alias("__p"), F.col("p_host").alias("__host"), ((F.lit(k_path) * F.col("p_host") + F.col("s")) / (F.lit(k_path) + F.col("n"))).alias("__path"))
+    around = paths.alias("a").join(hosts.select(F.col("_h").alias("_o"), (F.col("s") / F.col("n")).alias("up")).alias("b"), F.expr("a._h <=> b._o")).select("n", "s", "v", "up")
+    k_host, k_path = _strength(hosts.withColumn("up", F.lit(mean)), mean), _strength(around, mean)
+    hosts = hosts.select(F.col("_h").alias("_o"), F.col("n").alias("hn"), F.col("s").alias("hs"))
+    prior = paths.alias("a").join(hosts.alias("b"), F.expr("a._h <=> b._o")).select(F.col("a._h").alias("__h"), F.col("_p").alias("__p"), F.col("n").alias("__n"), F.col("s").alias("__s"), F.col("hn").alias("__hn"), F.col("hs").alias("__hs"))
     if text_col in keep:  # texts are judged again where they are, instead of being moved to meet their score
         scored = evidence(docs, model, text_col, list(dict.fromkeys([*keep, host_col, path_col])))
     joined = scored.join(prior, host.eqNullSafe(prior["__h"]) & path.eqNullSafe(prior["__p"]), "left")
+    # a document's own probability is its evidence, so it is left out of what its host and path say
+    of_host = (F.lit(k_host * mean) + F.col("__hs") - p) / (F.lit(k_host) + F.col("__hn") - 1)
+    of_path = (F.lit(k_path) * of_host + F.col("__s") - p) / (F.lit(k_path) + F.col("__n") - 1)
+    joined = joined.withColumn("__host", of_host).withColumn("__path", of_path)
     final = F.col("_z") - F.lit(base) + _logit(F.col("__path"))
     q = F.struct((F.col("_z") - base).alias("evidence"), p.alias("p_doc"), F.col("__host").alias("p_host"), F.col("__path").alias("p_path"), (1 / (1 + F.exp(-final))).alias("p_quality"))
     return joined.select(*keep, q.alias("_q"))
