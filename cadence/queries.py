@@ -246,6 +246,29 @@ def _(spark, sf):
     return paths.restore(paths.build_paths(W["type"].tx(spark, sf))).select("tid", F.array_join("items", "|").alias("items"))
 
 
+_SIZES = (20, 40, 60, 80)
+
+
+def _memory_sql(z: int, j: int) -> str:
+    size = f"((SELECT max(tid) FROM whole) * {z} // 100)"
+    base = f"(((SELECT max(tid) FROM whole) - {size}) * {j} // 2)"
+    return f"SELECT CAST({z} AS BIGINT) AS size_pct, CAST({j} AS BIGINT) AS win, bytes FROM (WITH {_occ('type', base, size)}, {_ROWS}, {_PREFIX} SELECT (SELECT count(*) FROM pre) * {costs.NODE_BYTES} + (SELECT count(*) FROM t) * {costs.ID_BYTES} AS bytes)"
+
+
+@add("memory_sweep_type", " UNION ALL ".join(_memory_sql(z, j) for z in _SIZES for j in range(3)))
+def _(spark, sf):
+    """Modelled bytes of the window's tree by window size, for the first, the middle and the last window."""
+    tx = stored(W["type"].tx(spark, sf), "memory-tx")
+    whole, out = tx.agg(F.max("tid")).first()[0] or 0, None
+    for z in _SIZES:
+        for j in range(3):
+            n = whole * z // 100
+            held = paths.build_paths(paths.window_of(tx, (whole - n) * j // 2, n))
+            row = costs.tree_memory(held).select(F.lit(z).cast("long").alias("size_pct"), F.lit(j).cast("long").alias("win"), "bytes")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
 _BASE = f"""WITH RECURSIVE {_occ('type')}, {_levels(1)}, good AS (SELECT pattern AS item FROM regs, win WHERE reg <= {_lam('5')}),
   b AS (SELECT i.item, i.tid, coalesce(string_agg(o.item, '|' ORDER BY o.item), '') AS path FROM occ i JOIN good gi ON gi.item = i.item
     LEFT JOIN (SELECT o.* FROM occ o JOIN good USING (item)) o ON o.tid = i.tid AND o.item < i.item GROUP BY i.item, i.tid)"""
