@@ -80,7 +80,12 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
+    from . import oracles, suffix_dedup
+
     return {
+        "op2_jaccard_join": oracles.JACCARD_JOIN,
+        "op5_suffix_dedup": oracles.suffix_dedup(suffix_dedup.SPAN),
+        "op7_warc": oracles.WARC,
         "op8_sharding": f"""
             WITH sized AS (
               SELECT doc_id, ('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '')), 1, 15))::BIGINT AS h,
