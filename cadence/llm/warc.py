@@ -5,6 +5,10 @@ a seek table (a skippable frame, in the layout of the public seekable format: si
 then their number and a magic number). An index row for each record holds its bundle, its frame and
 its offset within the decompressed frame, so a single record is read by decompressing one frame.
 
+Records follow WARC/1.1: a bundle begins with a warcinfo record, a response holds the HTTP message (status
+line, headers, payload), and WARC-Date is the moment at which `write` was called, the same in all records. The tables
+have no HTTP headers of their own, so each message gets the same three lines.
+
 Records with equal payloads of at least `least` bytes: the one with the largest id is a `response`, the
 others are `revisit` records without payload that refer to it. Bundles are the rows of a Parquet table in
 a folder that all executors share, so they reach any store that Spark writes to, and a task that is
@@ -22,6 +26,7 @@ import base64
 import hashlib
 import struct
 import uuid
+from datetime import UTC, datetime
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -39,24 +44,39 @@ def digest(payload: bytes) -> str:
     return base64.b32encode(hashlib.sha1(payload).digest()).decode()
 
 
-def record(page_id: int | None, url: str | None, payload: bytes, payload_digest: str, refers_to: int | None) -> bytes:
-    """One WARC/1.1 record; a revisit carries no payload but the digest and size of it."""
+def now() -> str:
+    return datetime.now(UTC).strftime("%Y-%m-%dT%H:%M:%SZ")
+
+
+def warcinfo(name: str, date: str) -> bytes:
+    """The record that describes a bundle."""
+    block = b"software: cadence\r\nformat: WARC File Format 1.1\r\n"
+    head = ["WARC/1.1", "WARC-Type: warcinfo", f"WARC-Record-ID: <urn:uuid:{uuid.UUID(name)}>", f"WARC-Date: {date}", f"WARC-Filename: {name}.warc.zst", "Content-Type: application/warc-fields", f"Content-Length: {len(block)}"]
+    return "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
+
+
+def record(page_id: int | None, url: str | None, payload: bytes, payload_digest: str, refers_to: int | None, date: str = "1970-01-01T00:00:00Z") -> bytes:
+    """One WARC/1.1 record; a revisit carries the HTTP headers and the digest and size of the payload, not the payload."""
     kind = "response" if refers_to is None else "revisit"
-    head = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <urn:page:{'' if page_id is None else page_id}>", f"WARC-Target-URI: {' '.join((url or '').splitlines())}", f"WARC-Payload-Digest: sha1:{payload_digest}", f"X-Payload-Length: {len(payload)}"]
+    head = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <urn:page:{'' if page_id is None else page_id}>", f"WARC-Date: {date}", f"WARC-Target-URI: {' '.join((url or '').splitlines())}", f"WARC-Payload-Digest: sha1:{payload_digest}", f"X-Payload-Length: {len(payload)}"]
+    http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
     if refers_to is not None:
         head += [f"WARC-Refers-To: <urn:page:{refers_to}>", "WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"]
         payload = b""
-    head += ["Content-Type: application/octet-stream", f"Content-Length: {len(payload)}"]
-    return "\r\n".join(head).encode() + b"\r\n\r\n" + payload + b"\r\n\r\n"
+    head += ["Content-Type: application/http;msgtype=response", f"Content-Length: {len(http) + len(payload)}"]
+    return "\r\n".join(head).encode() + b"\r\n\r\n" + http + payload + b"\r\n\r\n"
 
 
 def parse(data: bytes, at: int = 0) -> tuple[dict[str, str], bytes, int]:
-    """(headers, block, offset after the record) of the record at an offset."""
+    """(headers, payload, offset after the record) of the record at an offset; the payload is what follows the HTTP headers."""
     end = data.index(b"\r\n\r\n", at)
     lines = data[at:end].decode().split("\r\n")
     headers = dict(line.split(": ", 1) if ": " in line else (line.rstrip(":"), "") for line in lines[1:])
     size = int(headers["Content-Length"])
-    return headers, data[end + 4 : end + 4 + size], end + 8 + size
+    begin, after = end + 4, end + 4 + size
+    if headers["Content-Type"].startswith("application/http"):
+        begin = data.index(b"\r\n\r\n", begin, after) + 4
+    return headers, data[begin:after], after + 4
 
 
 class Bundle:
@@ -66,12 +86,16 @@ class Bundle:
         import zstandard
 
         self.zip, self.frame_bytes = zstandard.ZstdCompressor(level=3), frame_bytes
-        self.frames, self.sizes, self.open, self.where, self.total = [], [], bytearray(), [], 0
+        self.frames, self.sizes, self.open, self.where, self.total, self.name = [], [], bytearray(), [], 0, None
 
     def add(self, page_id, data: bytes) -> None:
         if self.open and len(self.open) + len(data) > self.frame_bytes:
             self.close()
         self.where.append((page_id, len(self.frames), len(self.open)))
+        self.about(data)
+
+    def about(self, data: bytes) -> None:
+        """A record that no index row points to."""
         self.open += data
         self.total += len(data)
 
@@ -124,30 +148,35 @@ def elected(pages: DataFrame, id_col: str, html_col: str, least: int) -> DataFra
 
 def write(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least: int = 0) -> None:
     """Writes bundles under path/bundles and the index of records under path/index."""
-    spark = pages.sparkSession
+    spark, date = pages.sparkSession, now()
     revisits = elected(pages, id_col, html_col, least)
     plain = pages.select(F.col(id_col).cast("long").alias("id"), F.col(url_col).alias("url"), F.col(html_col).alias("html"))
     revisits = revisits.withColumnRenamed("id", "r").withColumnRenamed("digest", "d")
     joined = plain.join(revisits, plain["id"].eqNullSafe(revisits["r"]), "left").select("id", "url", "html", "d", "refers_to")
 
     def pack(batches):
-        bundle = Bundle()
+        def begin():
+            fresh = Bundle()
+            fresh.name = uuid.uuid4().hex
+            fresh.about(warcinfo(fresh.name, date))
+            return fresh
+
+        bundle = begin()
 
         def out():
-            name = uuid.uuid4().hex
             ids, frames, offsets = zip(*bundle.where, strict=True)
             index = pa.array([[{"id": i, "frame": f, "offset": o} for i, f, o in zip(ids, frames, offsets, strict=True)]], pa.list_(pa.struct([("id", pa.int64()), ("frame", pa.int32()), ("offset", pa.int32())])))
-            return pa.RecordBatch.from_arrays([pa.array([name]), pa.array([bundle.finish()], pa.binary()), index], names=["bundle", "data", "records"])
+            return pa.RecordBatch.from_arrays([pa.array([bundle.name]), pa.array([bundle.finish()], pa.binary()), index], names=["bundle", "data", "records"])
 
         for batch in (x for b in batches for x in common.slices(b, "html", 4 << 20)):
             for page_id, url, html, d, refers in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 payload = (html or "").encode()
                 own = digest(payload)
                 # rows that repeat an id may differ in their payload: only the elected digest is a revisit
-                bundle.add(page_id, record(page_id, url, payload, own, refers if d == own else None))
+                bundle.add(page_id, record(page_id, url, payload, own, refers if d == own else None, date))
                 if bundle.total >= BUNDLE_BYTES:
                     yield out()
-                    bundle = Bundle()
+                    bundle = begin()
         if bundle.where:
             yield out()
 
@@ -176,6 +205,8 @@ def read(spark, path: str) -> DataFrame:
                     rows = []
                     while next_ < len(whole):
                         headers, block, next_ = parse(whole, next_)
+                        if headers["WARC-Type"] == "warcinfo":
+                            continue
                         name = urn.match(headers["WARC-Record-ID"])[1]
                         refers = urn.match(headers["WARC-Refers-To"])[1] if "WARC-Refers-To" in headers else None
                         kind = headers["WARC-Type"]

@@ -110,6 +110,42 @@ def test_single_records_and_frames(spark, tmp_path):
     assert list(tmp_path.glob("*.warc.zst"))
 
 
+def test_records_follow_the_format(spark, tmp_path):
+    """The whole archive is parsed apart from the operator: named fields, block lengths, HTTP messages, one warcinfo a bundle."""
+    import re
+
+    import zstandard
+
+    df = spark.createDataFrame([(k, f"http://h/{k}", None if k == 5 else f"<p>{k % 7}\r\n\r\n</p>") for k in range(40)], "page_id long, url string, html string")
+    path = f"{common.shared_dir(spark)}/warc-format-{tmp_path.name}"
+    warc.write(df.coalesce(1), path)
+    warc.export(spark, path, str(tmp_path))
+    kinds = []
+    for file in tmp_path.glob("*.warc.zst"):
+        data, at = zstandard.ZstdDecompressor().decompressobj(read_across_frames=True).decompress(file.read_bytes()), 0
+        first = len(kinds)
+        while at < len(data):
+            head, _, rest = data[at:].partition(b"\r\n\r\n")
+            version, *lines = head.decode().split("\r\n")
+            fields = dict(x.split(": ", 1) for x in lines)
+            block = rest[: int(fields["Content-Length"])]
+            at += len(head) + 4 + len(block) + 4
+            assert version == "WARC/1.1" and data[at - 4 : at] == b"\r\n\r\n" and fields["WARC-Record-ID"].startswith("<urn:")
+            assert re.fullmatch(r"\d{4}-\d\d-\d\dT\d\d:\d\d:\d\dZ", fields["WARC-Date"])
+            kinds.append(fields["WARC-Type"])
+            if kinds[-1] == "warcinfo":
+                assert fields["WARC-Filename"] == file.name and fields["Content-Type"] == "application/warc-fields"
+                continue
+            http, _, payload = block.partition(b"\r\n\r\n")
+            assert fields["Content-Type"] == "application/http;msgtype=response" and http.startswith(b"HTTP/1.1 200 OK\r\n")
+            if kinds[-1] == "response":
+                assert "sha1:" + base64.b32encode(hashlib.sha1(payload).digest()).decode() == fields["WARC-Payload-Digest"]
+            else:
+                assert not payload and fields["WARC-Refers-To"].startswith("<urn:page:") and fields["WARC-Profile"]
+        assert kinds[first] == "warcinfo" and kinds[first:].count("warcinfo") == 1
+    assert kinds.count("response") == 8 and kinds.count("revisit") == 32
+
+
 def test_pipeline(spark):
     import corpus_pipeline as P
 
