@@ -21,6 +21,7 @@ crosses the cut; extra columns pass through, but one of the name of the result i
 
 from __future__ import annotations
 
+import functools
 import re
 
 import numpy as np
@@ -40,6 +41,7 @@ _BASE = np.uint64(0x100000001B3)
 #: Bytes of filtered lattices that a worker keeps.
 REMEMBERED = 48 << 20
 BYTE_WEIGHT = -30.0
+BUCKET_BITS = 20
 
 
 class Model:
@@ -71,23 +73,42 @@ class Model:
         if (self.byte_ids < 0).any():
             raise ValueError("the model has no byte pieces, so not every text can be encoded")
         self.longest = max(map(len, texts))
-        keys = np.array([self.key(t) for t in texts], np.uint64)
-        order = np.argsort(keys)
-        self.keys, self.ids, self.scores = keys[order], np.array(ids)[order], np.array(scores)[order]
-        if (self.keys[1:] == self.keys[:-1]).any():
+        heads = [self.heads(t) for t in texts]
+        keys = np.array([h[-1] for h in heads], np.uint64)
+        if len(np.unique(keys)) < len(keys):
             raise ValueError("two pieces share a hash")
-        self.bits = np.zeros(1 << 20, bool)
-        self.bits[(self.keys * common._ODD >> np.uint64(44)).astype(np.int64)] = True
+        # keys lie in the order of their buckets; a bucket's first key is looked up, the others follow it
+        order = np.argsort(self.bucket(keys), kind="stable")
+        self.keys, self.ids, self.scores = keys[order], np.array(ids)[order], np.array(scores)[order]
+        place, first, size = np.unique(self.bucket(self.keys), return_index=True, return_counts=True)
+        self.first, self.tries = np.zeros(1 << BUCKET_BITS, np.int32), int(size.max())
+        self.first[place] = first
+        #: of a bucket: 1 if the beginning of a piece falls into it, 3 if a whole piece does
+        self.kind = np.zeros(1 << BUCKET_BITS, np.uint8)
+        self.kind[self.bucket(np.array(list({x for h in heads for x in h}), np.uint64))] = 1
+        self.kind[place] = 3
         self.byte_weight = theta * BYTE_WEIGHT
         self.letters = np.ones(len(self.spelled) + 1, np.int32)  # of every piece; the last one is for characters in bytes
         self.letters[ids] = [len(t) for t in texts]
 
     @staticmethod
-    def key(text: str) -> int:
-        h = 7
+    def heads(text: str) -> list[int]:
+        """Hashes of all beginnings of a text, its own last."""
+        h, out = 7, []
         for c in text:
             h = (h * int(_BASE) + ord(c) + 1) % (1 << 64)
-        return h
+            out.append(h)
+        return out
+
+    @staticmethod
+    def bucket(hashes: np.ndarray) -> np.ndarray:
+        return (hashes * common._ODD >> np.uint64(64 - BUCKET_BITS)).astype(np.int64)
+
+
+@functools.lru_cache(maxsize=2)
+def model_of(path: str, theta: float) -> Model:
+    """A model that a worker keeps from one task to the next."""
+    return Model(path, theta)
 
 
 class Lattice:
@@ -122,14 +143,22 @@ class Lattice:
         reach = np.searchsorted(-size_o, -np.arange(1, longest + 1), side="right")
         above = np.concatenate([[0], np.cumsum(reach)])
         row = above[place] + unit
-        found, h = [], np.full(n, 7, np.uint64)
+        # every place is a beginning, and stays one as long as some piece begins so
+        found, live, h, room = [], np.arange(n), np.full(n, 7, np.uint64), size_o[unit] - place
         for length in range(1, min(m.longest, longest) + 1):
-            h = h[: n - length + 1] * _BASE + chars[length - 1 :] + np.uint64(1)
-            at = np.flatnonzero(m.bits[(h * common._ODD >> np.uint64(44)).astype(np.int64)] & (place[length - 1 :] >= length - 1))
-            some = h[at]
-            slot = np.minimum(np.searchsorted(m.keys, some), len(m.keys) - 1)
+            h = h * _BASE + chars[live + (length - 1)] + np.uint64(1)
+            bucket = m.bucket(h)
+            kind = m.kind[bucket]
+            at = np.flatnonzero(kind == 3)
+            some, slot, end = h[at], m.first[bucket[at]], live[at] + (length - 1)
             hit = m.keys[slot] == some
-            end, slot = at[hit] + (length - 1), slot[hit]
+            for _ in range(m.tries - 1):
+                off = np.flatnonzero(~hit)
+                slot[off] = np.minimum(slot[off] + 1, len(m.keys) - 1)
+                hit[off] = m.keys[slot[off]] == some[off]
+            end, slot = end[hit], slot[hit]
+            on = np.flatnonzero((kind > 0) & (room[live] > length))
+            live, h = live[on], h[on]
             if length == 1:  # characters without a piece are spelled in bytes
                 none = np.ones(n, bool)
                 none[end] = False
@@ -236,7 +265,7 @@ def encode(df: DataFrame, model_path: str, key_col: str = "doc_id", text_col: st
     more = [T.StructField(out_col, T.ArrayType(T.IntegerType())), *([T.StructField(decoded_col, T.StringType())] if decoded_col else [])]
 
     def run(batches):
-        lattice = Lattice(Model(model_path, theta))
+        lattice = Lattice(model_of(model_path, theta))
         text_of = Speller(lattice.model.spelled) if decoded_col else None
         for batch in batches:
             for part in common.slices(batch, text_col, 1 << 20):
