@@ -5,7 +5,8 @@ bounded sample of labelled rows, gives each document its evidence. Grouped sums
 probabilities give every host, and every path below it, a posterior mean; the weight of the parent
 level is estimated from the spread of the group means around it (moments), so a site with few documents falls
 back on its host and that on the whole corpus; each document is left out of its own prior. The document's likelihood ratio times the prior odds of
-its path is the verdict. `documents` has no URL, so there the host is `source` and the path `lang`.
+its path is the verdict. Toxic wording, where the labels tell of it, is evidence of its own (toxic_words): it stands beside the
+verdict, and `keep_good` drops toxic documents as well. `documents` has no URL, so there the host is `source` and the path `lang`.
 
 Defined cases: a text that is null or has no words has no evidence (ratio 1), so its path decides;
 null hosts and paths are groups of their own; rows repeated or tied get equal verdicts; without labels
@@ -22,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from . import common
+from . import common, toxic_words
 
 #: Bound on labelled rows that the fit reads, the least by a hash of the id.
 SAMPLE = 20_000
@@ -160,13 +161,17 @@ def judged(docs: DataFrame, model: tuple[np.ndarray, float], keep: list[str], ho
 
 
 def quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", keep_at: float = KEEP_AT) -> DataFrame:
-    """(id, evidence, p_doc, p_host, p_path, p_quality, keep) for every document."""
-    return judged(docs, train(docs, labels, id_col), [id_col]).select(id_col, "_q.*", (F.col("_q.p_quality") >= keep_at).alias("keep"))
+    """(id, evidence, p_doc, p_host, p_path, p_quality, keep, p_toxic, toxic) for every document; keep is of p_quality alone."""
+    lexicon = toxic_words.train(docs, labels, id_col, "text", SAMPLE)
+    marked = toxic_words.judged(docs.select(id_col, "source", "lang", "text"), lexicon, "text", "__toxic")
+    found = judged(marked, train(docs, labels, id_col), [id_col, "__toxic"])
+    return found.select(id_col, "_q.*", (F.col("_q.p_quality") >= keep_at).alias("keep"), F.col("__toxic").alias("p_toxic"), (F.col("__toxic") >= toxic_words.REJECT_AT).alias("toxic"))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", keep_at: float = KEEP_AT, host_col: str = "source", path_col: str = "lang", text_col: str = "text") -> DataFrame:
-    """The documents that are not rejected, with their own columns, whatever their names."""
+    """The documents that are neither rejected nor toxic, with their own columns, whatever their names."""
     plain = common.plain_names(docs)
     host, path, text = (f"c{docs.columns.index(c)}" for c in (host_col, path_col, text_col))
-    kept = judged(plain, train(docs, labels, id_col), plain.columns, host, path, text).where(F.col("_q.p_quality") >= keep_at)
-    return kept.select(*plain.columns).toDF(*docs.columns)
+    kept = judged(plain, train(docs, labels, id_col, text_col), plain.columns, host, path, text).where(F.col("_q.p_quality") >= keep_at)
+    clean = toxic_words.judged(kept.select(*plain.columns), toxic_words.train(docs, labels, id_col, text_col, SAMPLE), text).where(F.col("p_toxic") < toxic_words.REJECT_AT)
+    return clean.select(*plain.columns).toDF(*docs.columns)
