@@ -39,7 +39,7 @@ def no_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def as_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with their sampled pieces; text is what these decode to, and a text that does not come back is an error."""
     model = tokenizer_path("piece_bpe_32k.model")
-    both = pieces.decode(pieces.encode(docs, model), model)
+    both = pieces.encode(docs, model, decoded_col="decoded")  # one worker does both
     back = F.when(F.col("decoded").eqNullSafe(F.col("text")), F.col("decoded")).otherwise(F.raise_error(F.lit("the pieces do not decode to the text")))
     return both.withColumn("text", back).select(*docs.columns, "pieces")
 
