@@ -51,3 +51,17 @@ def test_one_worker_encodes_and_decodes_in_the_pipeline(spark):
     out = corpus_pipeline.as_pieces(spark, docs, "/root/testdata/sf0.001")
     assert out._jdf.queryExecution().sparkPlan().toString().count("MapInArrow") == 1
     assert out.select("doc_id", "text").exceptAll(docs.select("doc_id", "text")).isEmpty() and out.count() == docs.count()
+
+
+def test_shingles_of_many_texts_take_little_memory():
+    rng = np.random.default_rng(3)
+    texts = [" ".join(map(str, rng.integers(0, 10**6, 900))) for _ in range(600)]
+    part = pa.RecordBatch.from_arrays([pa.array(texts)], names=["text"])
+    jaccard._sets(part, 0)
+    tracemalloc.start()
+    h, edge = jaccard._sets(part, 0)
+    assert tracemalloc.get_traced_memory()[1] < 64 << 20
+    tracemalloc.stop()
+    for k in (0, 1, 599):
+        one, _ = jaccard._sets(part.slice(k, 1), 0)
+        assert (h[edge[k] : edge[k + 1]] == one).all()
