@@ -36,3 +36,42 @@ def test_frequent_makes_no_positions(spark):
     assert found.columns == ["pattern", "cnt"]
     want = {p: c for p, (_, c) in plain(rows, 60, 0, 60).items() if c >= 20}
     assert {tuple(r["pattern"]): r["cnt"] for r in found.collect()} == want
+
+
+@pytest.mark.parametrize("run", [baseline.all_windows, baseline.rebuild_all_windows])
+def test_all_windows_are_one_plan(spark, run):
+    rows, tx = stream(spark)
+    ws, lam = WindowSpec(20, 10), 5
+    found = run(tx, ws, Threshold(lam), 60)
+    assert found._jdf.queryExecution().sparkPlan().toString().count("FlatMapGroupsInArrow") == 1
+    got = {(r["win_id"], tuple(r["pattern"])): (r["reg"], r["cnt"]) for r in found.collect()}
+    assert got == {(w + 1, p): m for w in range(5) for p, m in plain(rows, lam, w * 10, 20).items()}
+
+
+def test_counts_without_patterns(spark):
+    for chance, hot in ((0.7, mine.HOT_POSITIONS), (0.95, mine.HOT_POSITIONS), (0.7, 0)):
+        rows, tx = stream(spark, chance=chance)
+        want: dict = {}
+        for p in plain(rows, 6, 0, 60):
+            want[len(p)] = want.get(len(p), 0) + 1
+        assert {r["k"]: r["patterns"] for r in mine.count_patterns(tx, 6, 0, 60, hot).collect()} == want
+    dense = spark.createDataFrame([(t, list(range(30))) for t in range(1, 21)], "tid long, items array<int>")  # 2 ** 30 - 1 patterns
+    assert mine.count_patterns(dense, 2, 0, 20).agg(F.sum("patterns")).first()[0] == 2**30 - 1
+
+
+def test_items_with_a_hole_leave_first(spark):
+    from cadence.operators import gauges
+
+    rows = [(t, [w for w, keep in (("all", True), ("odd", t % 2), ("early", t < 10), ("once", t == 7)) if keep]) for t in range(1, 21)]
+    few = gauges.without_holes(spark.createDataFrame(rows, "tid long, items array<string>"), 4, 0, 20)
+    assert {i for r in few.collect() for i in r["items"]} == {"all", "odd"} and few.count() == 20
+
+
+@pytest.mark.parametrize("name", ["example_stream_w1", "example_stream_w2"])
+def test_example_windows_read_a_table(spark, name):
+    sf = "/root/testdata/sf0.001"
+    found = entry.queries()[name](spark, sf)
+    con = duckdb.connect()
+    for t in ("lineitem", "part"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    assert sorted(map(tuple, found.collect())) == sorted(con.execute(entry.oracle_sql()[name]).fetchall())
