@@ -65,3 +65,16 @@ def test_shingles_of_many_texts_take_little_memory():
     for k in (0, 1, 599):
         one, _ = jaccard._sets(part.slice(k, 1), 0)
         assert (h[edge[k] : edge[k + 1]] == one).all()
+
+
+def test_sets_of_one_passage_are_told_apart_at_a_token(spark):
+    rng = np.random.default_rng(7)
+    passage = rng.integers(0, 1 << 63, 220, np.uint64)
+    sets = [np.sort(np.concatenate([passage, rng.integers(0, 1 << 63, 110, np.uint64)]) * np.uint64(2)) for _ in range(20)]
+    sets.append(np.sort(np.concatenate([sets[0][:310], rng.integers(0, 1 << 63, 10, np.uint64)])))  # links with the first
+    size = np.array([len(s) for s in sets])
+    cells = jaccard._cells(np.concatenate(sets), size)
+    batch = pa.RecordBatch.from_arrays([pa.array(range(21)), pa.array(size), cells], names=["key", "n", "cells"])
+    rows = [(1, r["key"], r["key"], 1, *list(r.values())[1:]) for b in jaccard._narrow([batch]) for r in b.to_pylist()]
+    df = spark.createDataFrame(rows, f"token long, key long, part long, m long, n long, {', '.join(f'{c} long' for c in jaccard.P)}")
+    assert [{r["key"], r["only"]} for r in jaccard._meets(df).collect()] == [{0, 20}]  # 190 cases of 220 differences, where 94 are allowed
