@@ -75,3 +75,14 @@ def test_example_windows_read_a_table(spark, name):
     for t in ("lineitem", "part"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
     assert sorted(map(tuple, found.collect())) == sorted(con.execute(entry.oracle_sql()[name]).fetchall())
+
+
+@pytest.mark.parametrize("query", ["stream_session", "stream_keyed"])
+def test_streams_do_not_gather_on_the_driver(spark, query):
+    found = entry.queries()[query](spark, "/root/testdata/sf0.001")
+    plan = found._jdf.queryExecution().sparkPlan().toString()
+    assert "FileScan parquet" in plan and "LocalTableScan" not in plan
+    con = duckdb.connect()
+    con.sql("CREATE VIEW events AS SELECT * FROM '/root/testdata/sf0.001/events.parquet'")
+    want = con.sql(entry.oracle_sql()[query]).fetchall()
+    assert sorted(tuple(r) for r in found.collect()) == sorted(want) and want
