@@ -86,3 +86,12 @@ def test_streams_do_not_gather_on_the_driver(spark, query):
     con.sql("CREATE VIEW events AS SELECT * FROM '/root/testdata/sf0.001/events.parquet'")
     want = con.sql(entry.oracle_sql()[query]).fetchall()
     assert sorted(tuple(r) for r in found.collect()) == sorted(want) and want
+
+
+def test_vertical_keeps_positions_by_block(spark):
+    for chance, base, lam in ((0.7, 0, 6), (0.4, 20, 15)):
+        rows, tx = stream(spark, chance=chance)
+        part = tx.where(F.col("tid").between(base + 1, base + 40))
+        got = {tuple(r["pattern"]): (r["reg"], r["cnt"], r["sum_sq"]) for r in mine.vertical(part, lam, base, 40, block=7).collect()}
+        assert {p: m[:2] for p, m in got.items()} == plain(rows, lam, base, 40) and got
+        assert got == {tuple(r["pattern"]): (r["reg"], r["cnt"], r["sum_sq"]) for r in mine.projected(part, lam, base, 40).collect()}
