@@ -95,3 +95,18 @@ def test_vertical_keeps_positions_by_block(spark):
         got = {tuple(r["pattern"]): (r["reg"], r["cnt"], r["sum_sq"]) for r in mine.vertical(part, lam, base, 40, block=7).collect()}
         assert {p: m[:2] for p, m in got.items()} == plain(rows, lam, base, 40) and got
         assert got == {tuple(r["pattern"]): (r["reg"], r["cnt"], r["sum_sq"]) for r in mine.projected(part, lam, base, 40).collect()}
+
+
+def test_pairs_are_counted_without_bases(spark, monkeypatch):
+    monkeypatch.setattr(mine, "LONG", 0)
+    for chance, lam, base in ((0.7, 4, 0), (0.4, 12, 10)):
+        rows, tx = stream(spark, items=8, chance=chance)
+        part = tx.where(F.col("tid").between(base + 1, base + 50))
+        want: dict = {}
+        for p in plain(rows, lam, base, 50):
+            want[len(p)] = want.get(len(p), 0) + 1
+        want = {k: c for k, c in want.items() if k <= 2}
+        for places in (0, mine.TOLD_PLACES):
+            assert {r["k"]: r["patterns"] for r in mine.count_pairs(part, lam, base, 50, places).collect()} == want
+    plan = mine.count_pairs(part, lam, base, 50)._jdf.queryExecution().sparkPlan().toString()
+    assert "FlatMapGroupsInArrow" not in plan  # no conditional base is made
