@@ -110,3 +110,31 @@ def test_pairs_are_counted_without_bases(spark, monkeypatch):
             assert {r["k"]: r["patterns"] for r in mine.count_pairs(part, lam, base, 50, places).collect()} == want
     plan = mine.count_pairs(part, lam, base, 50)._jdf.queryExecution().sparkPlan().toString()
     assert "FlatMapGroupsInArrow" not in plan  # no conditional base is made
+
+
+def test_itemwise_finds_all_and_deals_no_transactions(spark, monkeypatch):
+    from cadence.operators import itemwise
+
+    monkeypatch.setattr(itemwise, "TASKS", 1)
+    for seed, chance, max_len in ((2, 0.9, None), (3, 0.8, 3), (4, 0.8, 2), (5, 0.8, 1)):
+        rows, tx = stream(spark, items=6, seed=seed, chance=chance)
+        want = {p: m for p, m in plain(rows, 6, 5, 50).items() if max_len is None or len(p) <= max_len}
+        window = tx.where("tid > 5 AND tid <= 55").repartition(3)
+        found = {tuple(r["pattern"]): (r["reg"], r["cnt"], r["sum_sq"]) for r in itemwise.itemwise(window, 6, 5, 50, max_len).collect()}
+        assert {p: m[:2] for p, m in found.items()} == want
+    large = itemwise.itemwise(window, 6, 5, 50, 1, places=0).collect()
+    assert {tuple(r["pattern"]): (r["reg"], r["cnt"], r["sum_sq"]) for r in large} == found
+    plan = itemwise.itemwise(window, 6, 5, 50)._jdf.queryExecution().sparkPlan().toString()
+    assert "CartesianProduct" in plan and "Exchange" not in plan and "Aggregate" not in plan
+
+
+def test_codes_and_names_in_place(spark):
+    from cadence.operators.encode import ItemDictionary
+
+    tx = spark.createDataFrame([(1, ["b", "a", "x"]), (2, ["x"]), (3, None), (4, ["c", "b"])], "tid long, items array<string>")
+    known = ItemDictionary(spark.createDataFrame([("c", 2), ("a", 0), ("b", 1)], "item string, code int"))
+    assert [tuple(r) for r in known.encode_in_place(tx).orderBy("tid").collect()] == [(1, [0, 1]), (4, [1, 2])]
+    found = spark.createDataFrame([([0, 2], 7), ([1], 8)], "pattern array<int>, reg long")
+    assert {tuple(r) for r in known.decode_in_place(found).collect()} == {("a|c", 7), ("b", 8)}
+    numbers = ItemDictionary(spark.createDataFrame([(40, 0), (70, 1)], "item long, code int"))
+    assert numbers.decode_in_place(found.where("size(pattern) = 1").drop("reg")).first()[0] == "70"
