@@ -138,3 +138,23 @@ def test_codes_and_names_in_place(spark):
     assert {tuple(r) for r in known.decode_in_place(found).collect()} == {("a|c", 7), ("b", 8)}
     numbers = ItemDictionary(spark.createDataFrame([(40, 0), (70, 1)], "item long, code int"))
     assert numbers.decode_in_place(found.where("size(pattern) = 1").drop("reg")).first()[0] == "70"
+
+
+def test_long_transactions_of_users_make_no_bases(spark, tmp_path, monkeypatch):
+    from cadence import queries
+    from cadence.operators import itemwise, mine, paths
+
+    def never(*_):
+        raise AssertionError("conditional bases hold the square of a transaction's length")
+
+    monkeypatch.setattr(itemwise, "TASKS", 1)
+    for module in (mine, paths):
+        monkeypatch.setattr(module, "conditional_base", never)
+    rng = random.Random(9)
+    rows = [(h, u) for h in range(20) for u in range(6) if rng.random() < 0.7]
+    spark.createDataFrame(rows, "h int, user_id long").selectExpr("timestamp'2024-01-01 00:30:00' + make_interval(0, 0, 0, 0, h) AS ts", "user_id").write.parquet(str(tmp_path / "events.parquet"))
+    got = {r["pattern"]: (r["k"], r["reg"], r["cnt"]) for r in queries.Q["mine_user_20pct"](spark, str(tmp_path)).collect()}
+    tx = [(t + 1, [u for h, u in rows if h == hour]) for t, hour in enumerate(sorted({h for h, _ in rows}))]
+    n = len(tx)
+    want = {"|".join(map(str, p)): (len(p), *m) for p, m in plain(tx, n // 5, 0, n).items() if len(p) <= 3}
+    assert got == want and len(want) > 6
