@@ -78,3 +78,22 @@ def test_sets_of_one_passage_are_told_apart_at_a_token(spark):
     rows = [(1, r["key"], r["key"], 1, *list(r.values())[1:]) for b in jaccard._narrow([batch]) for r in b.to_pylist()]
     df = spark.createDataFrame(rows, f"token long, key long, part long, m long, n long, {', '.join(f'{c} long' for c in jaccard.P)}")
     assert [{r["key"], r["only"]} for r in jaccard._meets(df).collect()] == [{0, 20}]  # 190 cases of 220 differences, where 94 are allowed
+
+
+def test_edges_and_anchors_are_worked_on_some_at_a_time():
+    rng = np.random.default_rng(11)
+    n = 20_000
+    context = [rng.integers(97, 123, 84, np.uint8).tobytes() for _ in range(n)]
+    context[1::2] = context[::2]  # every second one has all strings of the one before
+    ids = pa.array(range(n))
+    rows = pa.RecordBatch.from_arrays([pa.array(np.arange(n) // 2), ids, ids, pa.array([34] * n, pa.int32()), pa.array([34] * n, pa.int32()), pa.array(context)], names=["grp", "uid", "ord", "pos", "lft", "ctx"])
+    text = pa.RecordBatch.from_arrays([pa.array([k for k in range(32)]), pa.array([k for k in range(32)]), pa.array([rng.integers(97, 123, 1 << 17, np.uint8).tobytes().decode() for _ in range(32)])], names=["uid", "ord", "text"])
+    tracemalloc.start()
+    found = {tuple(r.values()) for b in suffix_dedup._edges([rows], 50) for r in b.to_pylist()}
+    edges = tracemalloc.get_traced_memory()[1]
+    tracemalloc.reset_peak()
+    list(suffix_dedup._send([text], 8, 50))
+    sent = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert found == {(k, 0, 84) for k in range(1, n, 2)}
+    assert edges < 64 << 20 and sent < 64 << 20, (edges >> 20, sent >> 20)
