@@ -97,3 +97,13 @@ def test_edges_and_anchors_are_worked_on_some_at_a_time():
     tracemalloc.stop()
     assert found == {(k, 0, 84) for k in range(1, n, 2)}
     assert edges < 64 << 20 and sent < 64 << 20, (edges >> 20, sent >> 20)
+
+
+def test_anchors_are_dealt_to_all_shards_alike():
+    rng = np.random.default_rng(13)
+    text = pa.RecordBatch.from_arrays([pa.array(range(8)), pa.array(range(8)), pa.array([rng.integers(97, 123, 1 << 16, np.uint8).tobytes().decode() for _ in range(8)])], names=["uid", "ord", "text"])
+    count = np.zeros(64, int)
+    for batch in suffix_dedup._send([text], 64, 50):
+        for shard, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            count[shard] += len(suffix_dedup._unpack(blob)[0])
+    assert count.max() < 1.5 * count.mean() and count.min() > 0.5 * count.mean(), count
