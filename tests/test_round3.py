@@ -31,3 +31,10 @@ def test_users_of_any_number(spark, tmp_path):
     assert max(k for k, *_ in want.values()) > 3
     assert {r[0]: r[1:] for r in got} == want and len(got) == len(want)
     assert by_sql(tmp_path, "mine_user_20pct", df.columns) == got
+
+
+def test_last_range_may_be_empty(spark, tmp_path):
+    tx = hours(spark, tmp_path, [(h, 1) for h in range(20)] + [(h, 2) for h in (3, 7, 11, 15)])
+    df = Q.queries()["mine_user_20pct"](spark, str(tmp_path))
+    got = sorted(tuple(r) for r in df.collect())
+    assert len(tx) == 20 and got == [("1", 1, 1, 20), ("1|2", 2, 4, 4), ("2", 1, 4, 4)] == by_sql(tmp_path, "mine_user_20pct", df.columns)
