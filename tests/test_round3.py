@@ -3,8 +3,11 @@
 import random
 
 import duckdb
+import numpy as np
+import pytest
 
 from cadence import queries as Q
+from cadence.operators import itemwise, mine, paths
 
 from .test_round2 import plain
 
@@ -38,3 +41,35 @@ def test_last_range_may_be_empty(spark, tmp_path):
     df = Q.queries()["mine_user_20pct"](spark, str(tmp_path))
     got = sorted(tuple(r) for r in df.collect())
     assert len(tx) == 20 and got == [("1", 1, 1, 20), ("1|2", 2, 4, 4), ("2", 1, 4, 4)] == by_sql(tmp_path, "mine_user_20pct", df.columns)
+
+
+@pytest.mark.parametrize("worth, first", [(0, 8), (1 << 30, 1), (1 << 30, 8)])
+def test_bitmaps_find_the_same(monkeypatch, worth, first):
+    monkeypatch.setattr(itemwise, "WORTH", worth)
+    monkeypatch.setattr(itemwise, "FIRST", first)
+    for seed in range(12):
+        rng = random.Random(seed)
+        n, base, lam, chance = rng.choice([40, 97, 150]), rng.choice([0, 5]), rng.choice([3, 6, 10, 20]), rng.choice([0.6, 0.9])
+        rows = [(t, [i for i in range(7) if rng.random() < chance]) for t in range(base + 1, base + n + 1)]
+        block = (np.array([t for t, _ in rows]), np.array([len(r) for _, r in rows], np.int32), np.array([i for _, r in rows for i in r], np.int32))
+        found = [r for g in range(3) for b in itemwise.mine_group(iter([block]), g, 3, lam, base, n, None, 1000) for r in b.to_pylist()]
+        want = plain(rows, lam, base, n)
+        assert {tuple(r["pattern"]): (r["reg"], r["cnt"]) for r in found} == want and len(found) == len(want)
+        for r in found:
+            t = [base, *(t for t, items in rows if set(r["pattern"]) <= set(items)), base + n]
+            assert r["sum_sq"] == sum((b - a) ** 2 for a, b in zip(t, t[1:]))
+
+
+@pytest.mark.parametrize("name, table, ids, n", [("mine_words_1pct_k3", "documents", "doc_id long", 200)])
+def test_words_make_no_bases(spark, tmp_path, monkeypatch, name, table, ids, n):
+    def never(*_):
+        raise AssertionError("conditional bases hold the square of a transaction's length")
+
+    for module in (mine, paths):
+        monkeypatch.setattr(module, "conditional_base", never)
+    rng = random.Random(5)
+    rows = [(*(t,) * ids.count("long"), " ".join(["a", *(w for w in "bcdef" if rng.random() < 0.95)])) for t in range(1, n + 1)]
+    spark.createDataFrame(rows, f"{ids}, text string").write.parquet(str(tmp_path / f"{table}.parquet"))
+    df = Q.queries()[name](spark, str(tmp_path))
+    got = sorted(tuple(r) for r in df.collect())
+    assert by_sql(tmp_path, name, df.columns) == got and max(r[1] for r in got) >= 3
