@@ -60,7 +60,7 @@ def test_bitmaps_find_the_same(monkeypatch, worth, first):
             assert r["sum_sq"] == sum((b - a) ** 2 for a, b in zip(t, t[1:]))
 
 
-@pytest.mark.parametrize("name, table, ids, n", [("mine_words_1pct_k3", "documents", "doc_id long", 200), ("mine_words_1pct_all", "documents", "doc_id long", 200)])
+@pytest.mark.parametrize("name, table, ids, n", [("mine_words_1pct_k3", "documents", "doc_id long", 200), ("mine_words_1pct_all", "documents", "doc_id long", 200), ("mine_turn_words_all", "conversations", "conv_id long, turn long", 60)])
 def test_words_make_no_bases(spark, tmp_path, monkeypatch, name, table, ids, n):
     def never(*_):
         raise AssertionError("conditional bases hold the square of a transaction's length")
