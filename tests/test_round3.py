@@ -73,3 +73,31 @@ def test_words_make_no_bases(spark, tmp_path, monkeypatch, name, table, ids, n):
     df = Q.queries()[name](spark, str(tmp_path))
     got = sorted(tuple(r) for r in df.collect())
     assert by_sql(tmp_path, name, df.columns) == got and max(r[1] for r in got) >= 3
+
+
+def test_sweep_of_users_makes_no_bases(spark, tmp_path, monkeypatch):
+    def never(*_):
+        raise AssertionError("conditional bases hold the square of a transaction's length")
+
+    for module in (mine, paths):
+        monkeypatch.setattr(module, "conditional_base", never)
+    rng = random.Random(4)
+    tx = hours(spark, tmp_path, [(h, u) for h in range(60) for u in range(7) if rng.random() < 0.7])
+    df = Q.queries()["sweep_window_user_all"](spark, str(tmp_path))
+    got, want = sorted(tuple(r) for r in df.collect()), {}
+    for size in (10, 30, 50, 70, 90):
+        n = len(tx) * size // 100
+        for p, (_, cnt) in plain(tx, max(1, n // 5), 0, n).items():
+            want[size, len(p)] = want.get((size, len(p)), 0) + (cnt > 0)
+    assert got == sorted((*key, c) for key, c in want.items() if c) == by_sql(tmp_path, "sweep_window_user_all", df.columns)
+    assert max(k for _, k, _ in got) > 3
+
+
+def test_counts_of_large_windows(spark):
+    rng = random.Random(6)
+    rows = [(t, [i for i in range(6) if rng.random() < 0.8]) for t in range(1, 61)]
+    tx, want = spark.createDataFrame(rows, "tid long, items array<int>"), {}
+    for p in plain(rows, 6, 0, 60):
+        want[len(p)] = want.get(len(p), 0) + 1
+    for hot, places in ((mine.HOT_POSITIONS, 0), (0, 0), (0, mine.PLACES)):
+        assert {r["k"]: r["patterns"] for r in mine.count_patterns(tx, 6, 0, 60, hot, places).collect()} == want
